@@ -107,15 +107,15 @@ def mix(
     ``docs``; crc is the unsigned CRC-32 of the text. No exchange moves texts."""
     text = F.coalesce(F.col("text"), F.lit(""))
     place = F.md5(F.concat(F.lit(f"{seed}:"), key_text("doc_id")))
-    # Digit 4 of a document's seeded place names its shard, digits 5 and 6 its range.
+    # The last digit of a seeded place names the shard, its first two the range.
     sized = docs.select(
         "doc_id",
         "source",
         n_words("text").alias("size"),
         F.crc32(text.cast("binary")).alias("crc"),
         place.alias("_place"),
-        F.substring(place, 4, 1).alias("_shard"),
-        F.substring(place, 5, 2).alias("_range"),
+        F.substring(place, 32, 1).alias("_shard"),
+        F.substring(place, 1, 2).alias("_range"),
     )
     sized = settle(sized, "mix")
 

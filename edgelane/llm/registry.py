@@ -56,7 +56,7 @@ sq as (
            floor(total / 32 + 0.5) as seats
     from (select *, unnest(range(0, (target / 32)::bigint + 60)) as k from s5) where target > 0)
   where r <= seats group by source),
-c as (select source, substr(place, 4, 1) as shard, sum(size)::bigint as words from d group by all),
+c as (select source, substr(place, 32, 1) as shard, sum(size)::bigint as words from d group by all),
 cq as (
   select source, shard, count(*) as quota from (
     select source, shard, blocks,
@@ -76,7 +76,7 @@ e as (
          case when words > 0 then q % words else 0 end as rest,
          (sum(size) over (partition by d.source, shard order by place, doc_id rows between unbounded preceding and current row)
           - size)::bigint as a
-  from d join k on d.source is not distinct from k.source and substr(d.place, 4, 1) = k.shard)
+  from d join k on d.source is not distinct from k.source and substr(d.place, 32, 1) = k.shard)
 select e.doc_id, e.size, s5.source_size, s5.target,
        (rounds * size + greatest(0, least(a + size, p + rest, words) - greatest(a, p))
         + greatest(0, least(a + size, p + rest - words) - a))::bigint as taken,
