@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgelane.llm import mixing, secrets, sharding
+from edgelane.llm import line_dedup, mixing, pii, secrets, sharding
 from edgelane.llm.common import table
 
 
+def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.dedup_lines(table(spark, sf_dir, "pages"))
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -18,18 +22,43 @@ def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan_documents(table(spark, sf_dir, "documents"))
 
 
+def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.scan_documents(table(spark, sf_dir, "documents"))
+
+
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_line_dedup": op1_line_dedup,
         "op4_sharding": op4_sharding,
         "op5_secret_scan": op5_secret_scan,
+        "op7_personal_data": op7_personal_data,
         "op9_source_mix": op9_source_mix,
     }
 
 
+_OP1 = rf"""
+with p as (
+  select page_id, lower(regexp_extract(coalesce(url, ''), '://([^/?#]*)', 1)) as host,
+         list_filter(list_transform(
+           regexp_split_to_array(regexp_replace(coalesce(html, ''), '{line_dedup.HIDDEN}', ' ', 'g'), '{line_dedup.BLOCK}'),
+           lambda x: trim(regexp_replace(regexp_replace(x, '{line_dedup.TAG}', '', 'g'), '{line_dedup.BLANK}', ' ', 'g'))),
+           lambda x: x <> '') as lines
+  from pages),
+t as (select host, count(*) as n_pages from p group by host),
+b as (
+  select l.host, l.line from (select page_id, host, unnest(list_distinct(lines)) as line from p) l join t using (host)
+  group by l.host, l.line, t.n_pages having count(*) >= {line_dedup.MIN_PAGES} and count(*) > t.n_pages * {line_dedup.BOILERPLATE_RATIO}::double),
+d as (select host, list(line) as gone from b group by host)
+select page_id, p.host, len(lines)::bigint as n_lines,
+       len(list_filter(lines, lambda x: list_contains(coalesce(gone, []), x)))::bigint as n_dropped,
+       coalesce(array_to_string(list_filter(lines, lambda x: not list_contains(coalesce(gone, []), x)), chr(10)), '') as text
+from p left join d on p.host = d.host
+"""
+
 _OP9 = r"""
 with d as (
   select doc_id, source,
@@ -86,4 +115,4 @@ from e join s5 on e.source is not distinct from s5.source
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op9_source_mix": _OP9}
+    return {"op1_line_dedup": _OP1, "op9_source_mix": _OP9}

@@ -21,13 +21,13 @@ def find_spans(text: str, pattern: str, needs: str | None = None) -> str:
     that every text with a match contains. Patterns never match the empty string.
     """
     p = literal(pattern)
+    # There is one piece more than matches: the text after the last, whose b is NULL.
     found = f"""aggregate(
-        zip_with(slice(split({text}, {p}, -1), 1, size(regexp_extract_all({text}, {p}, 0))),
-                 regexp_extract_all({text}, {p}, 0),
+        zip_with(split({text}, {p}, -1), regexp_extract_all({text}, {p}, 0),
                  (a, b) -> named_struct('a', length(a), 'n', length(b), 'b', b)),
         named_struct('p', 0, 'o', {_NONE}),
-        (acc, x) -> named_struct(
+        (acc, x) -> case when x.b is null then acc else named_struct(
             'p', acc.p + x.a + x.n,
-            'o', concat(acc.o, array(named_struct('s', acc.p + x.a, 'e', acc.p + x.a + x.n, 'm', x.b)))),
+            'o', concat(acc.o, array(named_struct('s', acc.p + x.a, 'e', acc.p + x.a + x.n, 'm', x.b)))) end,
         acc -> acc.o)"""
     return f"case when {text} rlike {literal(needs or pattern)} then {found} else {_NONE} end"
