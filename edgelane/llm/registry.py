@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgelane.llm import line_dedup, mixing, pii, secrets, sharding
+from edgelane.llm import line_dedup, mixing, pii, quality, secrets, sharding, simhash
 from edgelane.llm.common import table
 
 
@@ -22,6 +22,10 @@ def op5_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan_documents(table(spark, sf_dir, "documents"))
 
 
+def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.group_documents(table(spark, sf_dir, "documents"))
+
+
 def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.scan_documents(table(spark, sf_dir, "documents"))
 
@@ -30,13 +34,19 @@ def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(table(spark, sf_dir, "documents"))
 
 
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.judge(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_line_dedup": op1_line_dedup,
         "op4_sharding": op4_sharding,
         "op5_secret_scan": op5_secret_scan,
+        "op6_simhash": op6_simhash,
         "op7_personal_data": op7_personal_data,
         "op9_source_mix": op9_source_mix,
+        "op10_quality_rules": op10_quality_rules,
     }
 
 
