@@ -6,7 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from edgelane.llm import line_dedup, mixing, pii, quality, secrets, sharding, simhash
+from edgelane.llm import (
+    decontamination,
+    line_dedup,
+    mixing,
+    pii,
+    quality,
+    secrets,
+    sharding,
+    simhash,
+    url_filter,
+)
 from edgelane.llm.common import table
 
 
@@ -14,6 +24,15 @@ def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.dedup_lines(table(spark, sf_dir, "pages"))
 
 
+def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filter.filter_urls(table(spark, sf_dir, "pages"))
+
+
+def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, items = table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")
+    return decontamination.find_leaks(docs, items)
+
+
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
@@ -41,6 +60,8 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_line_dedup": op1_line_dedup,
+        "op2_url_filter": op2_url_filter,
+        "op3_decontamination": op3_decontamination,
         "op4_sharding": op4_sharding,
         "op5_secret_scan": op5_secret_scan,
         "op6_simhash": op6_simhash,
@@ -69,6 +90,23 @@ select page_id, p.host, len(lines)::bigint as n_lines,
 from p left join d on p.host = d.host
 """
 
+_OP2 = r"""
+with rules(verdict, rhost, rpath) as (values
+  ('block', 'com', '/en/'), ('allow', 'example.com', '/en/7'), ('allow', 'net', '/de/'),
+  ('block', 'example.net', '/de/8'), ('block', 'org', '/es/')),
+u as (
+  select page_id,
+         translate(regexp_extract(coalesce(url, ''), '://([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') as host,
+         regexp_extract(coalesce(url, ''), '://[^/?#]*([^?#]*)', 1) as path
+  from pages),
+m as (
+  select page_id, host, path, rhost || rpath as rule, verdict,
+         row_number() over (partition by page_id order by length(rhost || rpath) desc, length(rhost) desc) as r
+  from u join rules on (host = rhost or ends_with(host, '.' || rhost)) and starts_with(path, rpath))
+select u.page_id, u.host, u.path, m.rule, coalesce(m.verdict, 'allow') as verdict
+from u left join m on u.page_id = m.page_id and m.r = 1
+"""
+
 _OP9 = r"""
 with d as (
   select doc_id, source,
@@ -125,4 +163,4 @@ from e join s5 on e.source is not distinct from s5.source
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_line_dedup": _OP1, "op9_source_mix": _OP9}
+    return {"op1_line_dedup": _OP1, "op2_url_filter": _OP2, "op9_source_mix": _OP9}
