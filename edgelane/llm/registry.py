@@ -15,6 +15,7 @@ from edgelane.llm import (
     secrets,
     sharding,
     simhash,
+    toxicity,
     url_filter,
 )
 from edgelane.llm.common import table
@@ -49,6 +50,11 @@ def op7_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.scan_documents(table(spark, sf_dir, "documents"))
 
 
+def op8_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    return toxicity.score_documents(docs, labels)
+
+
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix_documents(table(spark, sf_dir, "documents"))
 
@@ -66,6 +72,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op5_secret_scan": op5_secret_scan,
         "op6_simhash": op6_simhash,
         "op7_personal_data": op7_personal_data,
+        "op8_toxicity": op8_toxicity,
         "op9_source_mix": op9_source_mix,
         "op10_quality_rules": op10_quality_rules,
     }
