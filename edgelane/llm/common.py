@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -55,3 +56,18 @@ def pick_name(df: DataFrame, wanted: str) -> str:
         k += 1
         name = f"{wanted}_{k}"
     return name
+
+
+ROW = ["_el_file", "_el_at"]
+
+
+def row_keyed(df: DataFrame) -> DataFrame:
+    """``df`` with the columns ``ROW``, which name its file and its place there. They tell
+    repeated rows apart and are the same in every scan, after a lost task too. What isn't
+    read straight from files is written first.
+    """
+    place = [F.xxhash64("_metadata.file_path").alias(ROW[0]), F.col("_metadata.row_index").alias(ROW[1])]
+    try:
+        return df.select("*", *place)
+    except AnalysisException:
+        return settle(df, "rows").select("*", *place)

@@ -21,7 +21,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import key_text, n_words, settle
+from edgelane.llm.common import ROW, key_text, n_words, row_keyed, settle
 
 WEIGHTS = (3.0, 1.0, 2.0)
 TOTAL_SHARE = 1.5
@@ -102,9 +102,11 @@ def mix(
     max_repeat: int = MAX_REPEAT,
     block_words: int = BLOCK_WORDS,
     seed: int = SEED,
+    carry: Sequence[str] = (),
 ) -> DataFrame:
-    """(doc_id, source, crc, size, source_size, target, taken), a row for each row of
-    ``docs``; crc is the unsigned CRC-32 of the text. No exchange moves texts."""
+    """(doc_id, source, crc, size, source_size, target, taken) and the columns ``carry``, a
+    row for each row of ``docs``; crc is the unsigned CRC-32 of the text. No exchange moves
+    texts."""
     text = F.coalesce(F.col("text"), F.lit(""))
     place = F.md5(F.concat(F.lit(f"{seed}:"), key_text("doc_id")))
     # The last digit of a seeded place names the shard, its first two the range.
@@ -116,6 +118,7 @@ def mix(
         place.alias("_place"),
         F.substring(place, 32, 1).alias("_shard"),
         F.substring(place, 1, 2).alias("_range"),
+        *carry,
     )
     sized = settle(sized, "mix")
 
@@ -145,19 +148,30 @@ def mix(
     cell = cell.select("c.source", "c._shard", "_range", "_words", "source_size", "target", "_rounds", "_rest", "_at", "_from")
 
     # Equal rows are counted and set out again: a row repeated without bound is one row here.
-    row = ["doc_id", "source", "size", "crc", "_place", "_shard", "_range"]
+    row = ["doc_id", "source", "size", "crc", "_place", "_shard", "_range", *carry]
     d = sized.groupBy(*row).agg(F.count(F.lit(1)).alias("_copies"))
-    inside = Window.partitionBy("source", "_shard", "_range").orderBy("_place", "doc_id", "size", "crc")
+    inside = Window.partitionBy("source", "_shard", "_range").orderBy("_place", "doc_id", "size", "crc", *carry)
     inside = inside.rowsBetween(Window.unboundedPreceding, -1)
     d = d.withColumn("_in", F.coalesce(F.sum(F.col("size") * F.col("_copies")).over(inside), F.lit(0)))
     d = d.alias("d").join(cell.alias("k"), _same("d", "k", "source", "_shard", "_range"))
-    d = d.select("doc_id", "d.source", "crc", "size", "source_size", "target", "_words", "_rounds", "_rest", "_at", (F.col("_from") + F.col("_in")).alias("_start"), F.explode(F.sequence(F.lit(0), F.col("_copies") - 1)).alias("_i"))
+    d = d.select(*carry, "doc_id", "d.source", "crc", "size", "source_size", "target", "_words", "_rounds", "_rest", "_at", (F.col("_from") + F.col("_in")).alias("_start"), F.explode(F.sequence(F.lit(0), F.col("_copies") - 1)).alias("_i"))
     d = d.withColumn("_start", F.col("_start") + F.col("_i") * F.col("size"))
     end, stop = F.col("_start") + F.col("size"), F.col("_at") + F.col("_rest")
     inner = F.greatest(F.lit(0), F.least(end, stop, F.col("_words")) - F.greatest(F.col("_start"), F.col("_at")))
     wrapped = F.greatest(F.lit(0), F.least(end, stop - F.col("_words")) - F.col("_start"))
     taken = F.col("_rounds") * F.col("size") + inner + wrapped
-    return d.select("doc_id", "source", "crc", "size", "source_size", "target", taken.cast("long").alias("taken"))
+    return d.select(*carry, "doc_id", "source", "crc", "size", "source_size", "target", taken.cast("long").alias("taken"))
+
+
+def apply_mix(docs: DataFrame, **options) -> DataFrame:
+    """The mix itself: each row of ``docs`` as often as the mix takes it. Only the rows at
+    the ends of a run of blocks are taken in part; they count as whole from one half on."""
+    keyed = row_keyed(docs)
+    takes = mix(keyed, carry=ROW, **options)
+    copies = F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")
+    takes = takes.where(F.col("size") > 0).select(*ROW, copies.alias("_copies")).where("_copies > 0")
+    each = keyed.join(takes, ROW).withColumn("_copies", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
+    return each.select(*docs.columns)
 
 
 def mix_documents(docs: DataFrame) -> DataFrame:

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import settle
+from edgelane.llm.common import ROW, row_keyed, settle
 
 SHINGLE = 3
 SEED = 42
@@ -169,3 +169,85 @@ def group_documents(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
     prints = settle(with_fingerprints(docs.select("doc_id", "text"), k), "simhash")
     out = prints.join(groups(prints), "fp", "left")
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
+
+
+# --- near copies at a similarity ------------------------------------------------------
+
+#: Words of a shingle and 64-bit lanes of a wide fingerprint.
+NEAR_SHINGLE, NEAR_LANES = 5, 6
+#: Shingle sets with a Jaccard similarity of 0.8 have a cosine of 8/9, which is an angle of
+#: 0.151 half turns, the expected share of differing bits.
+NEAR_SHARE = 0.155
+SEGMENT_BITS = 24
+#: Fingerprints in one bucket that are compared with each other; the rows of a fuller one
+#: meet its least member only, and those that it doesn't match meet again next round.
+FULL_BUCKET = 64
+
+
+def _segments(lanes: int) -> list[str]:
+    """SQL for the segments of ``fp``: two in each lane and one of the bits that are left in
+    each run of three lanes."""
+    low = f"{(1 << SEGMENT_BITS) - 1}L"
+    out = [f"(shiftrightunsigned(fp[{i}], {s}) & {low})" for i in range(lanes) for s in (0, SEGMENT_BITS)]
+    rest = lambda i, k: f"shiftleft(shiftrightunsigned(fp[{i}], {2 * SEGMENT_BITS}) & 255L, {k})"
+    if SEGMENT_BITS == 24:
+        out += [f"({rest(i, 0)} | {rest(i + 1, 8)} | {rest(i + 2, 16)})" for i in range(0, lanes - 2, 3)]
+        out += [f"(shiftrightunsigned(fp[{i}], 40) & {low})" for i in range(0, lanes, 3)]
+    return out
+
+
+def near_links(wide: DataFrame, lanes: int = NEAR_LANES) -> tuple[DataFrame, bool]:
+    """(a, b) node pairs within NEAR_SHARE of their bits, and whether some bucket was too full
+    to compare all its pairs; ``wide`` has distinct (node, fp).
+
+    A segment's Hamming ball of radius one is enumerated on one side, zeros to ones only.
+    """
+    segments = list(enumerate(_segments(lanes)))
+    own = [f"({i}L << 32 | {s})" for i, s in segments]
+    ball = [f"transform(filter(sequence(0, {SEGMENT_BITS - 1}), k -> (shiftright({s}, k) & 1L) = 0), k -> {i}L << 32 | {s} | shiftleft(1L, k))" for i, s in segments]
+    holds = wide.select(F.col("node").alias("y"), F.expr(f"explode(array({', '.join(own)}))").alias("_key"))
+    asks = wide.select(F.col("node").alias("x"), F.expr(f"explode(concat(array({', '.join(own)}), {', '.join(ball)}))").alias("_key"))
+    full = holds.groupBy("_key").agg(F.min("y").alias("y"), F.count(F.lit(1)).alias("_n"))
+    full = settle(full.where(F.col("_n") > FULL_BUCKET).select("y", "_key"), "full")
+    crowded = full.limit(1).count() > 0
+    if crowded:
+        holds = holds.join(full.select("_key"), "_key", "left_anti").unionByName(full)
+    pairs = asks.join(holds, "_key").where("x != y")
+    pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    left = wide.select(F.col("node").alias("a"), F.col("fp").alias("_f"))
+    right = wide.select(F.col("node").alias("b"), F.col("fp").alias("_g"))
+    differ = " + ".join(f"bit_count(_f[{i}] ^ _g[{i}])" for i in range(lanes))
+    near = pairs.join(left, "a").join(right, "b").where(F.expr(f"({differ}) <= {int(NEAR_SHARE * 64 * lanes)}"))
+    return near.select("a", "b"), crowded
+
+
+def near_components(wide: DataFrame, lanes: int = NEAR_LANES) -> DataFrame:
+    """(node, root) of the nodes that have near ones."""
+    found, left, before = None, wide, None
+    while True:
+        links, crowded = near_links(left, lanes)
+        links = settle(links, "near")
+        found = links if found is None else settle(found.unionByName(links), "near")
+        roots = settle(components(found), "roots")
+        n = roots.where("node != root").count()
+        if not crowded or n == before:
+            return roots
+        # Only the head of each group goes on, with all that has no group.
+        before = n
+        gone = roots.where("node != root").select("node")
+        left = settle(wide.join(gone, "node", "left_anti"), "left")
+
+
+def drop_near_copies(docs: DataFrame, k: int = NEAR_SHINGLE, lanes: int = NEAR_LANES) -> DataFrame:
+    """``docs`` with one row of each group of near copies, the one with the least id."""
+    keyed = row_keyed(docs)
+    prints = with_fingerprints(keyed.select(*ROW, "doc_id", "text"), k, lanes)
+    prints = settle(prints.withColumn("node", F.xxhash64("fp")), "wide")
+    wide = settle(prints.groupBy("node").agg(F.first("fp").alias("fp")), "nodes")
+    rows = prints.drop("fp").join(near_components(wide, lanes), "node", "left")
+    rows = rows.withColumn("root", F.coalesce("root", "node"))
+    rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", *ROW)
+    first = rows.groupBy("root").agg(F.min(rank).alias("_first"), F.count(F.lit(1)).alias("_n"))
+    # Groups of one lose nothing: only the others go back to the rows.
+    lost = rows.join(first.where("_n > 1"), "root").where(rank != F.col("_first")).select(*ROW)
+    return keyed.join(lost, ROW, "left_anti").select(*docs.columns)
