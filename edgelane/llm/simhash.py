@@ -172,82 +172,117 @@ def group_documents(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
 
 
 # --- near copies at a similarity ------------------------------------------------------
-
-#: Words of a shingle and 64-bit lanes of a wide fingerprint.
-NEAR_SHINGLE, NEAR_LANES = 5, 6
-#: Shingle sets with a Jaccard similarity of 0.8 have a cosine of 8/9, which is an angle of
-#: 0.151 half turns, the expected share of differing bits.
-NEAR_SHARE = 0.155
-SEGMENT_BITS = 24
+#
+# Texts of a similarity of 0.8 differ in about 15 percent of their bits, far beyond what an
+# exact ball can hold. Here many segments of a wide fingerprint give each pair many chances,
+# and what they bring together is verified by the complete distance and then by the shingles
+# themselves. Segments and lanes set the share of pairs found: at a similarity of 0.8 a
+# segment agrees up to one bit with a chance of 0.17, so that 18 segments miss 3 percent.
+
+#: Words of a shingle, least Jaccard similarity, and 64-bit lanes of a wide fingerprint.
+NEAR_SHINGLE, NEAR_SIMILARITY, NEAR_LANES = 5, 0.8, 6
+SEGMENT_BITS = 20
+#: A cosine of 8/9, which a Jaccard similarity of 0.8 has, is an angle of 0.151 half turns,
+#: the mean share of differing bits; the limits lie two and four deviations above it.
+NEAR_SHARE, LANE_BITS = 0.193, 21
 #: Fingerprints in one bucket that are compared with each other; the rows of a fuller one
 #: meet its least member only, and those that it doesn't match meet again next round.
 FULL_BUCKET = 64
+#: Row addresses (two bigints each) that may be broadcast.
+BROADCAST_ROWS = 500_000
 
 
-def _segments(lanes: int) -> list[str]:
-    """SQL for the segments of ``fp``: two in each lane and one of the bits that are left in
-    each run of three lanes."""
-    low = f"{(1 << SEGMENT_BITS) - 1}L"
-    out = [f"(shiftrightunsigned(fp[{i}], {s}) & {low})" for i in range(lanes) for s in (0, SEGMENT_BITS)]
-    rest = lambda i, k: f"shiftleft(shiftrightunsigned(fp[{i}], {2 * SEGMENT_BITS}) & 255L, {k})"
-    if SEGMENT_BITS == 24:
-        out += [f"({rest(i, 0)} | {rest(i + 1, 8)} | {rest(i + 2, 16)})" for i in range(0, lanes - 2, 3)]
-        out += [f"(shiftrightunsigned(fp[{i}], 40) & {low})" for i in range(0, lanes, 3)]
-    return out
+def _bounded(rows: DataFrame) -> DataFrame:
+    """Row addresses marked for broadcast if they are few enough, by their count."""
+    rows = settle(rows, "addresses")
+    return F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows
 
 
-def near_links(wide: DataFrame, lanes: int = NEAR_LANES) -> tuple[DataFrame, bool]:
-    """(a, b) node pairs within NEAR_SHARE of their bits, and whether some bucket was too full
-    to compare all its pairs; ``wide`` has distinct (node, fp).
+def near_candidates(wide: DataFrame, lanes: int = NEAR_LANES) -> tuple[DataFrame, bool]:
+    """(a, b) pairs of ``wide`` (node, fp) by segments and complete distance, and whether some
+    bucket was too full to compare all its pairs.
 
-    A segment's Hamming ball of radius one is enumerated on one side, zeros to ones only.
+    The first lane stands for a fingerprint in the exchange, and is a first look at the
+    distance. A segment's Hamming ball of radius one is enumerated on one side, zeros to
+    ones only.
     """
-    segments = list(enumerate(_segments(lanes)))
-    own = [f"({i}L << 32 | {s})" for i, s in segments]
-    ball = [f"transform(filter(sequence(0, {SEGMENT_BITS - 1}), k -> (shiftright({s}, k) & 1L) = 0), k -> {i}L << 32 | {s} | shiftleft(1L, k))" for i, s in segments]
-    holds = wide.select(F.col("node").alias("y"), F.expr(f"explode(array({', '.join(own)}))").alias("_key"))
-    asks = wide.select(F.col("node").alias("x"), F.expr(f"explode(concat(array({', '.join(own)}), {', '.join(ball)}))").alias("_key"))
+    step = range(0, 64 - SEGMENT_BITS + 1, SEGMENT_BITS)
+    cuts = [f"(shiftrightunsigned(fp[{i}], {s}) & {(1 << SEGMENT_BITS) - 1}L)" for i in range(lanes) for s in step]
+    own = [f"({i}L << {SEGMENT_BITS} | {s})" for i, s in enumerate(cuts)]
+    ball = [f"transform(filter(sequence(0, {SEGMENT_BITS - 1}), k -> (shiftright({s}, k) & 1L) = 0), k -> {o} | shiftleft(1L, k))" for o, s in zip(own, cuts, strict=True)]
+    holds = wide.select(F.expr("fp[0]").alias("y"), F.expr(f"explode(array({', '.join(own)}))").alias("_key"))
+    asks = wide.select(F.expr("fp[0]").alias("x"), F.expr(f"explode(concat(array({', '.join(own)}), {', '.join(ball)}))").alias("_key"))
     full = holds.groupBy("_key").agg(F.min("y").alias("y"), F.count(F.lit(1)).alias("_n"))
     full = settle(full.where(F.col("_n") > FULL_BUCKET).select("y", "_key"), "full")
     crowded = full.limit(1).count() > 0
     if crowded:
         holds = holds.join(full.select("_key"), "_key", "left_anti").unionByName(full)
-    pairs = asks.join(holds, "_key").where("x != y")
-    pairs = pairs.select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-    left = wide.select(F.col("node").alias("a"), F.col("fp").alias("_f"))
-    right = wide.select(F.col("node").alias("b"), F.col("fp").alias("_g"))
+    close = F.bit_count(F.col("x").bitwiseXOR(F.col("y"))) <= LANE_BITS
+    met = asks.join(holds, "_key").where(close & (F.col("x") != F.col("y")))
+    met = met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
+    # Fingerprints that share the first lane are one above; they meet here.
+    lane = wide.select(F.expr("fp[0]").alias("x"))
+    met = met.unionByName(lane.groupBy("x").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("x", F.col("x").alias("y")))
+    left = wide.select(F.expr("fp[0]").alias("x"), F.col("node").alias("a"), F.col("fp").alias("_f"))
+    right = wide.select(F.expr("fp[0]").alias("y"), F.col("node").alias("b"), F.col("fp").alias("_g"))
     differ = " + ".join(f"bit_count(_f[{i}] ^ _g[{i}])" for i in range(lanes))
-    near = pairs.join(left, "a").join(right, "b").where(F.expr(f"({differ}) <= {int(NEAR_SHARE * 64 * lanes)}"))
-    return near.select("a", "b"), crowded
+    near = met.join(left, "x").join(right, "y").where(F.expr(f"({differ}) <= {int(NEAR_SHARE * 64 * lanes)}"))
+    near = near.where("a != b and (x != y or a < b)")
+    return near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), crowded
 
 
-def near_components(wide: DataFrame, lanes: int = NEAR_LANES) -> DataFrame:
-    """(node, root) of the nodes that have near ones."""
-    found, left, before = None, wide, None
-    while True:
-        links, crowded = near_links(left, lanes)
-        links = settle(links, "near")
-        found = links if found is None else settle(found.unionByName(links), "near")
-        roots = settle(components(found), "roots")
-        n = roots.where("node != root").count()
-        if not crowded or n == before:
-            return roots
-        # Only the head of each group goes on, with all that has no group.
-        before = n
-        gone = roots.where("node != root").select("node")
-        left = settle(wide.join(gone, "node", "left_anti"), "left")
+def shingle_sets(rows: DataFrame, k: int) -> DataFrame:
+    """(node, shingles) from (node, text): the hashes of a text's different shingles."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sets = [np.unique(np.array(shingle_hashes(t, k), dtype=np.uint64)).view(np.int64) for t in b.column("text").to_pylist()]
+            ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
+            flat = pa.array(np.concatenate([*sets, np.empty(0, dtype=np.int64)]))
+            yield pa.RecordBatch.from_arrays([b.column("node"), pa.ListArray.from_arrays(pa.array(ends), flat)], names=["node", "shingles"])
+
+    rows = rows.select("node", F.col("text").cast("binary").alias("text"))
+    return rows.mapInArrow(run, "node bigint, shingles array<bigint>")
+
+
+def similar(pairs: DataFrame, sets: DataFrame, least: float = NEAR_SIMILARITY) -> DataFrame:
+    """The pairs (a, b) whose shingle sets have a Jaccard similarity of ``least`` or more."""
+    left = sets.select(F.col("node").alias("a"), F.col("shingles").alias("_p"))
+    right = sets.select(F.col("node").alias("b"), F.col("shingles").alias("_q"))
+    both = pairs.join(left, "a").join(right, "b")
+    both = both.withColumn("_n", F.size(F.array_intersect("_p", "_q")))
+    union = F.size("_p") + F.size("_q") - F.col("_n")
+    return both.where((union == 0) | (F.col("_n") >= F.lit(least) * union)).select("a", "b")
 
 
 def drop_near_copies(docs: DataFrame, k: int = NEAR_SHINGLE, lanes: int = NEAR_LANES) -> DataFrame:
     """``docs`` with one row of each group of near copies, the one with the least id."""
     keyed = row_keyed(docs)
     prints = with_fingerprints(keyed.select(*ROW, "doc_id", "text"), k, lanes)
+    # Equal fingerprints are one node: copies, and texts too alike for their bits to tell.
     prints = settle(prints.withColumn("node", F.xxhash64("fp")), "wide")
-    wide = settle(prints.groupBy("node").agg(F.first("fp").alias("fp")), "nodes")
-    rows = prints.drop("fp").join(near_components(wide, lanes), "node", "left")
+    own = prints.groupBy("node").agg(F.first("fp").alias("fp"), F.min(F.struct(*ROW)).alias("_row"))
+    wide = settle(own, "nodes")
+    left, found, known = wide, None, -1
+    while True:
+        pairs, crowded = near_candidates(left, lanes)
+        pairs = settle(pairs, "candidates")
+        members = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
+        where = members.join(wide, "node").select("node", *[F.col(f"_row.{c}") for c in ROW])
+        texts = keyed.select(*ROW, "text").join(_bounded(where), ROW)
+        links = similar(pairs, settle(shingle_sets(texts, k), "shingles"))
+        found = settle(links if found is None else found.unionByName(links), "near")
+        roots = settle(components(found), "roots")
+        gone = roots.where("node != root").select("node")
+        n = gone.count()
+        if not crowded or n == known:
+            break
+        # Only the head of each group goes on, with all that is in no group.
+        known, left = n, settle(wide.join(gone, "node", "left_anti"), "left")
+    rows = prints.drop("fp").join(roots, "node", "left")
     rows = rows.withColumn("root", F.coalesce("root", "node"))
     rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", *ROW)
     first = rows.groupBy("root").agg(F.min(rank).alias("_first"), F.count(F.lit(1)).alias("_n"))
     # Groups of one lose nothing: only the others go back to the rows.
     lost = rows.join(first.where("_n > 1"), "root").where(rank != F.col("_first")).select(*ROW)
-    return keyed.join(lost, ROW, "left_anti").select(*docs.columns)
+    return keyed.join(_bounded(lost), ROW, "left_anti").select(*docs.columns)
