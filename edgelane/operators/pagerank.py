@@ -105,11 +105,10 @@ def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources,
 def _pull(g: Graph, jump: float):
     """Targets gather over their in-edges, kept as one row of neighbours for each target."""
     nbrs = g.edges.groupBy(F.col("dst").alias("id")).agg(F.collect_list("src").alias("nbrs"))
-    out = degrees(g, "out").withColumnRenamed("id", "src")
+    out = degrees(g, "out").where("degree > 0").withColumnRenamed("id", "src")
 
     def step(state: DataFrame, t: int) -> DataFrame:
         value = state.withColumnRenamed("id", "src").join(out, "src").select("src", (F.col("rank") / F.col("degree")).alias("x"))
-        value = value.where("x is not null")
         got = nbrs.select("id", F.explode("nbrs").alias("src")).join(value, "src").groupBy("id").agg(F.sum("x").alias("x"))
         new = g.vertices.join(got, "id", "left")
         return new.select("id", (F.lit(float(jump)) + F.lit(1.0 - jump) * F.coalesce("x", F.lit(0.0))).alias("rank"))

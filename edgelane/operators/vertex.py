@@ -66,7 +66,7 @@ def run(g: Graph, program: Program, max_steps: int, *, combine: bool = True, pha
 def rank_program(jump: float = 0.3, init: float = 1.0) -> Program:
     return Program(
         init=F.lit(float(init)),
-        message=F.col("value") / F.col("degree"),
+        message=F.try_divide("value", "degree"),
         combine=F.sum,
         apply=F.lit(float(jump)) + F.lit(1.0 - jump) * F.coalesce("m", F.lit(0.0)),
         always_active=True,

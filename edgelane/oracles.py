@@ -196,7 +196,7 @@ def _synth() -> dict[str, str]:
     out["rmat_oriented"] = f"with {_rmat(8, 0.45, 0.15, 0.15)} select distinct least(src, dst) as src, greatest(src, dst) as dst from rm where src <> dst"
     stars = "(('0x' || substr(md5(u || ':' || v), 1, 8))::bigint % 5 + 1)::double as r"
     out["rmat_ratings"] = f"""with {_rmat(8, 0.4, 0.22, 0.22)},
-e as (select distinct src, dst from rm where src <> dst),
+e as (select distinct src, dst from rm),
 k as (select id from (select src as id from e union all select dst from e) group by id having count(*) >= 5),
 f as (select distinct src as u, dst % 64 as v from e where src in (from k) and dst in (from k))
 select u, v, {stars} from f"""

@@ -25,4 +25,5 @@ def read_adjacency_text(spark: SparkSession, path: str, separator: str = " ") ->
     """(src, dst) from lines "id neighbour neighbour ..."; blank lines give nothing."""
     parts = F.split(F.trim("value"), f"[{separator}\t]+")
     lines = spark.read.text(path).where(F.trim("value") != "").select(parts.alias("p"))
-    return lines.select(F.col("p")[0].cast("bigint").alias("src"), F.explode(F.slice("p", 2, F.greatest(F.size("p") - 1, F.lit(0)))).cast("bigint").alias("dst"))
+    edges = lines.select(F.col("p")[0].cast("bigint").alias("src"), F.explode(F.slice("p", 2, F.greatest(F.size("p") - 1, F.lit(0)))).alias("dst"))
+    return edges.withColumn("dst", F.col("dst").cast("bigint"))

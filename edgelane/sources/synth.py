@@ -71,7 +71,7 @@ def rating_of(u: str, v: str) -> Column:
 def rmat_ratings(spark: SparkSession, scale: int, n_items: int, edge_factor: int = 16, min_degree: int = 5, fixpoint: bool = False, mode: str = "md5") -> DataFrame:
     """(u, v, r): vertices of a low degree go, then columns are cut into chunks of ``n_items``
     that lie over each other, a pair counting once. One pass of the filter, or until none goes."""
-    e = rmat(spark, scale, edge_factor, RATING, mode=mode).where("src != dst").select("src", "dst").distinct()
+    e = rmat(spark, scale, edge_factor, RATING, mode=mode).select("src", "dst").distinct()
     while True:
         deg = e.select(F.explode(F.array("src", "dst")).alias("id")).groupBy("id").agg(F.count(F.lit(1)).alias("d"))
         keep = deg.where(F.col("d") >= min_degree).select("id")
