@@ -22,7 +22,7 @@ from edgelane.sources import fixtures as X  # noqa: E402
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "*")
 #: The tuned form of each algorithm, which slowdowns are counted from.
-NATIVE = {"pagerank": "push", "bfs": "frontier", "triangles": "fused", "factorization": "gd"}
+NATIVE = {"pagerank": "push", "bfs": "frontier", "triangles": "lists", "factorization": "gd"}
 
 
 def main() -> None:

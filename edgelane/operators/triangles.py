@@ -17,7 +17,7 @@ from edgelane.plans.iterate import phased
 FORMS = ("fused", "join", "lists", "ordered", "matrix", "bitmap", "hash")
 
 
-def triangles(g: Graph, *, form: str = "fused", per_vertex: bool = False, phases: int = 1) -> DataFrame:
+def triangles(g: Graph, *, form: str = "lists", per_vertex: bool = False, phases: int = 1) -> DataFrame:
     """(n_triangles), or (id, n_triangles) of all vertices. ``phases`` makes the senders of
     lists or wedges take turns, so that only a part of them is in flight."""
     if form not in FORMS:
@@ -63,7 +63,8 @@ def _hash(g: Graph, first: DataFrame) -> DataFrame:
 
 
 def _lists(g: Graph, first: DataFrame) -> DataFrame:
-    """Each vertex sends its list to its neighbours, which intersect it with their own."""
+    """Each vertex sends its list to its neighbours, which intersect it with their own. Nothing
+    is exchanged by pairs of vertices; orient by degree where hubs would have long lists."""
     own = layout.adjacency(g)
     sent = first.join(own.select(F.col("id").alias("src"), F.col("nbrs").alias("theirs")), "src")
     met = sent.join(own.select(F.col("id").alias("dst"), F.col("nbrs").alias("mine")), "dst")

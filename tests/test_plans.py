@@ -220,3 +220,17 @@ def test_entry_imports_and_names():
 
     assert {"pagerank_push", "bfs_frontier", "triangles_fused", "cf_gd"} <= set(entry.queries())
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_experiments(spark, sf_dir):
+    from edgelane import experiments as E
+
+    for a in ("pagerank", "bfs", "triangles"):
+        assert all(r.same for r in E.compare_forms(spark, sf_dir, a).collect())
+    p = E.phases(spark, sf_dir, (1, 5)).collect()
+    assert p[0].n_triangles == p[1].n_triangles
+    size = {r.kind: r.n_bytes for r in E.compression(spark, sf_dir).collect()}
+    assert size["delta"] < size["plain"]
+    assert {r.form for r in E.per_iteration(spark, sf_dir).collect()} == {"push", "pull"}
+    s = E.single_node(spark, sf_dir, algorithms=("factorization",), scale=8)
+    assert s.where("slowdown > 0").count() == 8
