@@ -176,20 +176,23 @@ def group_documents(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
 # Texts of a similarity of 0.8 differ in about 15 percent of their bits, far beyond what an
 # exact ball can hold. Here many segments of a wide fingerprint give each pair many chances,
 # and what they bring together is verified by the complete distance and then by the shingles
-# themselves. Segments and lanes set the share of pairs found: at a similarity of 0.8 a
-# segment agrees up to one bit with a chance of 0.17, so that 18 segments miss 3 percent.
+# themselves. At a similarity of 0.8 two segments of 20 bits meet with a chance of 0.28, so
+# that 12 segments miss 2 percent of such pairs.
+#
+# A large group of near copies fills buckets, and its pairs are as many as the square of its
+# members. In a bucket each member is compared with all before it but linked to the nearest
+# only, so links grow with the members, and groups hold together by them.
 
 #: Words of a shingle, least Jaccard similarity, and 64-bit lanes of a wide fingerprint.
-NEAR_SHINGLE, NEAR_SIMILARITY, NEAR_LANES = 5, 0.8, 6
+NEAR_SHINGLE, NEAR_SIMILARITY, NEAR_LANES = 5, 0.8, 4
 SEGMENT_BITS = 20
 #: A cosine of 8/9, which a Jaccard similarity of 0.8 has, is an angle of 0.151 half turns,
-#: the mean share of differing bits; the limits lie two and four deviations above it.
-NEAR_SHARE, LANE_BITS = 0.193, 21
-#: Fingerprints in one bucket that are compared with each other; the rows of a fuller one
-#: meet its least member only, and those that it doesn't match meet again next round.
-FULL_BUCKET = 64
+#: the mean share of differing bits; the limit lies two deviations above it.
+NEAR_SHARE = 0.205
 #: Row addresses (two bigints each) that may be broadcast.
 BROADCAST_ROWS = 500_000
+#: Rows that a bucket pass looks at together, plus the bucket that they end in.
+_TOGETHER = 200_000
 
 
 def _bounded(rows: DataFrame) -> DataFrame:
@@ -198,37 +201,73 @@ def _bounded(rows: DataFrame) -> DataFrame:
     return F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows
 
 
-def near_candidates(wide: DataFrame, lanes: int = NEAR_LANES) -> tuple[DataFrame, bool]:
-    """(a, b) pairs of ``wide`` (node, fp) by segments and complete distance, and whether some
-    bucket was too full to compare all its pairs.
+def nearest_before(key: np.ndarray, fp: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
+    """Positions of rows and of the nearest other fingerprint before each in its bucket, if
+    within ``limit`` bits; ``key`` is sorted, ``fp`` has a column for each lane. All pairs of a
+    bucket are compared, a distance in the order at a time, for all buckets together."""
+    n = len(key)
+    head = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+    place = np.arange(n) - np.repeat(head, np.diff(np.r_[head, n]))
+    best = np.full(n, limit + 1, dtype=np.int64)
+    at = np.full(n, -1, dtype=np.int64)
+    rows, d = np.flatnonzero(place >= 1), 1
+    while len(rows):
+        bits = np.bitwise_count(fp[rows] ^ fp[rows - d]).sum(axis=1, dtype=np.int64)
+        better = (bits < best[rows]) & (bits > 0)
+        best[rows[better]] = bits[better]
+        at[rows[better]] = rows[better] - d
+        d += 1
+        rows = rows[place[rows] >= d]
+    found = np.flatnonzero(at >= 0)
+    return found, at[found]
+
+
+def _bucket_links(lanes: int):
+    """From rows (key, lanes) in the order of their keys to rows of both ends' lanes."""
+    names = [f"x{i}" for i in range(lanes)] + [f"y{i}" for i in range(lanes)]
+    limit = int(NEAR_SHARE * 64 * lanes)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        keys: list[np.ndarray] = []
+        prints: list[np.ndarray] = []
+
+        def links(last: bool) -> pa.RecordBatch:
+            nonlocal keys, prints
+            k, fp = np.concatenate(keys), np.concatenate(prints)
+            cut = len(k) if last else int(np.searchsorted(k, k[-1]))
+            i, j = nearest_before(k[:cut], fp[:cut], limit) if cut else (np.empty(0, int), np.empty(0, int))
+            keys, prints = [k[cut:]], [fp[cut:]]
+            ends = np.hstack([fp[i], fp[j]]).view(np.int64)
+            return pa.RecordBatch.from_arrays([pa.array(ends[:, c].copy()) for c in range(2 * lanes)], names=names)
+
+        for b in batches:
+            keys.append(b.column(0).to_numpy())
+            prints.append(np.column_stack([b.column(1 + i).to_numpy() for i in range(lanes)]).view(np.uint64))
+            if sum(map(len, keys)) >= _TOGETHER:
+                yield links(False)
+        if sum(map(len, keys)):
+            yield links(True)
+
+    return run, ", ".join(f"{n} bigint" for n in names)
+
+
+def near_candidates(wide: DataFrame, lanes: int = NEAR_LANES) -> DataFrame:
+    """(a, b) nodes, the hashes of fingerprints of ``wide`` (fp) that a bucket links.
 
-    The first lane stands for a fingerprint in the exchange, and is a first look at the
-    distance. A segment's Hamming ball of radius one is enumerated on one side, zeros to
-    ones only.
+    Each segment stands in a bucket for itself and one for each of its zeros made a one, the
+    half of its Hamming ball of radius one that is enough for two to meet. Rows carry the
+    whole fingerprint, so complete distances are verified where two meet.
     """
     step = range(0, 64 - SEGMENT_BITS + 1, SEGMENT_BITS)
     cuts = [f"(shiftrightunsigned(fp[{i}], {s}) & {(1 << SEGMENT_BITS) - 1}L)" for i in range(lanes) for s in step]
     own = [f"({i}L << {SEGMENT_BITS} | {s})" for i, s in enumerate(cuts)]
     ball = [f"transform(filter(sequence(0, {SEGMENT_BITS - 1}), k -> (shiftright({s}, k) & 1L) = 0), k -> {o} | shiftleft(1L, k))" for o, s in zip(own, cuts, strict=True)]
-    holds = wide.select(F.expr("fp[0]").alias("y"), F.expr(f"explode(array({', '.join(own)}))").alias("_key"))
-    asks = wide.select(F.expr("fp[0]").alias("x"), F.expr(f"explode(concat(array({', '.join(own)}), {', '.join(ball)}))").alias("_key"))
-    full = holds.groupBy("_key").agg(F.min("y").alias("y"), F.count(F.lit(1)).alias("_n"))
-    full = settle(full.where(F.col("_n") > FULL_BUCKET).select("y", "_key"), "full")
-    crowded = full.limit(1).count() > 0
-    if crowded:
-        holds = holds.join(full.select("_key"), "_key", "left_anti").unionByName(full)
-    close = F.bit_count(F.col("x").bitwiseXOR(F.col("y"))) <= LANE_BITS
-    met = asks.join(holds, "_key").where(close & (F.col("x") != F.col("y")))
-    met = met.select(F.least("x", "y").alias("x"), F.greatest("x", "y").alias("y")).distinct()
-    # Fingerprints that share the first lane are one above; they meet here.
-    lane = wide.select(F.expr("fp[0]").alias("x"))
-    met = met.unionByName(lane.groupBy("x").agg(F.count(F.lit(1)).alias("_n")).where("_n > 1").select("x", F.col("x").alias("y")))
-    left = wide.select(F.expr("fp[0]").alias("x"), F.col("node").alias("a"), F.col("fp").alias("_f"))
-    right = wide.select(F.expr("fp[0]").alias("y"), F.col("node").alias("b"), F.col("fp").alias("_g"))
-    differ = " + ".join(f"bit_count(_f[{i}] ^ _g[{i}])" for i in range(lanes))
-    near = met.join(left, "x").join(right, "y").where(F.expr(f"({differ}) <= {int(NEAR_SHARE * 64 * lanes)}"))
-    near = near.where("a != b and (x != y or a < b)")
-    return near.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), crowded
+    keys = F.expr(f"explode(concat(array({', '.join(own)}), {', '.join(ball)}))")
+    rows = wide.select(keys.alias("_key"), *[F.expr(f"fp[{i}]").alias(f"f{i}") for i in range(lanes)])
+    run, schema = _bucket_links(lanes)
+    met = rows.repartition("_key").sortWithinPartitions("_key").mapInArrow(run, schema)
+    ends = [F.xxhash64(F.array(*[f"{e}{i}" for i in range(lanes)])) for e in "xy"]
+    return met.select(F.least(*ends).alias("a"), F.greatest(*ends).alias("b")).distinct()
 
 
 def shingle_sets(rows: DataFrame, k: int) -> DataFrame:
@@ -263,22 +302,11 @@ def drop_near_copies(docs: DataFrame, k: int = NEAR_SHINGLE, lanes: int = NEAR_L
     prints = settle(prints.withColumn("node", F.xxhash64("fp")), "wide")
     own = prints.groupBy("node").agg(F.first("fp").alias("fp"), F.min(F.struct(*ROW)).alias("_row"))
     wide = settle(own, "nodes")
-    left, found, known = wide, None, -1
-    while True:
-        pairs, crowded = near_candidates(left, lanes)
-        pairs = settle(pairs, "candidates")
-        members = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
-        where = members.join(wide, "node").select("node", *[F.col(f"_row.{c}") for c in ROW])
-        texts = keyed.select(*ROW, "text").join(_bounded(where), ROW)
-        links = similar(pairs, settle(shingle_sets(texts, k), "shingles"))
-        found = settle(links if found is None else found.unionByName(links), "near")
-        roots = settle(components(found), "roots")
-        gone = roots.where("node != root").select("node")
-        n = gone.count()
-        if not crowded or n == known:
-            break
-        # Only the head of each group goes on, with all that is in no group.
-        known, left = n, settle(wide.join(gone, "node", "left_anti"), "left")
+    pairs = settle(near_candidates(wide, lanes), "candidates")
+    members = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    where = members.join(wide, "node").select("node", *[F.col(f"_row.{c}") for c in ROW])
+    texts = keyed.select(*ROW, "text").join(_bounded(where), ROW)
+    roots = components(similar(pairs, settle(shingle_sets(texts, k), "shingles")))
     rows = prints.drop("fp").join(roots, "node", "left")
     rows = rows.withColumn("root", F.coalesce("root", "node"))
     rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", *ROW)
