@@ -162,15 +162,20 @@ class Index:
         last = np.full(len(at), -1)
         last[order[1:][same]] = at[order[:-1][same]]
         stride = at // STRIDE
-        x = self.range_max[own]
-        cut = np.searchsorted(stride, np.arange(n_strides + 1))
-
-        def sums(mask: np.ndarray) -> np.ndarray:
-            c = np.zeros((len(at) + 1, x.shape[1]), dtype=np.float32)
-            np.cumsum(x * mask[:, None], axis=0, out=c[1:])
-            return c[cut[1:]] - c[cut[:-1]]
-
-        return sums(last < stride * STRIDE)[:-1] + sums(last < (stride - 1) * STRIDE)[1:]
+        cut = np.arange(n_strides)
+
+        def sums(keep: np.ndarray) -> np.ndarray:
+            """By stride, over the tokens that are kept."""
+            out = np.zeros((n_strides, self.range_max.shape[1]), dtype=np.float32)
+            at_stride = stride[keep]
+            if len(at_stride):
+                heads = np.searchsorted(at_stride, cut)
+                full = np.flatnonzero(np.diff(np.r_[heads, len(at_stride)]))
+                out[full] = np.add.reduceat(self.range_max[own[keep]], heads[full], axis=0)
+            return out
+
+        start = stride * STRIDE
+        return sums(last < start)[:-1] + sums(last < start - STRIDE)[1:]
 
     def retrieve(self, words: list[str]) -> dict[int, tuple[float, int]]:
         """item position -> (best score, start of that passage), over all passages."""
