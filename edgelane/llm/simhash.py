@@ -307,10 +307,13 @@ def drop_near_copies(docs: DataFrame, k: int = NEAR_SHINGLE, lanes: int = NEAR_L
     where = members.join(wide, "node").select("node", *[F.col(f"_row.{c}") for c in ROW])
     texts = keyed.select(*ROW, "text").join(_bounded(where), ROW)
     roots = components(similar(pairs, settle(shingle_sets(texts, k), "shingles")))
-    rows = prints.drop("fp").join(roots, "node", "left")
-    rows = rows.withColumn("root", F.coalesce("root", "node"))
+    # By nodes first: however many copies a node has, it is one row among its group's.
     rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", *ROW)
-    first = rows.groupBy("root").agg(F.min(rank).alias("_first"), F.count(F.lit(1)).alias("_n"))
-    # Groups of one lose nothing: only the others go back to the rows.
-    lost = rows.join(first.where("_n > 1"), "root").where(rank != F.col("_first")).select(*ROW)
+    nodes = prints.groupBy("node").agg(F.min(rank).alias("_r"), F.count(F.lit(1)).alias("_n"))
+    nodes = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    first = nodes.groupBy("root").agg(F.min("_r").alias("_first"), F.sum("_n").alias("_all"))
+    # Groups of one lose nothing: only the others go back to the rows. Both sides of that join
+    # are plain exchanges, so a hot node is split.
+    first = settle(nodes.join(first.where("_all > 1"), "root").select("node", "_first"), "first")
+    lost = prints.drop("fp").join(first, "node").where(rank != F.col("_first")).select(*ROW)
     return keyed.join(_bounded(lost), ROW, "left_anti").select(*docs.columns)
