@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Sequence
+from dataclasses import replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -11,7 +12,7 @@ from edgelane.operators import rules, semiring, vertex, worklist
 from edgelane.operators.graph import Graph
 from edgelane.plans import layout
 from edgelane.plans.iterate import RunLog
-from edgelane.plans.scratch import settle
+from edgelane.plans.scratch import place, settle
 
 FORMS = ("frontier", "relax", "vertex", "spmv", "rules", "worklist")
 
@@ -33,6 +34,8 @@ def bfs(
     sources = [source] if isinstance(source, int) else list(source)
     if form not in FORMS:
         raise ValueError(f"form is one of {FORMS}")
+    # Placed once by source: levels come to the edges, never the other way.
+    g = replace(g, edges=place(g.edges.select("src", "dst"), "src", "hops"))
     seeds = g.vertices.where(F.col("id").isin(sources)).select("id")
     if form == "vertex":
         return vertex.run(g, vertex.hop_program(sources), max_depth, log=log).withColumnRenamed("value", "dist")

@@ -96,27 +96,28 @@ def _apply(side: DataFrame, grad: DataFrame, k: int, gamma: float, nonneg: bool)
     return new.select("id", *[(F.greatest(F.lit(0.0), value(i)) if nonneg else value(i)).alias(f"f{i}") for i in range(k)])
 
 
-def _gradients(e: DataFrame, k: int, reg_user: float, reg_item: float) -> tuple[DataFrame, DataFrame]:
+def _gradients(e: DataFrame, k: int, reg_user: float, reg_item: float) -> DataFrame:
+    """(side, id, g0, ..): both sides' sums in one pass over the ratings; each rating adds a row
+    to its user and one to its item, combined before the exchange."""
     err = F.col("r") - F.col("score")
-    gu = [F.sum(err * F.col(f"q{i}") - reg_user * F.col(f"p{i}")).alias(f"g{i}") for i in range(k)]
-    gv = [F.sum(err * F.col(f"p{i}") - reg_item * F.col(f"q{i}")).alias(f"g{i}") for i in range(k)]
-    return e.groupBy(F.col("u").alias("id")).agg(*gu), e.groupBy(F.col("v").alias("id")).agg(*gv)
+    gu = [(err * F.col(f"q{i}") - reg_user * F.col(f"p{i}")).alias(f"g{i}") for i in range(k)]
+    gv = [(err * F.col(f"p{i}") - reg_item * F.col(f"q{i}")).alias(f"g{i}") for i in range(k)]
+    both = F.array(F.struct(F.lit("u").alias("side"), F.col("u").alias("id"), *gu), F.struct(F.lit("v").alias("side"), F.col("v").alias("id"), *gv))
+    return e.select(F.explode(both).alias("x")).select("x.*").groupBy("side", "id").agg(*[F.sum(f"g{i}").alias(f"g{i}") for i in range(k)])
 
 
 def _epoch_gd(r: DataFrame, m: FactorModel, gamma: float, ru: float, rv: float, nonneg: bool, replicated: bool, phases: int) -> FactorModel:
     ship = replicated and m.items.count() <= REPLICATED_ROWS
-    if phases == 1:
-        gu, gv = _gradients(with_prediction(r, m, ship), m.k, ru, rv)
-    else:
-        # A part of the users send at a time; sums are kept, nothing is applied before the end.
-        us, vs = None, None
-        for ph in range(phases):
-            part = r.where(phase_of("u", phases) == ph)
-            a, b = _gradients(with_prediction(part, m, ship), m.k, ru, rv)
-            a, b = settle(a, "gu"), settle(b, "gv")
-            us, vs = (a, b) if us is None else (us.unionByName(a), vs.unionByName(b))
-        total = [F.sum(f"g{i}").alias(f"g{i}") for i in range(m.k)]
-        gu, gv = us, vs.groupBy("id").agg(*total)
+    g = None
+    # With phases a part of the users send at a time; sums are kept, nothing is applied before
+    # the end.
+    for ph in range(phases):
+        part = r if phases == 1 else r.where(phase_of("u", phases) == ph)
+        own = settle(_gradients(with_prediction(part, m, ship), m.k, ru, rv), "gradients")
+        g = own if g is None else g.unionByName(own)
+    if phases > 1:
+        g = g.groupBy("side", "id").agg(*[F.sum(f"g{i}").alias(f"g{i}") for i in range(m.k)])
+    gu, gv = (g.where(F.col("side") == s).drop("side") for s in "uv")
     return replace(m, users=_apply(m.users, gu, m.k, gamma, nonneg), items=_apply(m.items, gv, m.k, gamma, nonneg))
 
 

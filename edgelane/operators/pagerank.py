@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from edgelane.operators import rules, semiring, vertex, worklist
 from edgelane.operators.graph import Graph, degrees
 from edgelane.plans.iterate import RunLog, loop
-from edgelane.plans.scratch import settle
+from edgelane.plans.scratch import place, settle
 
 JUMP = 0.3
 FORMS = ("push", "pull", "vertex", "spmv", "rules", "worklist", "async")
@@ -61,8 +61,11 @@ def pagerank(
         return _worklist(g, jump, max_iter, init, log)
     if form == "async":
         return propagate(g, jump=jump, max_iter=max_iter, eps=eps)
-    step = _push(g, jump, dangling, weight_col, sources, combine) if form == "push" else _pull(g, jump)
-    start = g.vertices.select("id", F.lit(float(init)).alias("rank"))
+    if form == "push":
+        step, vertices = _push(g, jump, dangling, weight_col, sources, combine)
+    else:
+        step, vertices = _pull(g, jump), g.vertices
+    start = vertices.select("id", F.lit(float(init)).alias("rank"))
     stop = done = None
     if tol is not None:
         stop, done = _largest_change, lambda x: x < tol
@@ -75,11 +78,13 @@ def _largest_change(old: DataFrame, new: DataFrame) -> DataFrame:
 
 
 def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources, combine: bool):
-    """Sources scatter along out-edges; only the sums by target cross the network. State is
-    read once a step: vertices, not the old ranks, decide which rows there are."""
-    flow = _outflow(g, weight_col)
+    """Sources scatter along out-edges; only the sums by target cross the network. Edges and
+    vertices are placed once by source and id, and the sums arrive where both are, so a step
+    has one exchange. State is read once a step: vertices, not the old ranks, decide which
+    rows there are."""
+    flow = place(_outflow(g, weight_col), "src", "flow")
     base: Column = F.lit(float(jump))
-    vertices = g.vertices
+    vertices = place(g.vertices.select("id"), "id", "vertices")
     if sources is not None:
         n = vertices.count() / max(1, len(set(sources)))
         base = F.when(F.col("id").isin(list(sources)), F.lit(float(jump) * n)).otherwise(F.lit(0.0))
@@ -99,7 +104,7 @@ def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources,
             inflow = inflow + F.col("_lost") / F.col("_n")
         return new.select("id", (base + F.lit(1.0 - jump) * inflow).alias("rank"))
 
-    return step
+    return step, vertices
 
 
 def _pull(g: Graph, jump: float):

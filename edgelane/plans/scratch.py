@@ -14,6 +14,19 @@ def root(spark: SparkSession) -> str:
     return spark.conf.get("spark.checkpoint.dir", None) or _FALLBACK_ROOT
 
 
+def place(df: DataFrame, by: str, label: str = "placed", n: int | None = None) -> DataFrame:
+    """Writes ``df`` to the shared folder as a table of ``n`` buckets by ``by``, as many as an
+    exchange has partitions: later joins on ``by`` don't move it, in any number of steps."""
+    spark = df.sparkSession
+    n = n or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    name = f"el_{label}_{uuid.uuid4().hex[:12]}"
+    path = f"{root(spark)}/{spark.sparkContext.applicationId}-{name}"
+    # One task writes a bucket, so a bucket is one file.
+    out = df.repartition(n, by).write.option("path", path).bucketBy(n, by).sortBy(by)
+    out.saveAsTable(name)
+    return spark.table(name)
+
+
 def settle(df: DataFrame, label: str = "state") -> DataFrame:
     """Writes ``df`` to the shared folder and reads it back: the lineage is cut, and what a
     lost executor held is read again instead of made again."""

@@ -69,23 +69,17 @@ def test_ranks_with_hubs_and_without_combining_agree(spark, sf_dir):
     assert sum(a.values()) == pytest.approx(len(a))
 
 
-def test_step_on_bucketed_edges_has_one_exchange(spark, sf_dir):
+def test_each_step_of_ranks_has_one_exchange(spark, sf_dir):
     g = X.handoff(spark, sf_dir)
     old = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
-        n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-        placed = layout.place(g, n, "el_test_edges")
-        sinks.write_bucketed(g.vertices.withColumn("rank", F.lit(1.0)), "el_test_state", "id", n)
-        state = spark.table("el_test_state")
-        sent = placed.join(state.withColumnRenamed("id", "src"), "src").groupBy(F.col("dst").alias("id")).agg(F.sum("rank").alias("m"))
-        step = state.select("id").join(sent, "id", "left")
-        assert planner.exchange_count(step) == 1
-        step.collect()
+        for steps in (1, 3):
+            df = P.pagerank(g, max_iter=steps)
+            assert planner.exchange_count(df) == steps
+            assert sum(r["rank"] for r in df.collect()) == pytest.approx(15)
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
-        for t in ("el_test_edges", "el_test_state"):
-            spark.sql(f"DROP TABLE IF EXISTS {t}")
 
 
 def test_filters_and_columns_reach_the_scan(spark, sf_dir):
