@@ -2,36 +2,16 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: A word: a run of anything but the six ASCII white-space characters.
-WORD = r"[^\x20\x09-\x0D]+"
-
-_FALLBACK_ROOT = "/tmp/checkpoints/edgelane"
-
-
-def scratch_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir`` where
-    the session names one, a folder of our own where it does not (tests)."""
-    return spark.conf.get("spark.checkpoint.dir", None) or _FALLBACK_ROOT
+from edgelane.plans.scratch import settle
 
+__all__ = ["ROW", "WORD", "key_text", "n_words", "pick_name", "row_keyed", "settle", "table"]
 
-def settle(df: DataFrame, label: str) -> DataFrame:
-    """Write ``df`` to the shared scratch folder and read it back.
-
-    The plan above starts from files that outlive any executor, so a lost
-    executor costs one task and not the whole lineage, and the row order or the
-    random choices below are fixed once.
-    """
-    spark = df.sparkSession
-    path = f"{scratch_root(spark)}/{spark.sparkContext.applicationId}-{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
+#: A word: a run of anything but the six ASCII white-space characters.
+WORD = r"[^\x20\x09-\x0D]+"
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
