@@ -46,7 +46,8 @@ def boilerplate(pages: DataFrame, ratio: float, min_pages: int) -> DataFrame:
     seen = pages.select("host", line.alias("_line")).groupBy("host", "_line").agg(F.count(F.lit(1)).alias("_n"))
     often = seen.where(F.col("_n") >= min_pages).join(total, "host")
     often = often.where(F.col("_n") > F.col("_pages") * F.lit(float(ratio)))
-    return often.groupBy("host").agg(F.collect_set("_line").alias("_drop"))
+    # Written, its size is known: Catalyst broadcasts it below its limit, and pages stay put.
+    return settle(often.groupBy("host").agg(F.collect_set("_line").alias("_drop")), "boilerplate")
 
 
 def dedup_lines(
