@@ -34,3 +34,18 @@ def settle(df: DataFrame, label: str = "state") -> DataFrame:
     path = f"{root(spark)}/{spark.sparkContext.applicationId}-{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def purge(spark: SparkSession) -> int:
+    """Deletes what this application has put into the shared folder, and its placed tables;
+    returns how many entries that were. Call it when no frame made so far is needed again."""
+    for t in spark.catalog.listTables():
+        if t.name.startswith("el_") and not t.isTemporary:
+            spark.sql(f"DROP TABLE IF EXISTS {t.name}")
+    jvm = spark.sparkContext._jvm
+    folder = jvm.org.apache.hadoop.fs.Path(root(spark))
+    fs = folder.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(folder):
+        return 0
+    own = [s.getPath() for s in fs.listStatus(folder) if s.getPath().getName().startswith(spark.sparkContext.applicationId)]
+    return sum(bool(fs.delete(p, True)) for p in own)
