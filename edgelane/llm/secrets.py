@@ -130,5 +130,7 @@ def digest(rows: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
 def scan_documents(docs: DataFrame) -> DataFrame:
     """First run of a ledger over ``docs``, with document ids as paths."""
     addressed = content_address(docs.select("doc_id", "text"))
-    findings = scan(unseen_blobs(addressed, None, RULE_VERSION))
+    # Written, as a ledger is: the join back has plain exchanges on both sides, and a blob that
+    # many paths share is a skewed key that gets split.
+    findings = settle(scan(unseen_blobs(addressed, None, RULE_VERSION)), "findings")
     return digest(join_back(addressed, findings, "doc_id"))
