@@ -311,9 +311,11 @@ def drop_near_copies(docs: DataFrame, k: int = NEAR_SHINGLE, lanes: int = NEAR_L
     rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", *ROW)
     nodes = prints.groupBy("node").agg(F.min(rank).alias("_r"), F.count(F.lit(1)).alias("_n"))
     nodes = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    nodes = settle(nodes, "ranked")
     first = nodes.groupBy("root").agg(F.min("_r").alias("_first"), F.sum("_n").alias("_all"))
+    first = settle(first.where("_all > 1"), "heads")
     # Groups of one lose nothing: only the others go back to the rows. Both sides of that join
     # are plain exchanges, so a hot node is split.
-    first = settle(nodes.join(first.where("_all > 1"), "root").select("node", "_first"), "first")
+    first = settle(nodes.join(first, "root").select("node", "_first"), "first")
     lost = prints.drop("fp").join(first, "node").where(rank != F.col("_first")).select(*ROW)
     return keyed.join(_bounded(lost), ROW, "left_anti").select(*docs.columns)
