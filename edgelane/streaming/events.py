@@ -31,9 +31,10 @@ def edge_stream(spark: SparkSession, sf_dir: str, watermark: str = WATERMARK) ->
     return e.withWatermark("ts", watermark)
 
 
-def drain(df: DataFrame, mode: str, each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
+def drain(df: DataFrame, mode: str, each: Callable[[DataFrame, int], None] | None = None, report: dict | None = None) -> DataFrame:
     """Runs a stream over all that is there now and gives the result as a frame: the last
-    batch in complete mode, all batches in append mode."""
+    batch in complete mode, all batches in append mode. ``report`` gets the batches and the
+    rows that came too late for their windows."""
     spark = df.sparkSession
     base = f"{root(spark)}/stream-{uuid.uuid4().hex}"
 
@@ -44,6 +45,10 @@ def drain(df: DataFrame, mode: str, each: Callable[[DataFrame, int], None] | Non
 
     q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/log").foreachBatch(write).trigger(availableNow=True).start()
     q.awaitTermination()
+    if report is not None:
+        seen = [p for p in q.recentProgress if p["stateOperators"]]
+        report["batches"] = len(q.recentProgress)
+        report["late_rows"] = sum(o["numRowsDroppedByWatermark"] for p in seen for o in p["stateOperators"])
     return spark.read.schema(df.schema).parquet(f"{base}/out")
 
 

@@ -204,9 +204,11 @@ def test_late_rows_are_dropped(spark, tmp_path):
     assert now.schema.simpleString().startswith("struct<event_id") and schema
     s = spark.readStream.schema(now.schema).option("maxFilesPerTrigger", 1).parquet(base)
     s = s.select(F.col("ts").cast("timestamp").alias("ts"), F.col("user_id").alias("src"), "event_type").withWatermark("ts", "1 hour")
-    out = E.flat(E.drain(E.windows(s, "tumbling"), "append"))
+    report: dict = {}
+    out = E.flat(E.drain(E.windows(s, "tumbling"), "append", report=report))
     # The fourth file's row is late for its day; the last day never closes.
     assert sorted(r.n for r in out.collect()) == [1, 1, 1]
+    assert report["late_rows"] == 1 and report["batches"] >= 5
 
 
 def test_entry_imports_and_names():
