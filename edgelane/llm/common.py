@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from edgelane.plans.scratch import settle
 
-__all__ = ["ROW", "WORD", "key_text", "n_words", "pick_name", "row_keyed", "settle", "table"]
+__all__ = ["ROW", "WORD", "key_text", "n_words", "pick_name", "row_keyed", "settle", "sliced", "table"]
 
 #: A word: a run of anything but the six ASCII white-space characters.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -29,6 +32,13 @@ def n_words(col: str | Column) -> Column:
     return F.coalesce(F.regexp_count(c, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = 500) -> Iterator[pa.RecordBatch]:
+    """The same rows in smaller batches: what a worker unpacks at once stays small."""
+    for b in batches:
+        for at in range(0, b.num_rows, rows):
+            yield b.slice(at, rows)
+
+
 def pick_name(df: DataFrame, wanted: str) -> str:
     """``wanted``, or the first ``wanted_k`` that no column of ``df`` has."""
     taken, name, k = {c.lower() for c in df.columns}, wanted, 0

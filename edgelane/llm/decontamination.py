@@ -30,6 +30,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from edgelane.llm.common import sliced
+
 K1, B = 1.2, 0.75
 PIECE = 32
 PASSAGE, STRIDE = 64, 32
@@ -229,7 +231,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, per_pass: int = ITEMS_PER_
 
     def one(index: Index) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
+            for b in sliced(batches):
                 found = [(i, *h) for i, t in enumerate(b.column("text").to_pylist()) for h in index.check(t)]
                 cols = list(zip(*found, strict=True)) or [[], [], [], [], []]
                 yield pa.RecordBatch.from_arrays(
@@ -252,7 +254,7 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, per_pass: int = ITE
 
     def one(df: DataFrame, index: Index) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for b in batches:
+            for b in sliced(batches):
                 yield b.filter(pa.array([not index.check(t) for t in b.column(at).to_pylist()], pa.bool_()))
 
         return df.mapInArrow(run, docs.schema)

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import ROW, row_keyed, settle
+from edgelane.llm.common import ROW, row_keyed, settle, sliced
 
 SHINGLE = 3
 SEED = 42
@@ -91,7 +91,7 @@ def with_fingerprints(rows: DataFrame, k: int = SHINGLE, lanes: int = 1) -> Data
     schema = ", ".join(f"`{c}` {kinds[c]}" for c in names) + f", fp {kind}"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches, 1000):
             fp = fingerprints(b.column("text").to_pylist(), k, lanes).view(np.int64)
             col = pa.array(fp[:, 0]) if lanes == 1 else pa.FixedSizeListArray.from_arrays(pa.array(fp.reshape(-1)), lanes).cast(pa.list_(pa.int64()))
             yield pa.RecordBatch.from_arrays([b.column(c) for c in names] + [col], names=[*names, "fp"])
@@ -274,7 +274,7 @@ def shingle_sets(rows: DataFrame, k: int) -> DataFrame:
     """(node, shingles) from (node, text): the hashes of a text's different shingles."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             sets = [np.unique(np.array(shingle_hashes(t, k), dtype=np.uint64)).view(np.int64) for t in b.column("text").to_pylist()]
             ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
             flat = pa.array(np.concatenate([*sets, np.empty(0, dtype=np.int64)]))

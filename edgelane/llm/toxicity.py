@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import settle
+from edgelane.llm.common import settle, sliced
 
 #: Labelled documents that lexicon and regression are learned from, at most.
 SAMPLE = 12_000
@@ -287,7 +287,7 @@ def score_documents(docs: DataFrame, labels: DataFrame, model: Model | None = No
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         trie = Trie(model.weights, model.stems, model.clean)
-        for b in batches:
+        for b in sliced(batches):
             x = np.array([features(t, trie) for t in b.column("text").to_pylist()], dtype=float)
             s = model.score(x.reshape(-1, FEATURES))
             yield pa.RecordBatch.from_arrays(
