@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import key_text, pick_name, settle
+from edgelane.llm.common import key_text, pick_name, settle, sliced
 
 MIN_WORDS = 20
 WINDOW = 8
@@ -85,7 +85,7 @@ def measure(text: bytes) -> tuple[int, int, int, int, int, dict[int, int]]:
 def _measure_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     line = pa.list_(pa.struct([("h", pa.int64()), ("w", pa.int64())]))
     names = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-    for b in batches:
+    for b in sliced(batches):
         rows = [measure(t or b"") for t in b.column("text").to_pylist()]
         cols = {"doc_id": b.column("doc_id"), "host": b.column("host"), "content": b.column("content")}
         for i, n in enumerate(names):
@@ -128,7 +128,7 @@ def judge(docs: DataFrame, host: str = "source") -> DataFrame:
     lost = F.expr("aggregate(filter(lines, x -> array_contains(coalesce(_drop, cast(array() as array<bigint>)), x.h)), 0L, (a, x) -> a + x.w)")
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     left = F.col("n_words") - F.col("n_removed_words")
-    enough = left >= F.greatest(F.lit(MIN_WORDS).cast("double"), F.col("n_words") * F.lit(MIN_KEPT_SHARE))
+    enough = left >= F.col("n_words") * F.lit(MIN_KEPT_SHARE)
     return (
         rows.join(drop, "host", "left")
         .withColumn("n_removed_words", lost)
@@ -148,7 +148,7 @@ def clean(docs: DataFrame, host: str = "source") -> DataFrame:
     at, count = names.index("text"), names.index("n_chars") if "n_chars" in names else None
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in sliced(batches):
             keep, texts = [], []
             for t, gone in zip(b.column(at).to_pylist(), b.column(len(names)).to_pylist(), strict=True):
                 raw = (t or "").encode()
@@ -159,7 +159,7 @@ def clean(docs: DataFrame, host: str = "source") -> DataFrame:
                     gone = set(gone)
                     lines = [x for x in raw.split(b"\n") if not (x.strip() and _signed(line_key(x)[0]) in gone)]
                     left = sum(len(x.split()) for x in lines)
-                    ok = left >= max(MIN_WORDS, n * MIN_KEPT_SHARE)
+                    ok = left >= n * MIN_KEPT_SHARE
                     if left < n:
                         t = b"\n".join(lines).decode()
                 keep.append(ok)
