@@ -5,8 +5,8 @@ the piece's score against itself: a score is the share of the piece's weight tha
 has. Passages are overlapping windows over whole texts. Block-max WAND retrieves all pieces
 at or above ``MIN_SCORE``; it starts from ranges of pieces whose bound, the sum of the largest
 weights of a passage's terms, reaches that, taken for all passages of a text at once. What is retrieved is verified around the
-passage: the item's question and its answer, the last sentence, must both be there by
-their five-token shingles.
+passage by five-token shingles: most of the item must be there, and of both its question and
+its answer, the last sentence, a part.
 
 The index is built from a block of items of a checked number; more items make more passes.
 
@@ -37,8 +37,11 @@ PIECE = 32
 PASSAGE, STRIDE = 64, 32
 MIN_SCORE = 0.5
 SHINGLE = 5
-MIN_QUESTION = 0.8
-MIN_ANSWER = 0.5
+#: Least shares of an item's shingles: of all, and of its question and its answer. A changed
+#: word takes five shingles with it; these leave room for a few.
+MIN_OVERLAP = 0.6
+MIN_QUESTION = 0.3
+MIN_ANSWER = 0.3
 ITEMS_PER_PASS = 10_000
 BLOCK = 16
 #: Ranges of pieces for which whole texts are bounded at once.
@@ -55,6 +58,11 @@ def shingles(words: Sequence[str], n: int = SHINGLE) -> set[tuple[str, ...]]:
     return {tuple(words[i : i + n]) for i in range(max(1, len(words) - n + 1))}
 
 
+def shingle_of(words: Sequence[str]) -> int:
+    """Words of a shingle of a part of an item: a short part is compared word by word."""
+    return SHINGLE if len(words) >= 2 * SHINGLE else 1
+
+
 def question_and_answer(text: str) -> tuple[list[str], list[str]]:
     """Tokens before the last sentence and of it; one sentence is cut at three quarters."""
     sentences = [s for s in (tokens(x) for x in re.split(r"[.?!\n]+", text.lower())) if s]
@@ -75,7 +83,8 @@ class Index:
             if not words:
                 continue
             q, a = question_and_answer(text)
-            self.items.append((item_id, shingles(q), shingles(a, min(SHINGLE, max(1, len(a)))), min(SHINGLE, max(1, len(a))), min(SHINGLE, max(1, len(q))), len(words)))
+            n_q, n_a = shingle_of(q), shingle_of(a)
+            self.items.append((item_id, shingles(words), shingles(q, n_q), n_q, shingles(a, n_a), n_a, len(words)))
             n = -(-len(words) // PIECE)
             for i in range(n):
                 self.pieces.append(len(self.items) - 1)
@@ -205,11 +214,12 @@ class Index:
             return []
         hits = []
         for item, (score, s) in self.retrieve(words).items():
-            item_id, q, a, n_a, n_q, length = self.items[item]
+            item_id, every, q, n_q, a, n_a, length = self.items[item]
             around = words[max(0, s - length) : s + PASSAGE + length]
+            overlap = len(every & shingles(around, min(SHINGLE, length))) / len(every)
             q_part = len(q & shingles(around, n_q)) / len(q)
             a_part = len(a & shingles(around, n_a)) / len(a) if a else 1.0
-            if q_part >= MIN_QUESTION and a_part >= MIN_ANSWER:
+            if overlap >= MIN_OVERLAP and q_part >= MIN_QUESTION and a_part >= MIN_ANSWER:
                 hits.append((item_id, score, q_part, a_part))
         return sorted(hits, key=lambda h: str(h[0]))
 

@@ -316,3 +316,19 @@ def test_scores_of_odd_rows(spark, docs, empty, sf_dir):
     assert toxicity.score_documents(empty, labels).count() == 0
     none = toxicity.score_documents(docs, labels.limit(0)).select("score").distinct().collect()
     assert len(none) == 1 and none[0].score == pytest.approx(toxicity.PRIOR)
+
+
+def test_leaks_with_changed_words(spark, sf_dir):
+    """Two words in forty changed are still a leak; the same words in another order are none."""
+    bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    rng = random.Random(4)
+    rows = []
+    for r in bench.orderBy("item_id").limit(12).collect():
+        w = r.text.split()
+        edited, mixed = list(w), list(w)
+        for at in (2, len(w) // 3)[: max(1, len(w) // 20)]:
+            edited[at] = "changed"
+        rng.shuffle(mixed)
+        rows += [(r.item_id, "filler words here " * 40 + " ".join(edited)), (1000 + r.item_id, " ".join(mixed))]
+    found = {r.doc_id for r in D.find_leaks(spark.createDataFrame(rows, "doc_id bigint, text string"), bench).collect()}
+    assert found == {i for i, _ in rows if i < 1000}
