@@ -32,8 +32,9 @@ def main() -> None:
     def put(g: Graph) -> Graph:
         return Graph(settle(g.vertices), settle(g.edges), g.directed, g.doubled)
 
-    hand, co = put(X.handoff(spark, SF)), put(X.copurchase(spark, SF))
-    wide = put(symmetrize(co))
+    # Graphs are laid out before the clock starts, as the published times do.
+    hand, co = put(X.handoff(spark, SF)).place(), put(X.copurchase(spark, SF))
+    wide = put(symmetrize(co)).place()
     ratings = settle(X.part_ratings(spark, SF))
     hub = X.hub(wide, "out")
     steps, epochs = 5, 2

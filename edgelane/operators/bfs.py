@@ -35,7 +35,8 @@ def bfs(
     if form not in FORMS:
         raise ValueError(f"form is one of {FORMS}")
     # Placed once by source: levels come to the edges, never the other way.
-    g = replace(g, edges=place(g.edges.select("src", "dst"), "src", "hops"))
+    if not g.placed:
+        g = replace(g, edges=place(g.edges.select("src", "dst"), "src", "hops"), placed=True)
     seeds = g.vertices.where(F.col("id").isin(sources)).select("id")
     if form == "vertex":
         return vertex.run(g, vertex.hop_program(sources), max_depth, log=log).withColumnRenamed("value", "dist")

@@ -7,7 +7,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from edgelane.plans.scratch import settle
+from edgelane.plans.scratch import place, settle
 
 
 @dataclass(frozen=True)
@@ -19,10 +19,16 @@ class Graph:
     edges: DataFrame
     directed: bool = True
     doubled: bool = False
+    #: Edges are stored by source in as many buckets as an exchange has partitions.
+    placed: bool = False
+
+    def place(self) -> Graph:
+        """The same graph with its edges stored by source, for many steps or runs."""
+        return replace(self, edges=place(self.edges, "src", "graph"), placed=True)
 
     def reverse(self) -> Graph:
         rest = [c for c in self.edges.columns if c not in ("src", "dst")]
-        return replace(self, edges=self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *rest))
+        return replace(self, edges=self.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), *rest), placed=False)
 
     def shard(self, by: str = "src", n: int | None = None) -> Graph:
         """Declares where edges live; joins on ``by`` with as many partitions don't move them."""
@@ -43,13 +49,13 @@ def clean(g: Graph, keep_loops: bool = False, keep_multi: bool = False) -> Graph
     e = g.edges if keep_loops else g.edges.where("src != dst")
     if not keep_multi:
         e = e.groupBy("src", "dst").agg(F.sum("w").alias("w")) if "w" in e.columns else e.distinct()
-    return replace(g, edges=e)
+    return replace(g, edges=e, placed=False)
 
 
 def symmetrize(g: Graph) -> Graph:
     """Both directions of each edge, once."""
     both = g.edges.select("src", "dst").unionByName(g.reverse().edges.select("src", "dst")).distinct()
-    return replace(g, edges=both, directed=False, doubled=True)
+    return replace(g, edges=both, directed=False, doubled=True, placed=False)
 
 
 def orient(g: Graph, by: str = "id") -> Graph:
@@ -65,7 +71,7 @@ def orient(g: Graph, by: str = "id") -> Graph:
         pairs = e.select(F.when(up, F.col("src")).otherwise(F.col("dst")).alias("src"), F.when(up, F.col("dst")).otherwise(F.col("src")).alias("dst"))
     elif by != "id":
         raise ValueError("by is id or degree")
-    return replace(g, edges=pairs, directed=True, doubled=False)
+    return replace(g, edges=pairs, directed=True, doubled=False, placed=False)
 
 
 def degrees(g: Graph, kind: str = "out") -> DataFrame:
@@ -79,7 +85,7 @@ def subgraph(g: Graph, keep: Column) -> Graph:
     """The vertices for which ``keep``, a condition on ``id``, holds, and edges between them."""
     v = g.vertices.where(keep)
     e = g.edges.join(v.select(F.col("id").alias("src")), "src", "left_semi").join(v.select(F.col("id").alias("dst")), "dst", "left_semi")
-    return replace(g, vertices=v, edges=e)
+    return replace(g, vertices=v, edges=e, placed=False)
 
 
 def encode_ids(keys: DataFrame, key: str) -> DataFrame:

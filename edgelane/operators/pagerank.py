@@ -64,12 +64,13 @@ def pagerank(
     if form == "push":
         step, vertices = _push(g, jump, dangling, weight_col, sources, combine)
     else:
-        step, vertices = _pull(g, jump), g.vertices
-    start = vertices.select("id", F.lit(float(init)).alias("rank"))
+        step, vertices = _pull(g, jump), g.vertices.select("id")
+    start = vertices.withColumn("rank", F.lit(float(init)))
     stop = done = None
     if tol is not None:
         stop, done = _largest_change, lambda x: x < tol
-    return loop(start, step, max_iter=max_iter, stop=stop, done=done, settle_every=settle_every, log=log)
+    ranks = loop(start, step, max_iter=max_iter, stop=stop, done=done, settle_every=settle_every, log=log)
+    return ranks.select("id", "rank")
 
 
 def _largest_change(old: DataFrame, new: DataFrame) -> DataFrame:
@@ -78,31 +79,33 @@ def _largest_change(old: DataFrame, new: DataFrame) -> DataFrame:
 
 
 def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources, combine: bool):
-    """Sources scatter along out-edges; only the sums by target cross the network. Edges and
-    vertices are placed once by source and id, and the sums arrive where both are, so a step
-    has one exchange. State is read once a step: vertices, not the old ranks, decide which
-    rows there are."""
-    flow = place(_outflow(g, weight_col), "src", "flow")
+    """Sources scatter along out-edges; only the sums by target cross the network. Edges stand
+    by source and vertices, which carry what leaves them in all, by id, so a step has one
+    exchange. State is read once a step: vertices, not the old ranks, decide which rows
+    there are."""
+    amount = F.col(weight_col) if weight_col else F.lit(1.0)
+    keep = ["src", "dst", *([weight_col] if weight_col else [])]
+    edges = g.edges.select(*keep) if g.placed else place(g.edges.select(*keep), "src", "edges")
+    total = edges.groupBy(F.col("src").alias("id")).agg(F.sum(amount).cast("double").alias("_t"))
+    vertices = place(g.vertices.select("id").join(total, "id", "left"), "id", "vertices")
     base: Column = F.lit(float(jump))
-    vertices = place(g.vertices.select("id"), "id", "vertices")
     if sources is not None:
         n = vertices.count() / max(1, len(set(sources)))
         base = F.when(F.col("id").isin(list(sources)), F.lit(float(jump) * n)).otherwise(F.lit(0.0))
-    sinks = vertices.join(g.edges.select(F.col("src").alias("id")), "id", "left_anti") if dangling == "spread" else None
 
     def step(state: DataFrame, t: int) -> DataFrame:
-        sent = flow.join(state.withColumnRenamed("id", "src"), "src")
-        sent = sent.select(F.col("dst").alias("id"), (F.col("rank") * F.col("share")).alias("x"))
+        each = state.where("_t > 0").select(F.col("id").alias("src"), F.try_divide("rank", "_t").alias("_x"))
+        sent = edges.join(each, "src").select(F.col("dst").alias("id"), (F.col("_x") * amount).alias("x"))
         if not combine:
             sent = sent.repartition("id")
         new = vertices.join(sent.groupBy("id").agg(F.sum("x").alias("x")), "id", "left")
         inflow = F.coalesce("x", F.lit(0.0))
-        if sinks is not None:
-            lost = state.join(sinks, "id", "left_semi").agg(F.coalesce(F.sum("rank"), F.lit(0.0)).alias("_lost"))
-            lost = lost.crossJoin(vertices.agg(F.count(F.lit(1)).alias("_n")))
-            new = new.join(F.broadcast(lost))  # one row
-            inflow = inflow + F.col("_lost") / F.col("_n")
-        return new.select("id", (base + F.lit(1.0 - jump) * inflow).alias("rank"))
+        if dangling == "spread":
+            # One row: what vertices without out-edges hold, for all to share.
+            lost = F.coalesce(F.sum(F.when(F.col("_t").isNull(), F.col("rank"))), F.lit(0.0))
+            new = new.join(F.broadcast(state.agg((lost / F.greatest(F.count(F.lit(1)), F.lit(1))).alias("_lost"))))
+            inflow = inflow + F.col("_lost")
+        return new.select("id", "_t", (base + F.lit(1.0 - jump) * inflow).alias("rank"))
 
     return step, vertices
 
