@@ -4,9 +4,9 @@ Items, cut into pieces of at most ``PIECE`` tokens, are indexed by BM25 weights,
 the piece's score against itself: a score is the share of the piece's weight that a passage
 has. Passages are overlapping windows over whole texts. Block-max WAND retrieves all pieces
 at or above ``MIN_SCORE``; it starts from ranges of pieces whose bound, the sum of the largest
-weights of a passage's terms, reaches that, taken for all passages of a text at once. What is retrieved is verified around the
-passage by five-token shingles: most of the item must be there, and of both its question and
-its answer, the last sentence, a part.
+weights of a passage's terms, reaches that, taken for all passages of a text at once. Every passage that
+retrieves an item is verified, overlapping ones as one place, by the five-token shingles around it:
+most of the item must be there, and of both its question and its answer, the last sentence, a part.
 
 The index is built from a block of items of a checked number; more items make more passes.
 
@@ -73,6 +73,17 @@ def question_and_answer(text: str) -> tuple[list[str], list[str]]:
     return words[:cut], words[cut:]
 
 
+def places(starts: Sequence[int]) -> list[tuple[int, int]]:
+    """(start, end) of the stretches that overlapping passages make, from starts in order."""
+    out: list[tuple[int, int]] = []
+    for s in starts:
+        if out and s < out[-1][1]:
+            out[-1] = (out[-1][0], s + PASSAGE)
+        else:
+            out.append((s, s + PASSAGE))
+    return out
+
+
 class Index:
     """Postings by term: pieces in order, weights, and the largest weight of each block."""
 
@@ -188,11 +199,12 @@ class Index:
         start = stride * STRIDE
         return sums(last < start)[:-1] + sums(last < start - STRIDE)[1:]
 
-    def retrieve(self, words: list[str]) -> dict[int, tuple[float, int]]:
-        """item position -> (best score, start of that passage), over all passages."""
+    def retrieve(self, words: list[str]) -> dict[int, tuple[float, list[int]]]:
+        """item position -> (best score, starts of all its passages in order)."""
         n = len(words)
         ids = np.fromiter(map(self.term.get, words, repeat(0)), dtype=np.int64, count=n)
-        out: dict[int, tuple[float, int]] = {}
+        best: dict[int, float] = {}
+        starts: dict[int, set[int]] = {}
         # Long texts go by segments that share a stride, so that memory stays bounded.
         for first in range(0, max(1, n - STRIDE), SEGMENT):
             part = ids[first : first + SEGMENT + STRIDE]
@@ -203,9 +215,9 @@ class Index:
                 lo = int(r) * self.width
                 for piece, score in self.search(own[own > 0].tolist(), lo, lo + self.width):
                     item = self.pieces[piece]
-                    if item not in out or score > out[item][0]:
-                        out[item] = (score, s)
-        return out
+                    best[item] = max(score, best.get(item, 0.0))
+                    starts.setdefault(item, set()).add(s)
+        return {item: (score, sorted(starts[item])) for item, score in best.items()}
 
     def check(self, text: str | None) -> list[tuple[object, float, float, float]]:
         """(item_id, score, question overlap, answer overlap) of the items found in a text."""
@@ -213,14 +225,18 @@ class Index:
         if not words:
             return []
         hits = []
-        for item, (score, s) in self.retrieve(words).items():
+        for item, (score, starts) in self.retrieve(words).items():
             item_id, every, q, n_q, a, n_a, length = self.items[item]
-            around = words[max(0, s - length) : s + PASSAGE + length]
-            overlap = len(every & shingles(around, min(SHINGLE, length))) / len(every)
-            q_part = len(q & shingles(around, n_q)) / len(q)
-            a_part = len(a & shingles(around, n_a)) / len(a) if a else 1.0
-            if overlap >= MIN_OVERLAP and q_part >= MIN_QUESTION and a_part >= MIN_ANSWER:
-                hits.append((item_id, score, q_part, a_part))
+            passed = []
+            for first, end in places(starts):
+                around = words[max(0, first - length) : end + length]
+                overlap = len(every & shingles(around, min(SHINGLE, length))) / len(every)
+                q_part = len(q & shingles(around, n_q)) / len(q)
+                a_part = len(a & shingles(around, n_a)) / len(a) if a else 1.0
+                if overlap >= MIN_OVERLAP and q_part >= MIN_QUESTION and a_part >= MIN_ANSWER:
+                    passed.append((overlap, q_part, a_part))
+            if passed:
+                hits.append((item_id, score, *max(passed)[1:]))
         return sorted(hits, key=lambda h: str(h[0]))
 
 

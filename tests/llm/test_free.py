@@ -332,3 +332,15 @@ def test_leaks_with_changed_words(spark, sf_dir):
         rows += [(r.item_id, "filler words here " * 40 + " ".join(edited)), (1000 + r.item_id, " ".join(mixed))]
     found = {r.doc_id for r in D.find_leaks(spark.createDataFrame(rows, "doc_id bigint, text string"), bench).collect()}
     assert found == {i for i, _ in rows if i < 1000}
+
+
+def test_leak_after_partial_quotes():
+    """A whole item is found behind lone quotes of its pieces, which have the same best score."""
+    item = [f"q{i}" for i in range(45)] + ["end."] + [f"a{i}" for i in range(13)]
+    index = D.Index([(1, " ".join(item)), (2, "another item of the test with other words")])
+    filler = [f"f{i}" for i in range(400)]
+    quotes = [*item[:29], *filler, *item[29:], *filler]
+    assert not index.check(" ".join(quotes))
+    assert [h[0] for h in index.check(" ".join([*quotes, *item]))] == [1]
+    assert [h[0] for h in index.check(" ".join([*item, *filler, *quotes]))] == [1]
+    assert D.places([0, 32, 96, 128, 512]) == [(0, 96), (96, 192), (512, 576)]
