@@ -344,3 +344,38 @@ def test_leak_after_partial_quotes():
     assert [h[0] for h in index.check(" ".join([*quotes, *item]))] == [1]
     assert [h[0] for h in index.check(" ".join([*item, *filler, *quotes]))] == [1]
     assert D.places([0, 32, 96, 128, 512]) == [(0, 96), (96, 192), (512, 576)]
+
+
+def kept_of_groups(rows, least=0.8):
+    """The least ids of the components of all pairs at the similarity, by brute force."""
+    sets = [(i, {tuple(w[j : j + 5]) for j in range(max(1, len(w) - 4))}) for i, t in rows for w in [t.split()]]
+    root = {i: i for i, _ in rows}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for at, (i, a) in enumerate(sets):
+        for j, b in sets[at + 1 :]:
+            if len(a & b) >= least * len(a | b):
+                x, y = sorted((find(i), find(j)))
+                root[y] = x
+    return {find(i) for i, _ in rows}
+
+
+def test_near_copies_at_the_limit(spark):
+    """A template's copies just around the similarity: groups are those of all pairs."""
+    rng = random.Random(11)
+    base = [f"w{i}" for i in range(204)]
+    rows = []
+    for i in range(120):
+        w = list(base)
+        for at in rng.sample(range(204), rng.choice([2, 3, 4, 5])):
+            w[at] = f"x{rng.random()}"
+        rows.append((i, " ".join(w)))
+    want = kept_of_groups(rows)
+    assert 1 < len(want) < 120
+    for parts in (1, 3):
+        df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(parts, "text")
+        assert {r.doc_id for r in simhash.drop_near_copies(df).collect()} == want
