@@ -379,3 +379,13 @@ def test_near_copies_at_the_limit(spark):
     for parts in (1, 3):
         df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(parts, "text")
         assert {r.doc_id for r in simhash.drop_near_copies(df).collect()} == want
+
+
+def test_near_copies_with_repeated_lines(spark):
+    """How often a line repeats doesn't count."""
+    words = [f"w{i}" for i in range(1000)]
+    line = [f"l{i}" for i in range(10)]
+    rows = [(1, " ".join(words)), (2, " ".join(words + line * 20)), (3, " ".join(words + line * 40))]
+    assert kept_of_groups(rows) == {1}
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert [r.doc_id for r in simhash.drop_near_copies(df).collect()] == [1]
