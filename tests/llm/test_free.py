@@ -389,3 +389,16 @@ def test_near_copies_with_repeated_lines(spark):
     assert kept_of_groups(rows) == {1}
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
     assert [r.doc_id for r in simhash.drop_near_copies(df).collect()] == [1]
+
+
+def test_near_copies_of_all_lengths(spark):
+    """Lone pairs of a similarity of 0.8 or little more are found, short ones too."""
+    rng = random.Random(12)
+    rows = []
+    for g in range(300):
+        n = rng.choice([4, 8, 12, 20, 40, 80])
+        w = [f"g{g}w{i}" for i in range(n + 4)]
+        rows += [(2 * g, " ".join(w)), (2 * g + 1, " ".join(w + [f"x{g}e{i}" for i in range(n // 4)]))]
+    assert kept_of_groups(rows) == set(range(0, 600, 2))
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert {r.doc_id for r in simhash.drop_near_copies(df).collect()} == set(range(0, 600, 2))
