@@ -28,8 +28,10 @@ WINDOW = 8
 MAX_REPEAT_PERCENT = 30
 #: A line goes if at least so many texts of its host have it ...
 LINE_MIN_TEXTS = 10
-#: ... and more than this share of them.
+#: ... and more than this share of them, or
 LINE_MAX_SHARE = 0.1
+#: at least so many, however large the host is.
+LINE_MAX_TEXTS = 40
 #: A document is depleted if it keeps less than this share of its words.
 MIN_KEPT_SHARE = 0.3
 
@@ -108,16 +110,19 @@ def digest(docs: DataFrame, host: str = "source") -> DataFrame:
 
 
 def frequent_lines(
-    rows: DataFrame, min_texts: int = LINE_MIN_TEXTS, max_share: float = LINE_MAX_SHARE
+    rows: DataFrame,
+    min_texts: int = LINE_MIN_TEXTS,
+    max_share: float = LINE_MAX_SHARE,
+    max_texts: int = LINE_MAX_TEXTS,
 ) -> DataFrame:
-    """(host, _drop): the hashes of each host's lines above the limits. A host has fewer than
-    (lines of its average text) / max_share of them, however many texts it has."""
+    """(host, _drop): the hashes of each host's lines above the limits. A host has at most
+    a ``max_texts``-th as many as its texts have lines, or those above ``max_share``."""
     texts = rows.groupBy("host", "content").agg(F.first("lines").alias("lines"))
     texts = texts.withColumn("_h", F.col("lines.h"))
     n = texts.groupBy("host").agg(F.count(F.lit(1)).alias("_texts"))
     seen = texts.select("host", F.explode("_h").alias("_h")).groupBy("host", "_h").agg(F.count(F.lit(1)).alias("_n"))
     often = seen.where(F.col("_n") >= min_texts).join(n, "host")
-    often = often.where(F.col("_n") > F.col("_texts") * F.lit(float(max_share)))
+    often = often.where((F.col("_n") > F.col("_texts") * F.lit(float(max_share))) | (F.col("_n") >= max_texts))
     return settle(often.groupBy("host").agg(F.collect_set("_h").alias("_drop")), "lines")
 
 
@@ -140,7 +145,7 @@ def judge(docs: DataFrame, host: str = "source") -> DataFrame:
 
 def clean(docs: DataFrame, host: str = "source") -> DataFrame:
     """``docs`` without rejected documents, and without the removed lines in the others; an
-    ``n_chars`` column follows its text. Texts meet their host's few lines and nothing else."""
+    ``n_chars`` column follows its text. Texts meet their host's frequent lines and nothing else."""
     drop = frequent_lines(digest(docs, host))
     mark, names = pick_name(docs, "_drop"), docs.columns
     hosts = drop.select(F.col("host").alias("_el_host"), F.col("_drop").alias(mark))
@@ -148,15 +153,21 @@ def clean(docs: DataFrame, host: str = "source") -> DataFrame:
     at, count = names.index("text"), names.index("n_chars") if "n_chars" in names else None
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        # A host's lines are unpacked once for a slice, not for each of its texts.
         for b in sliced(batches):
-            keep, texts = [], []
-            for t, gone in zip(b.column(at).to_pylist(), b.column(len(names)).to_pylist(), strict=True):
+            keep, texts, sets = [], [], {}
+            lists = b.column(len(names))
+            flat, ends = lists.values.to_numpy(), lists.offsets.to_numpy()
+            for t, lo, hi in zip(b.column(at).to_pylist(), ends[:-1].tolist(), ends[1:].tolist(), strict=True):
+                own = flat[lo:hi].tobytes()
+                if own not in sets:
+                    sets[own] = set(flat[lo:hi].tolist())
+                gone = sets[own]
                 raw = (t or "").encode()
                 words = raw.split()
                 n = len(words)
                 ok = n >= MIN_WORDS and 100 * repeated_words(words) <= MAX_REPEAT_PERCENT * n
                 if ok and gone:
-                    gone = set(gone)
                     lines = [x for x in raw.split(b"\n") if not (x.strip() and _signed(line_key(x)[0]) in gone)]
                     left = sum(len(x.split()) for x in lines)
                     ok = left >= n * MIN_KEPT_SHARE

@@ -402,3 +402,14 @@ def test_near_copies_of_all_lengths(spark):
     assert kept_of_groups(rows) == set(range(0, 600, 2))
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
     assert {r.doc_id for r in simhash.drop_near_copies(df).collect()} == set(range(0, 600, 2))
+
+
+def test_frequent_lines_go_in_large_hosts(spark):
+    """A line of many texts goes where it is a small share of the host's; a rarer one stays."""
+    body = " ".join("b{0}x%d" % j for j in range(25))
+    rows = [(i, body.format(i) + ("\nUsed under the license" if i < 45 else "\nA rarer line" if i < 80 else ""), "big") for i in range(600)]
+    df = spark.createDataFrame(rows, "doc_id int, text string, source string")
+    removed = {r.doc_id: r.n_removed_words for r in quality.judge(df).collect()}
+    assert removed == {i: 4 if i < 45 else 0 for i in range(600)}
+    out = {r.doc_id: r.text for r in quality.clean(df).collect()}
+    assert len(out) == 600 and out[3] == body.format(3) and out[50].endswith("A rarer line")
