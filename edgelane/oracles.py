@@ -177,6 +177,10 @@ def _factors() -> dict[str, str]:
     out["cf_recommend"] = f"""{at},
 c as (select p.id as u, q.id as v, round({dot}, 4) as score from p0 p join q0 q on true where p.id < 20 and q.id < 200
       and not exists (select 1 from rt where rt.u = p.id and rt.v = q.id))
+select * from (select u, v, score, row_number() over (partition by u order by score desc, v) as position from c) where position <= 3"""
+    out["cf_recommend_all"] = f"""{at},
+c as (select p.id as u, q.id as v, round({dot}, 4) as score from p0 p join q0 q on true
+      where not exists (select 1 from rt where rt.u = p.id and rt.v = q.id))
 select * from (select u, v, score, row_number() over (partition by u order by score desc, v) as position from c) where position <= 3"""
     out["cf_mean"] = f"with {_RATE} select round(avg(r), 6) as mean, round(stddev_pop(r), 6) as rmse from rt"
     out["cf_bias"] = f"""with {_RATE}, m as (select avg(r) as m from rt),

@@ -306,6 +306,13 @@ def cf_recommend(spark, sf_dir):
     return C.recommend(r, m, 3, few)
 
 
+@query
+def cf_recommend_all(spark, sf_dir):
+    """Of all items, for all users."""
+    r = X.part_ratings(spark, sf_dir)
+    return C.recommend(r, C.start(r, 2), 3)
+
+
 @query
 def cf_mean(spark, sf_dir):
     return C.mean_predictor(X.part_ratings(spark, sf_dir)).select(F.round("mean", 6).alias("mean"), F.round("rmse", 6).alias("rmse"))
