@@ -294,6 +294,7 @@ def _around() -> dict[str, str]:
         "agg_pivot": 'select l_linenumber, count(*) filter (where l_returnflag = \'A\') as "A", count(*) filter (where l_returnflag = \'N\') as "N", count(*) filter (where l_returnflag = \'R\') as "R" from lineitem group by 1',
         "win_handoff": f"with {_HAND} select src, dst from ho",
         "win_rank": 'select o_orderkey, rank() over w as "rank", dense_rank() over w as "dense", row_number() over t as "row", ntile(3) over t as tile from orders where o_custkey < 200 window w as (partition by o_custkey order by o_orderpriority), t as (partition by o_custkey order by o_orderpriority, o_orderkey)',
+        "win_rank_all": 'select o_orderkey, rank() over w as "rank", dense_rank() over w as "dense", row_number() over t as "row", ntile(3) over t as tile from orders window w as (partition by o_custkey order by o_orderpriority), t as (partition by o_custkey order by o_orderpriority, o_orderkey)',
         "win_frame": 'select event_id, round(sum(value) over (partition by user_id order by ts, event_id rows between 2 preceding and current row), 6) as last_three, lag(event_id) over w as before, first_value(event_id) over w as "first" from events window w as (partition by user_id order by ts, event_id)',
         "win_range": f"select event_id, count(*) over (partition by user_id order by {us} range between 86400000000 preceding and current row) as n_day from events",
         "topk_hubs": f"{both} select id, degree from g order by degree desc, id limit 10",

@@ -640,7 +640,16 @@ def win_handoff(spark, sf_dir):
 
 @query
 def win_rank(spark, sf_dir):
-    o = table(spark, sf_dir, "orders").where("o_custkey < 200")
+    return _ranked(table(spark, sf_dir, "orders").where("o_custkey < 200"))
+
+
+@query
+def win_rank_all(spark, sf_dir):
+    """Of all customers' orders."""
+    return _ranked(table(spark, sf_dir, "orders"))
+
+
+def _ranked(o):
     w = Window.partitionBy("o_custkey").orderBy("o_orderpriority")
     t = Window.partitionBy("o_custkey").orderBy("o_orderpriority", "o_orderkey")
     return o.select("o_orderkey", F.rank().over(w).cast("bigint").alias("rank"), F.dense_rank().over(w).cast("bigint").alias("dense"), F.row_number().over(t).cast("bigint").alias("row"), F.ntile(3).over(t).cast("bigint").alias("tile"))
