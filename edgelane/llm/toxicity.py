@@ -49,7 +49,7 @@ words_of = re.compile(r"\w+").findall
 _word = re.compile(r"\w+")
 #: Letters that figures and signs stand for. Fixed values.
 _LOOKS = str.maketrans("013457@$", "oieastas")
-_QUOTES = re.compile(r"[\"“”«»„]([^\"“”«»„]{0,400})[\"“”«»„]")
+_QUOTES = re.compile(r"[\"“”«»„]([^\"“”«»„]*+)[\"“”«»„]")
 #: Words that report what somebody else said. Fixed values.
 _REPORTS = frozenset("said says wrote writes called calls quoted quote quotes reported comment dijo dicho escribió dit écrit sagte schrieb zitat cita citation".split())
 

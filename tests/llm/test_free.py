@@ -413,3 +413,14 @@ def test_frequent_lines_go_in_large_hosts(spark):
     assert removed == {i: 4 if i < 45 else 0 for i in range(600)}
     out = {r.doc_id: r.text for r in quality.clean(df).collect()}
     assert len(out) == 600 and out[3] == body.format(3) and out[50].endswith("A rarer line")
+
+
+def test_context_of_long_quotations():
+    """A quotation counts whatever its length, and what follows it is said."""
+    trie = toxicity.Trie({"idiot": 5.0}, {})
+    long = "word " * 200
+    inside = toxicity.features(f'here "{long} idiot {long}" end', trie)
+    assert inside[2] > 0 and inside[3] == 0.0
+    between = toxicity.features(f'here "{long}" you idiot "short" end', trie)
+    assert between[2] == 0.0 and between[3] > 0
+    assert toxicity.features('"' + long * 2000 + "idiot", trie)[2] == 0.0
