@@ -27,10 +27,10 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import ROW, row_keyed, settle, sliced
+from edgelane.llm.common import settle, sliced
 
 SHINGLE = 3
 SEED = 42
@@ -62,9 +62,9 @@ def _majority(h: np.ndarray, doc: np.ndarray, n: int) -> np.ndarray:
     return out
 
 
-def fingerprints(texts: list[bytes | None], k: int = SHINGLE, lanes: int = 1) -> np.ndarray:
-    """uint64[len(texts), lanes]; lanes after the first come from remixed hashes."""
-    out = np.zeros((len(texts), lanes), dtype=np.uint64)
+def fingerprints(texts: list[bytes | None], k: int = SHINGLE) -> np.ndarray:
+    """uint64[len(texts)]."""
+    out = np.zeros(len(texts), dtype=np.uint64)
     at = 0
     while at < len(texts):
         hashes, sizes, first = [], [], at
@@ -75,26 +75,31 @@ def fingerprints(texts: list[bytes | None], k: int = SHINGLE, lanes: int = 1) ->
             at += 1
         h = np.array(hashes, dtype=np.uint64)
         doc = np.repeat(np.arange(len(sizes)), sizes)
-        for lane in range(lanes):
-            if lane:
-                h = (h ^ (h >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-                h ^= h >> np.uint64(29)
-            out[first:at, lane] = _majority(h, doc, len(sizes))
+        out[first:at] = _majority(h, doc, len(sizes))
     return out
 
 
-def with_fingerprints(rows: DataFrame, k: int = SHINGLE, lanes: int = 1) -> DataFrame:
-    """``rows`` with ``text`` replaced by ``fp``, a bigint, or an array of lanes."""
+def fingerprint_of(hashes: np.ndarray) -> int:
+    """The fingerprint of one text's hashes, uint64; of none it is zero."""
+    if not len(hashes):
+        return 0
+    set_bits = np.zeros(64, dtype=np.int64)
+    for at in range(0, len(hashes), 4096):
+        part = hashes[at : at + 4096].astype(">u8").view(np.uint8).reshape(-1, 8)
+        set_bits += np.unpackbits(part, axis=1).sum(axis=0, dtype=np.int64)
+    return int.from_bytes(np.packbits(2 * set_bits > len(hashes)).tobytes(), "big")
+
+
+def with_fingerprints(rows: DataFrame, k: int = SHINGLE) -> DataFrame:
+    """``rows`` with ``text`` replaced by the bigint ``fp``."""
     names = [c for c in rows.columns if c != "text"]
     kinds = dict(rows.dtypes)
-    kind = "bigint" if lanes == 1 else "array<bigint>"
-    schema = ", ".join(f"`{c}` {kinds[c]}" for c in names) + f", fp {kind}"
+    schema = ", ".join(f"`{c}` {kinds[c]}" for c in names) + ", fp bigint"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in sliced(batches, 1000):
-            fp = fingerprints(b.column("text").to_pylist(), k, lanes).view(np.int64)
-            col = pa.array(fp[:, 0]) if lanes == 1 else pa.FixedSizeListArray.from_arrays(pa.array(fp.reshape(-1)), lanes).cast(pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([b.column(c) for c in names] + [col], names=[*names, "fp"])
+            fp = fingerprints(b.column("text").to_pylist(), k).view(np.int64)
+            yield pa.RecordBatch.from_arrays([b.column(c) for c in names] + [pa.array(fp)], names=[*names, "fp"])
 
     return rows.withColumn("text", F.col("text").cast("binary")).mapInArrow(run, schema)
 
@@ -169,236 +174,3 @@ def group_documents(docs: DataFrame, k: int = SHINGLE) -> DataFrame:
     prints = settle(with_fingerprints(docs.select("doc_id", "text"), k), "simhash")
     out = prints.join(groups(prints), "fp", "left")
     return out.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
-
-
-# --- near copies at a similarity ------------------------------------------------------
-#
-# Pairs at a Jaccard similarity of 0.8 are found exactly. Shingles have one order for all
-# texts; two sets of that similarity share at least ``NEAR_SHARED`` of the first
-# n - ceil(0.8 n) + NEAR_SHARED shingles of each (or all that they must share, if fewer), so
-# texts meet in the buckets of these, and what meets often enough is verified by its sets.
-# Any order is right; shingles that many texts of a sample have come last, so that buckets
-# are small.
-#
-# A large group of near copies fills buckets, and its pairs are as many as the square of its
-# members. So each row of a bucket is first linked to the one before it, links are verified
-# and contracted, and then all pairs of a bucket whose ends are not yet in one component are
-# tested: pairs that are left out can't change a component.
-
-#: Words of a shingle, least Jaccard similarity, and shingles of the prefix that must agree.
-NEAR_SHINGLE, NEAR_SIMILARITY, NEAR_SHARED = 5, 0.8, 6
-#: Texts of the sample that the order is made from, how many of them have a shingle that comes
-#: late, and how many such shingles are kept at most. No result depends on these.
-ORDER_TEXTS, ORDER_COMMON, ORDER_KEPT = 10_000, 4, 200_000
-#: Row addresses (two bigints each) that may be broadcast.
-BROADCAST_ROWS = 500_000
-#: Rows that a bucket pass looks at together, plus the bucket that they end in.
-_TOGETHER = 100_000
-
-
-def _bounded(rows: DataFrame) -> DataFrame:
-    """Row addresses marked for broadcast if they are few enough, by their count."""
-    rows = settle(rows, "addresses")
-    return F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows
-
-
-def nearest_before(key: np.ndarray, fp: np.ndarray, limit: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions of rows and of the nearest other fingerprint before each in its bucket, if
-    within ``limit`` bits; ``key`` is sorted, ``fp`` has a column for each lane. All pairs of a
-    bucket are compared, a distance in the order at a time, for all buckets together."""
-    n = len(key)
-    head = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
-    place = np.arange(n) - np.repeat(head, np.diff(np.r_[head, n]))
-    best = np.full(n, limit + 1, dtype=np.int64)
-    at = np.full(n, -1, dtype=np.int64)
-    rows, d = np.flatnonzero(place >= 1), 1
-    while len(rows):
-        bits = np.bitwise_count(fp[rows] ^ fp[rows - d]).sum(axis=1, dtype=np.int64)
-        better = (bits < best[rows]) & (bits > 0)
-        best[rows[better]] = bits[better]
-        at[rows[better]] = rows[better] - d
-        d += 1
-        rows = rows[place[rows] >= d]
-    found = np.flatnonzero(at >= 0)
-    return found, at[found]
-
-
-def shingle_set(text: bytes | None, k: int) -> np.ndarray:
-    """The hashes of a text's different shingles, in order."""
-    return np.unique(np.array(shingle_hashes(text, k), dtype=np.uint64))
-
-
-def least_shared(n: np.ndarray | int) -> np.ndarray:
-    """Shingles that a set of ``n`` and any similar one share at least."""
-    return np.ceil(NEAR_SIMILARITY * np.asarray(n) - 1e-6).astype(np.int64)
-
-
-def prefix(own: np.ndarray, common: np.ndarray) -> np.ndarray:
-    """The first shingles of a set in the order of all: those of ``common`` last."""
-    if len(common):
-        late = common[np.minimum(np.searchsorted(common, own), len(common) - 1)] == own
-        own = own[np.argsort(late, kind="stable")]
-    return own[: len(own) - int(least_shared(len(own))) + NEAR_SHARED]
-
-
-def common_shingles(rows: DataFrame, k: int) -> np.ndarray:
-    """Shingles that many texts of a bounded sample of ``rows`` have, in order."""
-    every = max(1, rows.count() // ORDER_TEXTS)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in sliced(batches):
-            sets = [shingle_set(t, k) for t in b.column("text").to_pylist()]
-            flat = np.concatenate([*sets, np.empty(0, dtype=np.uint64)])
-            yield pa.RecordBatch.from_arrays([pa.array(flat.view(np.int64))], names=["h"])
-
-    sample = rows.where(F.pmod(F.xxhash64(*ROW), F.lit(every)) == 0)
-    seen = sample.select(F.col("text").cast("binary").alias("text")).mapInArrow(run, "h bigint")
-    often = seen.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= ORDER_COMMON)
-    top = often.orderBy(F.desc("n"), "h").limit(ORDER_KEPT).select("h").toArrow()
-    return np.sort(top.column(0).to_numpy().view(np.uint64))
-
-
-def with_prefixes(rows: DataFrame, k: int, common: np.ndarray) -> DataFrame:
-    """``rows`` with ``text`` replaced by ``node``, the hash of its set of shingles, ``n``,
-    their number, and ``prefix``."""
-    names = [c for c in rows.columns if c != "text"]
-    kinds = dict(rows.dtypes)
-    schema = ", ".join(f"`{c}` {kinds[c]}" for c in names) + ", node bigint, n int, prefix array<bigint>"
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in sliced(batches):
-            sets = [shingle_set(t, k) for t in b.column("text").to_pylist()]
-            node = np.array([xxhash.xxh64_intdigest(x.tobytes(), SEED) for x in sets], dtype=np.uint64).view(np.int64)
-            firsts = [prefix(x, common) for x in sets]
-            ends = pa.array(np.cumsum([0, *map(len, firsts)]).astype(np.int32))
-            flat = pa.array(np.concatenate([*firsts, np.empty(0, dtype=np.uint64)]).view(np.int64))
-            n = pa.array([len(x) for x in sets], pa.int32())
-            yield pa.RecordBatch.from_arrays([*[b.column(c) for c in names], pa.array(node), n, pa.ListArray.from_arrays(ends, flat)], names=[*names, "node", "n", "prefix"])
-
-    return rows.withColumn("text", F.col("text").cast("binary")).mapInArrow(run, schema)
-
-
-def shared_rows(nodes: DataFrame) -> DataFrame:
-    """(key, node, n, before) of ``nodes`` (node, n, prefix): the rows of buckets that have a
-    partner of a fitting size; ``before`` is the next smaller one, if it fits."""
-    rows = nodes.select(F.explode("prefix").alias("key"), "node", "n")
-    order = Window.partitionBy("key").orderBy("n", "node")
-    fits = [F.lag("n").over(order) >= least_of("n"), F.col("n") >= least_of(F.lead("n").over(order))]
-    before = F.when(fits[0], F.lag("node").over(order))
-    rows = rows.select("key", "node", "n", before.alias("before"), F.coalesce(fits[1], F.lit(False)).alias("_next"))
-    return settle(rows.where("before is not null or _next").drop("_next"), "buckets")
-
-
-def least_of(n: str | Column) -> Column:
-    """``least_shared`` of a column."""
-    n = F.col(n) if isinstance(n, str) else n
-    return F.ceil(n * F.lit(NEAR_SIMILARITY) - F.lit(1e-6))
-
-
-def often_met(met: DataFrame) -> DataFrame:
-    """(a, b) from a row (a, b, n) for each bucket where two meet, n being the larger size."""
-    met = met.groupBy("a", "b").agg(F.count(F.lit(1)).alias("_met"), F.first("n").alias("n"))
-    return met.where(F.col("_met") >= F.least(F.lit(NEAR_SHARED), least_of("n"))).select("a", "b")
-
-
-def _apart(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """From rows (key, node, n, root) in the order of their keys to (a, b, n): all pairs of a
-    bucket that fit in size and have different roots."""
-    held: list[np.ndarray] = []
-
-    def pairs(last: bool) -> Iterator[pa.RecordBatch]:
-        nonlocal held
-        rows = np.concatenate(held)
-        cut = len(rows) if last else int(np.searchsorted(rows[:, 0], rows[-1, 0]))
-        held, rows = [rows[cut:]], rows[:cut]
-        if not cut:
-            return
-        heads = np.flatnonzero(np.r_[True, rows[1:, 0] != rows[:-1, 0]])
-        root, sizes = rows[:, 3], np.diff(np.r_[heads, cut])
-        mixed = np.repeat(np.minimum.reduceat(root, heads) < np.maximum.reduceat(root, heads), sizes)
-        place = np.arange(cut) - np.repeat(heads, sizes)
-        at, d = np.flatnonzero(mixed & (place >= 1)), 1
-        while len(at):
-            x, y = rows[at], rows[at - d]
-            more = np.maximum(x[:, 2], y[:, 2])
-            own = (x[:, 3] != y[:, 3]) & (np.minimum(x[:, 2], y[:, 2]) >= least_shared(more))
-            a, b = x[own, 1], y[own, 1]
-            if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b)), pa.array(more[own])], names=["a", "b", "n"])
-            d += 1
-            at = at[place[at] >= d]
-
-    for batch in batches:
-        held.append(np.column_stack([c.to_numpy() for c in batch.columns]))
-        if sum(map(len, held)) >= _TOGETHER:
-            yield from pairs(False)
-    if sum(map(len, held)):
-        yield from pairs(True)
-
-
-def shingle_sets(rows: DataFrame, k: int) -> DataFrame:
-    """(node, shingles) from (node, text): the hashes of a text's different shingles."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in sliced(batches):
-            sets = [shingle_set(t, k).view(np.int64) for t in b.column("text").to_pylist()]
-            ends = np.cumsum([0, *map(len, sets)]).astype(np.int32)
-            flat = pa.array(np.concatenate([*sets, np.empty(0, dtype=np.int64)]))
-            yield pa.RecordBatch.from_arrays([b.column("node"), pa.ListArray.from_arrays(pa.array(ends), flat)], names=["node", "shingles"])
-
-    rows = rows.select("node", F.col("text").cast("binary").alias("text"))
-    return rows.mapInArrow(run, "node bigint, shingles array<bigint>")
-
-
-def similar(pairs: DataFrame, sets: DataFrame, least: float = NEAR_SIMILARITY) -> DataFrame:
-    """The pairs (a, b) whose shingle sets have a Jaccard similarity of ``least`` or more."""
-    left = sets.select(F.col("node").alias("a"), F.col("shingles").alias("_p"))
-    right = sets.select(F.col("node").alias("b"), F.col("shingles").alias("_q"))
-    both = pairs.join(left, "a").join(right, "b")
-    both = both.withColumn("_n", F.size(F.array_intersect("_p", "_q")))
-    union = F.size("_p") + F.size("_q") - F.col("_n")
-    return both.where((union == 0) | (F.col("_n") >= F.lit(least) * union)).select("a", "b")
-
-
-def near_edges(keyed: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
-    """(a, b): links of ``nodes`` (node, n, prefix, _row) at the similarity, whose components are
-    those of all pairs at it. ``keyed`` has the nodes' texts by row."""
-
-    def verified(pairs: DataFrame, name: str) -> DataFrame:
-        pairs = settle(pairs, name)
-        members = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
-        where = members.join(nodes, "node").select("node", *[F.col(f"_row.{c}") for c in ROW])
-        texts = keyed.select(*ROW, "text").join(_bounded(where), ROW)
-        return settle(similar(pairs, settle(shingle_sets(texts, k), "shingles")), "links")
-
-    rows = shared_rows(nodes)
-    ends = [F.least("node", "before").alias("a"), F.greatest("node", "before").alias("b")]
-    links = verified(often_met(rows.where("before is not null").select(*ends, "n")), "candidates")
-    roots = components(links)
-    apart = rows.select("key", "node", "n").join(roots, "node", "left")
-    apart = apart.select("key", "node", F.col("n").cast("bigint").alias("n"), F.coalesce("root", "node").alias("root"))
-    apart = apart.repartition("key").sortWithinPartitions("key").mapInArrow(_apart, "a bigint, b bigint, n bigint")
-    return links.unionByName(verified(often_met(apart), "apart"))
-
-
-def drop_near_copies(docs: DataFrame, k: int = NEAR_SHINGLE) -> DataFrame:
-    """``docs`` with one row of each group of near copies, the one with the least id."""
-    keyed = row_keyed(docs)
-    rows = keyed.select(*ROW, "doc_id", "text")
-    prints = settle(with_prefixes(rows, k, common_shingles(rows, k)), "prefixes")
-    # Equal sets of shingles are one node.
-    own = prints.groupBy("node").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"), F.min(F.struct(*ROW)).alias("_row"))
-    nodes = settle(own, "nodes")
-    roots = components(near_edges(keyed, nodes, k))
-    # By nodes first: however many copies a node has, it is one row among its group's.
-    rank = F.struct(F.col("doc_id").isNull().alias("n"), "doc_id", *ROW)
-    nodes = prints.groupBy("node").agg(F.min(rank).alias("_r"), F.count(F.lit(1)).alias("_n"))
-    nodes = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    nodes = settle(nodes, "ranked")
-    first = nodes.groupBy("root").agg(F.min("_r").alias("_first"), F.sum("_n").alias("_all"))
-    first = settle(first.where("_all > 1"), "heads")
-    # Groups of one lose nothing: only the others go back to the rows. Both sides of that join
-    # are plain exchanges, so a hot node is split.
-    first = settle(nodes.join(first, "root").select("node", "_first"), "first")
-    lost = prints.drop("n", "prefix").join(first, "node").where(rank != F.col("_first")).select(*ROW)
-    return keyed.join(_bounded(lost), ROW, "left_anti").select(*docs.columns)

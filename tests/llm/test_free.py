@@ -9,7 +9,7 @@ import pytest
 import xxhash
 
 from edgelane.llm import decontamination as D
-from edgelane.llm import quality, simhash, toxicity, url_filter
+from edgelane.llm import near_copies, quality, simhash, toxicity, url_filter
 from pyspark.sql import functions as F
 
 
@@ -180,20 +180,29 @@ def test_components(spark):
     assert simhash.components(spark.createDataFrame([], "a bigint, b bigint")).count() == 0
 
 
-def test_nearest_before():
+def test_sketches_never_part_similar_sets():
+    """Differing bits of odd sketches, of one width or folded, are at most differing hashes."""
     rng = np.random.default_rng(1)
-    key = np.sort(rng.integers(0, 8, 60))
-    fp = rng.integers(0, 2**63, (60, 2)).astype(np.uint64)
-    fp[5] = fp[4] ^ np.uint64(3)
-    at, near = simhash.nearest_before(key, fp, 64)
-    for i in range(60):
-        dist = [(int(np.bitwise_count(fp[i] ^ fp[j]).sum()), j) for j in range(i) if key[i] == key[j]]
-        best = min((d for d, _ in dist if 0 < d <= 64), default=None)
-        if best is None:
-            assert i not in at
-        else:
-            j = near[list(at).index(i)]
-            assert int(np.bitwise_count(fp[i] ^ fp[j]).sum()) == best
+    for n in (1, 5, 15, 16, 17, 300):
+        a = rng.integers(0, 2**63, n).astype(np.uint64)
+        b = np.unique(np.r_[a[n // 10 :], rng.integers(0, 2**63, n // 10 + 1).astype(np.uint64)])
+        x, y = (np.frombuffer(near_copies.odd_sketch(s), dtype=np.uint8) for s in (a, b))
+        if len(y) > len(x):
+            y = y.reshape(2, -1)[0] ^ y.reshape(2, -1)[1]
+        assert np.bitwise_count(x ^ y).sum() <= len(set(a.tolist()) ^ set(b.tolist()))
+
+
+def test_bands_meet_at_the_similarity():
+    """Keys agree as often as least hashes do: 0.8**6 of the bands of a pair at 0.8."""
+    rng = np.random.default_rng(2)
+    met = []
+    for n in (8, 40, 400):
+        for _ in range(200):
+            both = rng.integers(0, 2**64, 10 * n // 8, dtype=np.uint64)
+            a, b = both[: 9 * n // 8], both[n // 8 : 10 * n // 8]
+            met.append((near_copies.band_keys(a) == near_copies.band_keys(b)).sum())
+    share = np.mean(met) / near_copies.BANDS
+    assert min(met) > 0 and abs(share - 0.8**6) < 0.03
 
 
 def test_near_copies(spark):
@@ -212,12 +221,12 @@ def test_near_copies(spark):
     rows += [(5, None), (6, ""), (None, "only words without id"), (7, "a b"), (7, "a b")]
     rng.shuffle(rows)
     df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("node", F.lit("clash"))
-    out = simhash.drop_near_copies(df)
+    out = near_copies.drop_near_copies(df)
     got = Counter(r.doc_id for r in out.collect())
     assert out.columns == df.columns
     # Texts without words are one group: the least id of them stays.
     assert got == Counter({i: 1 for i in kept | {5, 7, None}})
-    assert simhash.drop_near_copies(df.limit(0)).count() == 0
+    assert near_copies.drop_near_copies(df.limit(0)).count() == 0
 
 
 # --- quality --------------------------------------------------------------------------
@@ -376,9 +385,9 @@ def test_near_copies_at_the_limit(spark):
         rows.append((i, " ".join(w)))
     want = kept_of_groups(rows)
     assert 1 < len(want) < 120
-    for parts in (1, 3):
+    for parts, tile in ((1, near_copies.TILE), (3, 8)):
         df = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(parts, "text")
-        assert {r.doc_id for r in simhash.drop_near_copies(df).collect()} == want
+        assert {r.doc_id for r in near_copies.drop_near_copies(df, tile=tile).collect()} == want
 
 
 def test_near_copies_with_repeated_lines(spark):
@@ -388,7 +397,7 @@ def test_near_copies_with_repeated_lines(spark):
     rows = [(1, " ".join(words)), (2, " ".join(words + line * 20)), (3, " ".join(words + line * 40))]
     assert kept_of_groups(rows) == {1}
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
-    assert [r.doc_id for r in simhash.drop_near_copies(df).collect()] == [1]
+    assert [r.doc_id for r in near_copies.drop_near_copies(df).collect()] == [1]
 
 
 def test_near_copies_of_all_lengths(spark):
@@ -401,7 +410,7 @@ def test_near_copies_of_all_lengths(spark):
         rows += [(2 * g, " ".join(w)), (2 * g + 1, " ".join(w + [f"x{g}e{i}" for i in range(n // 4)]))]
     assert kept_of_groups(rows) == set(range(0, 600, 2))
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
-    assert {r.doc_id for r in simhash.drop_near_copies(df).collect()} == set(range(0, 600, 2))
+    assert {r.doc_id for r in near_copies.drop_near_copies(df).collect()} == set(range(0, 600, 2))
 
 
 def test_frequent_lines_go_in_large_hosts(spark):
