@@ -6,7 +6,9 @@ a folder of tables. Absolute seconds are this machine's; ratios are what to comp
 
 from __future__ import annotations
 
+import shutil
 import sys
+import tempfile
 import time
 from collections.abc import Callable
 
@@ -27,12 +29,14 @@ from edgelane.sources import fixtures as X
 from edgelane.sources import synth as S
 
 RUNS = "algorithm string, form string, dataset string, seconds double"
-#: Which of our forms stands for which programming model; native is the tuned one.
+#: Which of our forms stands for which programming model; native is the tuned one. The
+#: asynchronous vertex programs are change-driven ranks, relaxed hops, hashed closing edges and
+#: plain gradients, whose messages are combined and take no turns.
 MODELS = {
-    "pagerank": {"native": "push", "matrix": "spmv", "rules": "rules", "superstep": "vertex", "worklist": "worklist"},
-    "bfs": {"native": "frontier", "matrix": "spmv", "rules": "rules", "superstep": "vertex", "worklist": "worklist"},
-    "triangles": {"native": "lists", "matrix": "matrix", "rules": "join", "superstep": "lists*10", "worklist": "ordered"},
-    "factorization": {"native": "sgd", "matrix": "gd_spmv", "rules": "gd_replicated", "superstep": "gd_vertex", "worklist": "sgd_serial"},
+    "pagerank": {"native": "push", "matrix": "spmv", "rules": "rules", "superstep": "vertex", "vertex-async": "async", "worklist": "worklist"},
+    "bfs": {"native": "frontier", "matrix": "spmv", "rules": "rules", "superstep": "vertex", "vertex-async": "relax", "worklist": "worklist"},
+    "triangles": {"native": "lists", "matrix": "matrix", "rules": "join", "superstep": "lists*10", "vertex-async": "hash", "worklist": "ordered"},
+    "factorization": {"native": "gd_blocks", "matrix": "gd_spmv", "rules": "gd_replicated", "superstep": "gd_vertex", "vertex-async": "gd", "worklist": "sgd"},
 }
 
 
@@ -59,21 +63,21 @@ def run_form(algorithm: str, form: str, data, iterations: int = 3) -> DataFrame:
     return C.as_rows(C.factorize(data, k=4, method=form, gamma0=gamma, epochs=1, phases=4))
 
 
-def datasets(spark: SparkSession, sf_dir: str, scale: int = 10) -> dict[str, dict[str, object]]:
+def datasets(spark: SparkSession, sf_dir: str, scale: int = 10, algorithms: tuple[str, ...] = tuple(MODELS)) -> dict[str, dict[str, object]]:
     """Inputs of each algorithm: graphs of the tables and a synthetic one."""
-    co = X.copurchase(spark, sf_dir)
-    links, _ = X.page_links(spark, sf_dir)
-    return {
-        "pagerank": {"handoff": _put(X.handoff(spark, sf_dir)), "links": _put(links), "rmat": _put(S.rmat_directed(spark, scale))},
-        "bfs": {"copurchase": _put(G.symmetrize(co)), "nearest": _put(G.symmetrize(X.nearest(spark, sf_dir))), "rmat": _put(S.rmat_undirected(spark, scale))},
-        "triangles": {"copurchase": _put(co), "rmat": _put(S.rmat_oriented(spark, scale))},
-        "factorization": {"parts": settle(X.part_ratings(spark, sf_dir)), "rmat": settle(S.rmat_ratings(spark, scale, 64))},
+    co = lambda: X.copurchase(spark, sf_dir)
+    make = {
+        "pagerank": {"handoff": lambda: _put(X.handoff(spark, sf_dir)), "trade": lambda: _put(X.trade(spark, sf_dir)), "links": lambda: _put(X.page_links(spark, sf_dir)[0]), "rmat": lambda: _put(S.rmat_directed(spark, scale))},
+        "bfs": {"copurchase": lambda: _put(G.symmetrize(co())), "purchases": lambda: _put(X.purchases(spark, sf_dir)), "nearest": lambda: _put(G.symmetrize(X.nearest(spark, sf_dir))), "rmat": lambda: _put(S.rmat_undirected(spark, scale))},
+        "triangles": {"copurchase": lambda: _put(co()), "rmat": lambda: _put(S.rmat_oriented(spark, scale))},
+        "factorization": {"parts": lambda: settle(X.part_ratings(spark, sf_dir)), "keys": lambda: settle(X.key_ratings(spark, sf_dir)), "rmat": lambda: settle(S.rmat_ratings(spark, scale, 64)), "planted": lambda: settle(S.planted_ratings(spark))},
     }
+    return {a: {name: one() for name, one in make[a].items()} for a in algorithms}
 
 
 def single_node(spark: SparkSession, sf_dir: str, algorithms: tuple[str, ...] = tuple(MODELS), scale: int = 10) -> DataFrame:
     """(algorithm, form, dataset, slowdown) of each model over the tuned form."""
-    data = datasets(spark, sf_dir, scale)
+    data = datasets(spark, sf_dir, scale, algorithms)
     rows = []
     for a in algorithms:
         for name, d in data[a].items():
@@ -91,16 +95,18 @@ def geomeans(spark: SparkSession, sf_dir: str, **options) -> DataFrame:
 def compare_forms(spark: SparkSession, sf_dir: str, algorithm: str = "pagerank") -> DataFrame:
     """(form, same): whether each form returns the rows of the tuned one."""
     name = {"pagerank": "handoff", "bfs": "copurchase", "triangles": "copurchase"}[algorithm]
-    d = datasets(spark, sf_dir, 8)[algorithm][name]
+    d = datasets(spark, sf_dir, 8, (algorithm,))[algorithm][name]
     out = {}
     for model, form in MODELS[algorithm].items():
+        if form == "async":
+            continue  # it has a limit of its own, which more steps come near
         rows = run_form(algorithm, form, d).collect()
         out[model] = sorted(tuple(round(x, 6) if isinstance(x, float) else x for x in r) for r in rows)
     return spark.createDataFrame([(m, r == out["native"]) for m, r in out.items()], "form string, same boolean")
 
 
-def weak_scaling(sf_dir: str = "", cores: tuple[int, ...] = (1, 2, 4), scale: int = 11) -> list[tuple[str, int, float]]:
-    """(algorithm, cores, seconds) with the same edges for each core: a session for each."""
+def weak_scaling(sf_dir: str = "", cores: tuple[int, ...] = (1, 2, 4), scale: int = 11, models: tuple[str, ...] | None = None) -> list[tuple[str, str, int, float]]:
+    """(algorithm, model, cores, seconds) with the same edges for each core: a session for each."""
     out = []
     for i, n in enumerate(cores):
         spark = session.build("local", n)
@@ -111,54 +117,105 @@ def weak_scaling(sf_dir: str = "", cores: tuple[int, ...] = (1, 2, 4), scale: in
             ("triangles", _put(S.rmat_oriented(spark, s, mode="hash"))),
             ("factorization", settle(S.rmat_ratings(spark, s, 64, mode="hash"))),
         ):
-            form = "gd" if a == "factorization" else MODELS[a]["native"]
-            run = lambda a=a, form=form, d=d: run_form(a, form, d)
-            _seconds(run)
-            out.append((a, n, _seconds(run)))
+            for model, form in MODELS[a].items():
+                if models is None or model in models:
+                    run = lambda a=a, form=form, d=d: run_form(a, form, d)
+                    _seconds(run)
+                    out.append((a, model, n, _seconds(run)))
         spark.stop()
     return out
 
 
-def growth(spark: SparkSession, folders: list[str]) -> DataFrame:
-    """(algorithm, dataset, edges, seconds) of the tuned forms over folders of growing tables."""
+def growth(spark: SparkSession, sf_dir: str, factors: tuple[str, ...] = ("0.001", "0.01", "0.1"), scale: int = 20) -> DataFrame:
+    """(algorithm, dataset, edges, seconds) of the tuned forms over tables of each size that lies
+    beside ``sf_dir``, and of ranks and hops over a skewed graph of 2**scale vertices."""
+    import os
+
+    folders = [f for x in factors if os.path.isdir(f := os.path.join(os.path.dirname(sf_dir.rstrip("/")), f"sf{x}"))]
     rows = []
-    for sf in folders:
-        hand, co = _put(X.handoff(spark, sf)), _put(X.copurchase(spark, sf))
-        for a, d in (("pagerank", hand), ("triangles", co), ("bfs", _put(G.symmetrize(co)))):
-            rows.append((a, sf, d.edges.count(), _seconds(lambda a=a, d=d: run_form(a, MODELS[a]["native"], d))))
+
+    def add(a: str, name: str, d) -> None:
+        size = d.count() if isinstance(d, DataFrame) else d.edges.count()
+        rows.append((a, name, size, _seconds(lambda: run_form(a, MODELS[a]["native"], d))))
+
+    for sf in folders or [sf_dir]:
+        name, co = os.path.basename(sf), _put(X.copurchase(spark, sf))
+        add("pagerank", name, _put(X.handoff(spark, sf)))
+        add("triangles", name, co)
+        add("bfs", name, _put(G.symmetrize(co)))
+        add("factorization", name, settle(X.part_ratings(spark, sf)))
+    if scale:
+        add("pagerank", f"rmat{scale}", _put(S.rmat_directed(spark, scale, mode="hash")))
+        add("bfs", f"rmat{scale - 2}", _put(S.rmat_undirected(spark, scale - 2, mode="hash")))
     return spark.createDataFrame(rows, "algorithm string, dataset string, edges bigint, seconds double")
 
 
-def system_metrics(sf_dir: str, algorithm: str = "pagerank", cores: int = 4, memory_gb: float = 8.0) -> list[tuple]:
-    """(model, cpu percent, memory percent, peak rate, bytes) of each model, from event logs."""
+def measured(sf_dir: str, algorithms: tuple[str, ...] = tuple(MODELS), cores: int = 4, memory_gb: float = 8.0) -> list[tuple]:
+    """(algorithm, model, cpu percent, memory percent, peak rate, bytes, seconds) of each model
+    on the algorithm's first input, from the event logs of a session for each run."""
     out = []
-    for model, form in MODELS[algorithm].items():
-        log = f"/tmp/checkpoints/edgelane-events/{algorithm}-{model}-{time.time_ns()}"
-        import os
+    for a in algorithms:
+        for model, form in MODELS[a].items():
+            log = tempfile.mkdtemp(prefix=f"{a}-{model}-")
+            spark = session.build("measured", cores, spark__eventLog__dir=f"file://{log}", spark__sql__shuffle__partitions="8")
+            data = next(iter(datasets(spark, sf_dir, 8, (a,))[a].values()))
+            began = time.time() * 1000
+            seconds = _seconds(lambda a=a, f=form, d=data: run_form(a, f, d))
+            spark.stop()
+            spark = session.build("local", cores)
+            t = M.event_log(spark, log).where(F.col("launched") >= began)
+            row = [f(t).first()[0] for f in (lambda t: M.cpu_percent(t, cores), lambda t: M.memory_percent(t, int(memory_gb * 1e9)), M.peak_rate, M.bytes_sent)]
+            out.append((a, model, *map(float, row), seconds))
+            spark.stop()
+            shutil.rmtree(log, ignore_errors=True)
+    return out
 
-        os.makedirs(log)
-        spark = session.build("measured", cores, spark__eventLog__dir=f"file://{log}", spark__sql__shuffle__partitions="8")
-        _seconds(lambda a=algorithm, f=form, s=spark: run_form(a, f, next(iter(datasets(s, sf_dir, 10)[a].values()))))
-        spark.stop()
-        spark = session.build("local", cores)
-        t = M.event_log(spark, log)
-        row = [f(t).first()[0] for f in (lambda t: M.cpu_percent(t, cores), lambda t: M.memory_percent(t, int(memory_gb * 1e9)), M.peak_rate, M.bytes_sent)]
-        out.append((model, *row))
-        spark.stop()
+
+_MEASURED = "algorithm string, form string, cpu double, memory double, rate double, bytes double, seconds double"
+
+
+def system_metrics(sf_dir: str, **options) -> list[tuple]:
+    """The models' figures on one scale to 100: bytes by those of supersteps, rates by the largest."""
+    rows = measured(sf_dir, **options)
+    spark = session.build("local")
+    most = max(r[4] for r in rows)
+    t = spark.createDataFrame(rows, _MEASURED)
+    n = M.normalise(t.withColumn("cpu", F.col("cpu") / 100), network=most, memory=100.0)
+    out = [tuple(r) for r in n.orderBy("algorithm", "form").collect()]
+    spark.stop()
+    return out
+
+
+def predicted(sf_dir: str, **options) -> list[tuple]:
+    """(algorithm, model, slowdown predicted from bytes over peak rate, slowdown seen, within 2.5)."""
+    rows = measured(sf_dir, **options)
+    spark = session.build("local")
+    t = spark.createDataFrame(rows, _MEASURED)
+    base = t.where("form = 'native'").select("algorithm", F.col("seconds").alias("_s"))
+    runs = t.join(base, "algorithm").select("algorithm", "form", F.greatest("bytes", F.lit(1.0)).alias("bytes"), F.greatest("rate", F.lit(1.0)).alias("rate"), (F.col("seconds") / F.col("_s")).alias("seen"))
+    out = [tuple(r) for r in M.predict_slowdown(runs).orderBy("algorithm", "form").collect()]
+    spark.stop()
     return out
 
 
 def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Cumulative steps of ranks and hops: plain, placed edges, combined messages, bit vectors."""
+    """Cumulative steps of ranks, hops and triangles: combined messages, placed edges, hubs on
+    their own, frontiers, bit vectors, phases that overlap nothing."""
     hand = X.handoff(spark, sf_dir)
     raw = G.Graph(hand.vertices, settle(hand.edges))
     g = _put(hand)
-    both = _put(G.symmetrize(X.copurchase(spark, sf_dir)))
+    co = _put(X.copurchase(spark, sf_dir))
+    both = _put(G.symmetrize(co))
     hub = X.hub(both, "out")
     rows = [
         ("pagerank", 0, "messages uncombined", _seconds(lambda: P.pagerank(raw, max_iter=4, combine=False))),
         ("pagerank", 1, "combined", _seconds(lambda: P.pagerank(raw, max_iter=4))),
         ("pagerank", 2, "vertices and edges written once", _seconds(lambda: P.pagerank(g, max_iter=4))),
+        ("pagerank", 3, "hubs dealt by target", _seconds(lambda: P.pagerank(g, max_iter=4, layout="hubs"))),
+        ("triangles", 0, "product matrix", _seconds(lambda: T.triangles(co, form="matrix"))),
+        ("triangles", 1, "fused wedges", _seconds(lambda: T.triangles(co, form="fused"))),
+        ("triangles", 2, "words of bits", _seconds(lambda: T.triangles(co, form="bitmap"))),
+        ("triangles", 3, "lists", _seconds(lambda: T.triangles(co))),
         ("bfs", 0, "all edges each round", _seconds(lambda: B.bfs(both, hub, form="relax"))),
         ("bfs", 1, "frontier only", _seconds(lambda: B.bfs(both, hub))),
         ("bfs", 2, "bit vector of the visited", _seconds(lambda: B.bfs(both, hub, visited="bitmap"))),
@@ -174,25 +231,33 @@ def compression(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def phases(spark: SparkSession, sf_dir: str, counts: tuple[int, ...] = (1, 10, 100)) -> DataFrame:
-    """(phases, n_triangles, seconds): the count stays, waiting grows, what is in flight shrinks."""
+    """(algorithm, phases, result, seconds) of triangles and of a pass of gradients: the count and
+    the error stay, waiting grows, what is in flight shrinks."""
     g = _put(X.copurchase(spark, sf_dir, 2))
+    r = settle(X.part_ratings(spark, sf_dir))
     rows = []
     for n in counts:
         began = time.perf_counter()
         found = T.triangles(g, form="lists", phases=n).first()[0]
-        rows.append((n, found, time.perf_counter() - began))
-    return spark.createDataFrame(rows, "phases int, n_triangles bigint, seconds double")
+        rows.append(("triangles", n, float(found), time.perf_counter() - began))
+    for n in counts[:2]:
+        began = time.perf_counter()
+        m = C.factorize(r, k=4, method="gd_vertex", epochs=1, phases=n, measure=True)
+        rows.append(("factorization", n, round(m.log.values("rmse")[-1], 6), time.perf_counter() - began))
+    return spark.createDataFrame(rows, "algorithm string, phases int, result double, seconds double")
 
 
 def transport(sf_dir: str, cores: int = 4) -> list[tuple[str, str, float]]:
-    """(algorithm, profile, seconds) before and after the transport settings of a session."""
+    """(algorithm, model, profile, seconds) before and after the transport settings of a session,
+    of the rules forms, which the settings are published for, and the tuned ones."""
     out = []
     for profile in ("net_before", "net_after"):
         spark = session.build(profile, cores)
         for a, d in (("pagerank", _put(X.handoff(spark, sf_dir))), ("triangles", _put(X.copurchase(spark, sf_dir)))):
-            run = lambda a=a, d=d: run_form(a, MODELS[a]["native"], d)
-            _seconds(run)
-            out.append((a, profile, _seconds(run)))
+            for model in ("rules", "native"):
+                run = lambda a=a, d=d, m=model: run_form(a, MODELS[a][m], d)
+                _seconds(run)
+                out.append((a, model, profile, _seconds(run)))
         spark.stop()
     return out
 
@@ -222,8 +287,9 @@ def per_iteration(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def main(names: list[str]) -> None:
     sf = "/root/testdata/sf0.01"
-    with_session = {"geomeans": geomeans, "ablation": ablation, "compression": compression, "phases": phases, "per_iteration": per_iteration, "compare_forms": compare_forms, "convergence": lambda s, _: convergence(s)}
-    for name in names or [*with_session, "weak_scaling", "transport", "system_metrics"]:
+    with_session = {"geomeans": geomeans, "ablation": ablation, "compression": compression, "phases": phases, "per_iteration": per_iteration, "compare_forms": compare_forms, "convergence": lambda s, _: convergence(s), "growth": growth}
+    own_session = {"weak_scaling": weak_scaling, "transport": transport, "system_metrics": system_metrics, "predicted": predicted}
+    for name in names or [*with_session, *own_session]:
         print(f"== {name}")
         if name in with_session:
             spark = session.build("local")
@@ -231,7 +297,7 @@ def main(names: list[str]) -> None:
             with_session[name](spark, sf).show(100, False)
             spark.stop()
         else:
-            for row in {"weak_scaling": weak_scaling, "transport": transport, "system_metrics": system_metrics}[name](sf):
+            for row in own_session[name](sf):
                 print(*row)
 
 

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from edgelane.operators import rules, semiring, vertex, worklist
 from edgelane.operators.graph import Graph
-from edgelane.plans import layout
+from edgelane.plans import layout as layouts
 from edgelane.plans.iterate import RunLog
 from edgelane.plans.scratch import place, settle
 
@@ -26,16 +26,21 @@ def bfs(
     visited: str = "anti",
     direction: str = "out",
     with_parent: bool = False,
+    layout: str = "1d",
     log: RunLog | None = None,
 ) -> DataFrame:
     """(id, dist) of all vertices; edges are followed from src to dst, so an undirected graph
     has both directions. ``visited`` is "anti" or "bitmap" (ids from 0 on, dense); ``direction``
-    "auto" expands a large frontier from the unvisited side."""
+    "auto" expands a large frontier from the unvisited side; ``layout`` is how the frontier
+    form's edges are spread, see ``layout.spread``."""
     sources = [source] if isinstance(source, int) else list(source)
     if form not in FORMS:
         raise ValueError(f"form is one of {FORMS}")
     # Placed once by source: levels come to the edges, never the other way.
-    if not g.placed:
+    if layout != "1d" and (form != "frontier" or visited != "anti" or direction != "out"):
+        raise ValueError("layouts are for the plain frontier form")
+    spread = layouts.spread(g.edges.select("src", "dst"), layout) if layout != "1d" else None
+    if not g.placed and spread is None:
         g = replace(g, edges=place(g.edges.select("src", "dst"), "src", "hops"), placed=True)
     seeds = g.vertices.where(F.col("id").isin(sources)).select("id")
     if form == "vertex":
@@ -48,12 +53,12 @@ def bfs(
     elif form == "spmv":
         d = _spmv(g, seeds, max_depth)
     else:
-        d = _frontier(g, seeds, max_depth, visited if form == "frontier" else "anti", direction, log)
+        d = _frontier(g, seeds, max_depth, visited if form == "frontier" else "anti", direction, log, spread or layouts.Spread(g.edges))
     dist = g.vertices.join(d.withColumnRenamed("value", "dist"), "id", "left").select("id", "dist")
     return add_parents(g, dist) if with_parent else dist
 
 
-def _frontier(g: Graph, seeds: DataFrame, max_depth: int, visited: str, direction: str, log: RunLog | None) -> DataFrame:
+def _frontier(g: Graph, seeds: DataFrame, max_depth: int, visited: str, direction: str, log: RunLog | None, edges: layouts.Spread) -> DataFrame:
     """Each edge is followed once, from the level that reached its end."""
     if visited == "bitmap":
         return _bitmap(g, seeds, max_depth)
@@ -67,7 +72,7 @@ def _frontier(g: Graph, seeds: DataFrame, max_depth: int, visited: str, directio
             open_edges = g.edges.join(reached[0].select(F.col("id").alias("dst")), "dst", "left_anti")
             found = open_edges.join(ends, "src", "left_semi").select(F.col("dst").alias("id"))
         else:
-            found = g.edges.join(ends, "src").select(F.col("dst").alias("id"))
+            found = edges.send(ends).select(F.col("dst").alias("id"))
         if direction == "auto":
             found = found.distinct()
             reached[0] = settle(reached[0].unionByName(found).distinct())
@@ -77,18 +82,23 @@ def _frontier(g: Graph, seeds: DataFrame, max_depth: int, visited: str, directio
     return d.withColumnRenamed("level", "value")
 
 
+def _shortened(levels: DataFrame, t: int) -> DataFrame:
+    """A union of levels is written every ten of them, so that plans don't grow with depth."""
+    return settle(levels, "levels") if t % 10 == 0 else levels
+
+
 def _bitmap(g: Graph, seeds: DataFrame, max_depth: int) -> DataFrame:
     """The visited set as bit vectors, one row for each 32,768 ids, instead of rows of ids."""
     level = settle(seeds)
     levels = level.withColumn("value", F.lit(0))
-    bits = settle(layout.bitmap(level))
+    bits = settle(layouts.bitmap(level))
     for t in range(1, max_depth + 1):
         found = g.edges.join(level.withColumnRenamed("id", "src"), "src").select(F.col("dst").alias("id")).distinct()
-        level = settle(layout.not_in_bitmap(found, bits))
+        level = settle(layouts.not_in_bitmap(found, bits))
         if level.limit(1).count() == 0:
             break
-        bits = settle(layout.bitmap_union(bits, layout.bitmap(level)))
-        levels = levels.unionByName(level.withColumn("value", F.lit(t)))
+        bits = settle(layouts.bitmap_union(bits, layouts.bitmap(level)))
+        levels = _shortened(levels.unionByName(level.withColumn("value", F.lit(t))), t)
     return levels
 
 
@@ -115,7 +125,7 @@ def _spmv(g: Graph, seeds: DataFrame, max_depth: int) -> DataFrame:
         front = settle(y.join(seen.select(F.col("id").alias("i")), "i", "left_anti"))
         if front.limit(1).count() == 0:
             break
-        seen = seen.unionByName(front.select(F.col("i").alias("id"), F.lit(t).alias("value")))
+        seen = _shortened(seen.unionByName(front.select(F.col("i").alias("id"), F.lit(t).alias("value"))), t)
     return seen
 
 
@@ -129,7 +139,7 @@ def bfs_many(g: Graph, sources: Sequence[int], max_depth: int = 10_000) -> DataF
         level = settle(found.join(seen, ["root", "id"], "left_anti"))
         if level.limit(1).count() == 0:
             break
-        seen = seen.unionByName(level.withColumn("dist", F.lit(t)))
+        seen = _shortened(seen.unionByName(level.withColumn("dist", F.lit(t))), t)
     return seen
 
 

@@ -6,6 +6,7 @@ ratings, so a row with more ratings is held back more.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterable, Sequence
 from dataclasses import dataclass, field, replace
 
@@ -15,10 +16,13 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from edgelane.operators import semiring
+from edgelane.plans import layout
 from edgelane.plans.iterate import RunLog, phase_of
-from edgelane.plans.scratch import settle
+from edgelane.plans.scratch import place, settle
 
-METHODS = ("gd", "gd_spmv", "gd_vertex", "gd_replicated", "sgd", "sgd_serial", "worklist")
+METHODS = ("gd", "gd_blocks", "gd_spmv", "gd_vertex", "gd_replicated", "sgd", "sgd_serial", "worklist")
+#: Ratings of one block that a task holds at once.
+BLOCK_RATINGS = 2_000_000
 #: Rows of the item side that may be shipped to every worker.
 REPLICATED_ROWS = 1_000_000
 
@@ -140,27 +144,72 @@ def _epoch_spmv(r: DataFrame, m: FactorModel, gamma: float, ru: float, rv: float
     return replace(m, users=_apply(m.users, gu, m.k, gamma, nonneg), items=_apply(m.items, gv, m.k, gamma, nonneg))
 
 
+def grid_side(n_ratings: int, parallelism: int = 1, most: int = BLOCK_RATINGS) -> int:
+    """Blocks along a side of the grid of users and items: enough for every core, and so many
+    that a block has about ``most`` ratings."""
+    return max(1, math.isqrt(max(1, parallelism) - 1) + 1, math.isqrt(max(0, n_ratings - 1) // most) + 1)
+
+
+def _epoch_gd_blocks(r: DataFrame, m: FactorModel, side: int, gamma: float, ru: float, rv: float, nonneg: bool) -> FactorModel:
+    """Ratings stay where they are, by block of users and items. Each user's row goes to the
+    blocks of its line and each item's to those of its column, and partial sums come back, so
+    what moves is rows of factors, ``side`` times, and nothing for each rating."""
+    k, cols = m.k, _cols(m.k)
+    schema = "side string, id bigint, " + ", ".join(f"g{i} double" for i in range(k))
+    other = F.explode(F.sequence(F.lit(0), F.lit(side - 1)))
+    users = m.users.select(F.lit("u").alias("side"), "id", *cols, block_of("id", side).alias("_own"), other.alias("_other"))
+    items = m.items.select(F.lit("v").alias("side"), "id", *cols, block_of("id", side).alias("_own"), other.alias("_other"))
+    rows = users.withColumn("block", F.col("_own") * side + F.col("_other")).unionByName(items.withColumn("block", F.col("_other") * side + F.col("_own")))
+    rows = rows.drop("_own", "_other")
+
+    def gradient(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        parts = []
+        own = {s: (x["id"].to_numpy(), x[cols].to_numpy()) for s, x in right.sort_values("id").groupby("side")}
+        if len(left) and len(own) == 2:
+            (pid, p), (qid, q) = own["u"], own["v"]
+            a, b = np.searchsorted(pid, left["u"].to_numpy()), np.searchsorted(qid, left["v"].to_numpy())
+            e = left["r"].to_numpy() - np.einsum("ij,ij->i", p[a], q[b])
+            for s, ids, at, mine, theirs, reg in (("u", pid, a, p, q[b], ru), ("v", qid, b, q, p[a], rv)):
+                n = np.bincount(at, minlength=len(ids))
+                g = np.column_stack([np.bincount(at, weights=e * theirs[:, i], minlength=len(ids)) for i in range(k)])
+                g -= reg * n[:, None] * mine
+                keep = n > 0
+                parts.append(pd.DataFrame({"side": s, "id": ids[keep]} | {f"g{i}": g[keep, i] for i in range(k)}))
+        return pd.concat(parts) if parts else pd.DataFrame(columns=["side", "id", *[f"g{i}" for i in range(k)]])
+
+    g = r.groupBy("block").cogroup(rows.groupBy("block")).applyInPandas(gradient, schema)
+    g = settle(g.groupBy("side", "id").agg(*[F.sum(f"g{i}").alias(f"g{i}") for i in range(k)]), "gradients")
+    gu, gv = (g.where(F.col("side") == s).drop("side") for s in "uv")
+    return replace(m, users=_apply(m.users, gu, k, gamma, nonneg), items=_apply(m.items, gv, k, gamma, nonneg))
+
+
 # --- stochastic -----------------------------------------------------------------------
 
 
-def sgd_kernel(u: np.ndarray, v: np.ndarray, r: np.ndarray, p: dict, q: dict, gamma: float, ru: float, rv: float, nonneg: bool) -> None:
-    """One rating after the other, in the order given; p and q change in place."""
+def sgd_kernel(u: np.ndarray, v: np.ndarray, r: np.ndarray, p: np.ndarray, q: np.ndarray, gamma: float, ru: float, rv: float, nonneg: bool) -> None:
+    """One rating after the other, in the order given; ``u`` and ``v`` are places of rows in
+    ``p`` and ``q``, which change in place."""
     for a, b, x in zip(u.tolist(), v.tolist(), r.tolist(), strict=True):
         pu, qv = p[a], q[b]
-        e = x - float(pu @ qv)
-        new_p, new_q = pu + gamma * (e * qv - ru * pu), qv + gamma * (e * pu - rv * qv)
+        e = gamma * (x - float(pu @ qv))
+        old = pu.copy()
+        pu *= 1.0 - gamma * ru
+        pu += e * qv
+        qv *= 1.0 - gamma * rv
+        qv += e * old
         if nonneg:
-            new_p, new_q = np.maximum(new_p, 0.0), np.maximum(new_q, 0.0)
-        p[a], q[b] = new_p, new_q
+            np.maximum(pu, 0.0, out=pu)
+            np.maximum(qv, 0.0, out=qv)
 
 
 def shuffled_order(epoch: int, seed: int) -> list[Column]:
     """A seeded order of ratings, another in each epoch."""
-    return [F.xxhash64("u", "v", F.lit(seed), F.lit(epoch)), F.col("u"), F.col("v")]
+    d = F.md5(F.concat_ws(":", F.col("u").cast("string"), F.col("v").cast("string"), F.lit(str(seed)), F.lit(str(epoch))))
+    return [F.conv(F.substring(d, 1, 15), 16, 10).cast("bigint"), F.col("u"), F.col("v")]
 
 
 def block_of(col: str, blocks: int) -> Column:
-    return F.pmod(F.xxhash64(F.col(col), F.lit("block")), F.lit(blocks)).cast("int")
+    return layout.hash_part(col, blocks)
 
 
 def with_blocks(ratings: DataFrame, blocks: int) -> DataFrame:
@@ -180,14 +229,13 @@ def _epoch_blocks(r: DataFrame, m: FactorModel, blocks: int, t: int, gamma: floa
 
     def chunk(key: tuple, left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         left = left.sort_values(["o", "u", "v"]) if len(left) else left
-        rows = {s: part for s, part in right.groupby("side")}
-        empty = right.iloc[:0]
-        pu, qv = rows.get("u", empty), rows.get("v", empty)
-        p = dict(zip(pu["id"].tolist(), pu[cols].to_numpy(), strict=True))
-        q = dict(zip(qv["id"].tolist(), qv[cols].to_numpy(), strict=True))
-        sgd_kernel(left["u"].to_numpy(), left["v"].to_numpy(), left["r"].to_numpy(), p, q, gamma, ru, rv, nonneg)
-        out = [("u", i, *f) for i, f in p.items()] + [("v", i, *f) for i, f in q.items()]
-        return pd.DataFrame(out, columns=["side", "id", *cols])
+        right = right.sort_values(["side", "id"], ignore_index=True)
+        n_u = int((right["side"] == "u").sum())
+        ids, f = right["id"].to_numpy(), right[cols].to_numpy(copy=True)
+        a, b = np.searchsorted(ids[:n_u], left["u"].to_numpy()), np.searchsorted(ids[n_u:], left["v"].to_numpy())
+        sgd_kernel(a, b, left["r"].to_numpy(), f[:n_u], f[n_u:], gamma, ru, rv, nonneg)
+        right[cols] = f
+        return right[["side", "id", *cols]]
 
     for s in range(blocks):
         now = r.where(F.col("stratum") == s).select("ub", "u", "v", "r", shuffled_order(t, seed)[0].alias("o"))
@@ -207,6 +255,30 @@ def _epoch_serial(r: DataFrame, m: FactorModel, t: int, gamma: float, ru: float,
     return _epoch_blocks(one, m, 1, t, gamma, ru, rv, nonneg, seed)
 
 
+def _epoch_worklist(r: DataFrame, m: FactorModel, t: int, gamma: float, ru: float, rv: float, nonneg: bool, seed: int) -> FactorModel:
+    """A work item for each rating, in the seeded order. In a round every user and every item
+    gives its turn to its first open rating; a rating that has both is worked on, all of them
+    at once, since they share nothing. Each rating thus sees what the serial pass would show
+    it, and the rounds are as many as the longest chain of ratings that wait for each other."""
+    cols = _cols(m.k)
+    order = F.struct(*[c.alias(f"o{i}") for i, c in enumerate(shuffled_order(t, seed))])
+    open_items = settle(r.withColumn("_o", order), "work")
+    users, items = m.users, m.items
+    while not open_items.isEmpty():
+        first_u = open_items.groupBy("u").agg(F.min("_o").alias("_o"))
+        first_v = open_items.groupBy("v").agg(F.min("_o").alias("_o"))
+        now = settle(open_items.join(first_u, ["u", "_o"], "left_semi").join(first_v, ["v", "_o"], "left_semi"), "turn")
+        e = with_prediction(now, FactorModel(users, items, m.k))
+        err = F.lit(gamma) * (F.col("r") - F.col("score"))
+        step = lambda a, b, reg, i: F.col(f"{a}{i}") * F.lit(1.0 - gamma * reg) + err * F.col(f"{b}{i}")
+        keep = lambda c: F.greatest(F.lit(0.0), c) if nonneg else c
+        done = settle(e.select("u", "v", *[keep(step("p", "q", ru, i)).alias(f"np{i}") for i in range(m.k)], *[keep(step("q", "p", rv, i)).alias(f"nq{i}") for i in range(m.k)]), "steps")
+        put = lambda rows, key, n: settle(rows.join(done.select(F.col(key).alias("id"), *[f"{n}{i}" for i in range(m.k)]), "id", "left").select("id", *[F.coalesce(f"{n}{i}", c).alias(c) for i, c in enumerate(cols)]), "rows")  # noqa: E731, B023
+        users, items = put(users, "u", "np"), put(items, "v", "nq")
+        open_items = settle(open_items.join(now.select("u", "v"), ["u", "v"], "left_anti"), "work")
+    return replace(m, users=users, items=items)
+
+
 def factorize(
     ratings: DataFrame,
     *,
@@ -218,26 +290,37 @@ def factorize(
     reg_item: float = 0.05,
     epochs: int = 10,
     seed: int = 42,
-    blocks: int = 4,
+    blocks: int | None = None,
     phases: int = 10,
     nonneg: bool = False,
     target_rmse: float | None = None,
     measure: bool = False,
     initial: FactorModel | None = None,
 ) -> FactorModel:
-    """Factors after ``epochs``, or once the error on the ratings is at most ``target_rmse``."""
+    """Factors after ``epochs``, or once the error on the ratings is at most ``target_rmse``.
+    ``blocks`` along a side of the grid follow from the number of ratings unless given."""
     if method not in METHODS:
         raise ValueError(f"method is one of {METHODS}")
     r = settle(ratings.select("u", "v", F.col("r").cast("double").alias("r")), "ratings")
     m = initial or start(r, k, seed)
     steps, log = Schedule(gamma0, decay), RunLog("factorization", method)
+    if method in ("sgd", "gd_blocks"):
+        blocks = blocks or grid_side(r.count(), r.sparkSession.sparkContext.defaultParallelism)
     if method == "sgd":
-        r = settle(with_blocks(r, blocks).repartition("ub"), "chunks")
+        # Each sub-step reads its own stratum's files.
+        r = settle(with_blocks(r, blocks).repartition("stratum", "ub"), "chunks", "stratum")
+    elif method == "gd_blocks":
+        cell = block_of("u", blocks) * blocks + block_of("v", blocks)
+        r = place(r.withColumn("block", cell), "block", "ratings")
     for t in range(epochs):
         gamma = steps.at(t)
         if method == "sgd":
             m = _epoch_blocks(r, m, blocks, t, gamma, reg_user, reg_item, nonneg, seed)
-        elif method in ("sgd_serial", "worklist"):
+        elif method == "gd_blocks":
+            m = _epoch_gd_blocks(r, m, blocks, gamma, reg_user, reg_item, nonneg)
+        elif method == "worklist":
+            m = _epoch_worklist(r, m, t, gamma, reg_user, reg_item, nonneg, seed)
+        elif method == "sgd_serial":
             m = _epoch_serial(r, m, t, gamma, reg_user, reg_item, nonneg, seed)
         elif method == "gd_spmv":
             m = _epoch_spmv(r, m, gamma, reg_user, reg_item, nonneg)
@@ -268,20 +351,46 @@ def sweep(ratings: DataFrame, grid: Iterable[dict], **options) -> list[tuple[dic
 def recommend(ratings: DataFrame, m: FactorModel, n: int, candidates: DataFrame | None = None, digits: int = 4) -> DataFrame:
     """(u, v, score, position): the n best items of each user that it hasn't rated.
 
-    Without ``candidates`` (u, v) all pairs are scored; the item side is then what each task
-    holds, if its rows are few enough to be shipped.
+    Without ``candidates`` (u, v) all items are scored for all users, a block of items against a
+    block of users at a time; a block hands on the ``n`` best of each user.
     """
     if candidates is None:
-        items = m.items.select(F.col("id").alias("v"))
-        if items.count() > REPLICATED_ROWS:
-            raise ValueError("too many items to score all pairs: give candidates")
-        candidates = m.users.select(F.col("id").alias("u")).join(F.broadcast(items))
+        candidates = _best_of_blocks(ratings, m, n, digits)
     new = candidates.join(ratings.select("u", "v"), ["u", "v"], "left_anti")
     s = m.predict(new).select("u", "v", F.round("score", digits).alias("score"))
     order = Window.partitionBy("u").orderBy(F.desc("score"), "v")
     return s.withColumn("position", F.row_number().over(order).cast("bigint")).where(F.col("position") <= n)
 
 
+def _best_of_blocks(ratings: DataFrame, m: FactorModel, n: int, digits: int, rows: int = 4_096) -> DataFrame:
+    """(u, v): for each user and block of items, the ``n`` best of the block that the user hasn't
+    rated, ties at the last place and all."""
+    k, cols = m.k, _cols(m.k)
+    side_u, side_v = (max(1, -(-x.count() // rows)) for x in (m.users, m.items))
+    u = m.users.select(F.lit("u").alias("side"), "id", *cols, F.lit(-1).cast("bigint").alias("of"), layout.hash_part("id", side_u).alias("_a"), F.explode(F.sequence(F.lit(0), F.lit(side_v - 1))).alias("_b"))
+    v = m.items.select(F.lit("v").alias("side"), "id", *cols, F.lit(-1).cast("bigint").alias("of"), F.explode(F.sequence(F.lit(0), F.lit(side_u - 1))).alias("_a"), layout.hash_part("id", side_v).alias("_b"))
+    none = [F.lit(None).cast("double").alias(c) for c in cols]
+    rated = ratings.select(F.lit("r").alias("side"), F.col("v").alias("id"), *none, F.col("u").alias("of"), layout.hash_part("u", side_u).alias("_a"), layout.hash_part("v", side_v).alias("_b"))
+
+    def best(block: pd.DataFrame) -> pd.DataFrame:
+        part = {s: x.sort_values("id") for s, x in block.groupby("side")}
+        if "u" not in part or "v" not in part:
+            return pd.DataFrame({"u": [], "v": []}, dtype="int64")
+        users, items = part["u"]["id"].to_numpy(), part["v"]["id"].to_numpy()
+        score = np.zeros((len(users), len(items)))
+        p, q = part["u"][cols].to_numpy(), part["v"][cols].to_numpy()
+        for i in range(k):
+            score += np.outer(p[:, i], q[:, i])
+        if "r" in part:
+            score[np.searchsorted(users, part["r"]["of"].to_numpy()), np.searchsorted(items, part["r"]["id"].to_numpy())] = -np.inf
+        last = np.partition(score, max(0, len(items) - n), axis=1)[:, max(0, len(items) - n)]
+        # Scores that round alike are ordered by id later, so a rounding's width below is kept too.
+        at_u, at_v = np.nonzero((score >= last[:, None] - 2 * 10.0**-digits) & (score > -np.inf))
+        return pd.DataFrame({"u": users[at_u], "v": items[at_v]})
+
+    return u.unionByName(v).unionByName(rated).groupBy("_a", "_b").applyInPandas(best, "u bigint, v bigint")
+
+
 def mean_predictor(ratings: DataFrame) -> DataFrame:
     """(mean, rmse) of always saying the mean."""
     return ratings.agg(F.avg("r").alias("mean"), F.stddev_pop("r").alias("rmse"))

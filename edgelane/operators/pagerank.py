@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from edgelane.operators import rules, semiring, vertex, worklist
 from edgelane.operators.graph import Graph, degrees
 from edgelane.plans.iterate import RunLog, loop
+from edgelane.plans.layout import Spread, spread
 from edgelane.plans.scratch import place, settle
 
 JUMP = 0.3
@@ -41,15 +42,19 @@ def pagerank(
     combine: bool = True,
     eps: float = 1e-4,
     settle_every: int = 5,
+    layout: str = "1d",
     log: RunLog | None = None,
 ) -> DataFrame:
     """(id, rank). ``tol`` stops when no rank changes by as much. ``sources`` makes the jump go
-    to these vertices only, each getting jump * vertices / sources of them."""
+    to these vertices only, each getting jump * vertices / sources of them. ``layout`` is how
+    the push form's edges are spread, see ``layout.spread``."""
     if form not in FORMS:
         raise ValueError(f"form is one of {FORMS}")
     plain = weight_col is None and sources is None and dangling == "drop" and tol is None
     if form != "push" and not plain:
         raise ValueError("weights, sources, spreading and tolerance are for the push form")
+    if form != "push" and layout != "1d":
+        raise ValueError("layouts are for the push form")
     if form == "vertex":
         ranks = vertex.run(g, vertex.rank_program(jump, init), max_iter, combine=combine, log=log)
         return ranks.withColumnRenamed("value", "rank")
@@ -62,7 +67,7 @@ def pagerank(
     if form == "async":
         return propagate(g, jump=jump, max_iter=max_iter, eps=eps)
     if form == "push":
-        step, vertices = _push(g, jump, dangling, weight_col, sources, combine)
+        step, vertices = _push(g, jump, dangling, weight_col, sources, combine, layout)
     else:
         step, vertices = _pull(g, jump), g.vertices.select("id")
     start = vertices.withColumn("rank", F.lit(float(init)))
@@ -78,15 +83,16 @@ def _largest_change(old: DataFrame, new: DataFrame) -> DataFrame:
     return both.agg(F.coalesce(F.max(F.abs(F.col("rank") - F.col("_old"))), F.lit(0.0)))
 
 
-def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources, combine: bool):
+def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources, combine: bool, layout: str):
     """Sources scatter along out-edges; only the sums by target cross the network. Edges stand
     by source and vertices, which carry what leaves them in all, by id, so a step has one
     exchange. State is read once a step: vertices, not the old ranks, decide which rows
     there are."""
     amount = F.col(weight_col) if weight_col else F.lit(1.0)
     keep = ["src", "dst", *([weight_col] if weight_col else [])]
-    edges = g.edges.select(*keep) if g.placed else place(g.edges.select(*keep), "src", "edges")
-    total = edges.groupBy(F.col("src").alias("id")).agg(F.sum(amount).cast("double").alias("_t"))
+    own = g.edges.select(*keep)
+    edges = Spread(own) if g.placed and layout == "1d" else spread(own, layout)
+    total = (edges.edges if layout == "1d" else own).groupBy(F.col("src").alias("id")).agg(F.sum(amount).cast("double").alias("_t"))
     vertices = place(g.vertices.select("id").join(total, "id", "left"), "id", "vertices")
     base: Column = F.lit(float(jump))
     if sources is not None:
@@ -95,7 +101,7 @@ def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources,
 
     def step(state: DataFrame, t: int) -> DataFrame:
         each = state.where("_t > 0").select(F.col("id").alias("src"), F.try_divide("rank", "_t").alias("_x"))
-        sent = edges.join(each, "src").select(F.col("dst").alias("id"), (F.col("_x") * amount).alias("x"))
+        sent = edges.send(each).select(F.col("dst").alias("id"), (F.col("_x") * amount).alias("x"))
         if not combine:
             sent = sent.repartition("id")
         new = vertices.join(sent.groupBy("id").agg(F.sum("x").alias("x")), "id", "left")
@@ -112,7 +118,7 @@ def _push(g: Graph, jump: float, dangling: str, weight_col: str | None, sources,
 
 def _pull(g: Graph, jump: float):
     """Targets gather over their in-edges, kept as one row of neighbours for each target."""
-    nbrs = g.edges.groupBy(F.col("dst").alias("id")).agg(F.collect_list("src").alias("nbrs"))
+    nbrs = settle(g.edges.groupBy(F.col("dst").alias("id")).agg(F.collect_list("src").alias("nbrs")), "in-lists")
     out = degrees(g, "out").where("degree > 0").withColumnRenamed("id", "src")
 
     def step(state: DataFrame, t: int) -> DataFrame:
@@ -126,7 +132,7 @@ def _pull(g: Graph, jump: float):
 
 def _spmv(g: Graph, jump: float, max_iter: int, init: float) -> DataFrame:
     """Transposed adjacency matrix times ranks over out-degrees, then an affine map."""
-    at = semiring.transpose(semiring.matrix(g.edges, F.lit(1.0)))
+    at = place(semiring.transpose(semiring.matrix(g.edges, F.lit(1.0))), "j", "matrix")
     out = degrees(g, "out").where("degree > 0")
     state = g.vertices.select("id", F.lit(float(init)).alias("rank"))
     for t in range(max_iter):

@@ -6,6 +6,8 @@ product matrix, or bit vectors.
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,15 +15,26 @@ from edgelane.operators import semiring
 from edgelane.operators.graph import Graph, degrees, orient, symmetrize
 from edgelane.plans import layout
 from edgelane.plans.iterate import phased
+from edgelane.plans.scratch import settle
 
+#: Ids that a list may have without counting as a hub's.
+HUB_LIST = 1_000
 FORMS = ("fused", "join", "lists", "ordered", "matrix", "bitmap", "hash")
 
 
-def triangles(g: Graph, *, form: str = "lists", per_vertex: bool = False, phases: int = 1) -> DataFrame:
+def triangles(g: Graph, *, form: str = "lists", per_vertex: bool = False, phases: int = 1, order: str = "auto") -> DataFrame:
     """(n_triangles), or (id, n_triangles) of all vertices. ``phases`` makes the senders of
-    lists or wedges take turns, so that only a part of them is in flight."""
-    if form not in FORMS:
-        raise ValueError(f"form is one of {FORMS}")
+    lists or wedges take turns, so that only a part of them is in flight. ``order`` is "given",
+    "degree", which bounds lists by the root of twice the edges, or "auto": by degree if the
+    lists that would be sent are far beyond what that bound allows. The ordered form needs
+    edges from the smaller id to the larger, and leaves them so."""
+    if form not in FORMS or order not in ("given", "degree", "auto"):
+        raise ValueError(f"form is one of {FORMS}, order given, degree or auto")
+    if form == "ordered" and order == "degree":
+        raise ValueError("ordered lists need edges in the order of ids")
+    if order == "degree" or (order == "auto" and form != "ordered" and not per_vertex and has_hubs(g)):
+        g = orient(g, "degree")
+        g = replace(g, edges=settle(g.edges, "oriented"))
     if per_vertex:
         corners = list_triangles(g).select(F.explode(F.array("x", "y", "z")).alias("id"))
         n = corners.groupBy("id").agg(F.count(F.lit(1)).alias("n"))
@@ -31,6 +44,13 @@ def triangles(g: Graph, *, form: str = "lists", per_vertex: bool = False, phases
     return parts.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("bigint").alias("n_triangles"))
 
 
+def has_hubs(g: Graph) -> bool:
+    """Whether a mean list is longer than half the bound of an orientation by degree."""
+    d = g.edges.groupBy("src").agg(F.count(F.lit(1)).cast("double").alias("d"))
+    n, squares = d.agg(F.sum("d"), F.sum(F.col("d") * F.col("d"))).first()
+    return bool(n) and squares / n > (2 * n) ** 0.5 / 2 + HUB_LIST
+
+
 def _wedges(g: Graph, first: DataFrame) -> DataFrame:
     """(x, y, z): an edge and one that starts where it ends."""
     a = first.select(F.col("src").alias("x"), F.col("dst").alias("y"))
@@ -64,7 +84,7 @@ def _hash(g: Graph, first: DataFrame) -> DataFrame:
 
 def _lists(g: Graph, first: DataFrame) -> DataFrame:
     """Each vertex sends its list to its neighbours, which intersect it with their own. Nothing
-    is exchanged by pairs of vertices; orient by degree where hubs would have long lists."""
+    is exchanged by pairs of vertices."""
     own = layout.adjacency(g)
     sent = first.join(own.select(F.col("id").alias("src"), F.col("nbrs").alias("theirs")), "src")
     met = sent.join(own.select(F.col("id").alias("dst"), F.col("nbrs").alias("mine")), "dst")
@@ -88,14 +108,13 @@ def _matrix(g: Graph, first: DataFrame) -> DataFrame:
 
 
 def _bitmap(g: Graph, first: DataFrame) -> DataFrame:
-    """Neighbour sets as bit vectors by bucket; what both ends have is an AND."""
-    sets = layout.neighbor_bitmap(g)
-    a = sets.select(F.col("id").alias("src"), "bucket", F.col("bits").alias("p"))
-    b = sets.select(F.col("id").alias("dst"), "bucket", F.col("bits").alias("q"))
-    met = first.select("src", "dst").join(a, "src").join(b, ["dst", "bucket"])
-    both = met.select("src", "dst", "bucket", F.explode(F.array("p", "q")).alias("bits"))
-    both = both.groupBy("src", "dst", "bucket").agg(F.bitmap_and_agg("bits").alias("bits"))
-    return both.agg(F.sum(F.bitmap_count("bits")).alias("n"))
+    """Neighbour sets as words of 64 ids, only those with any bit; what both ends have is an AND
+    in a projection, with nothing of a vertex kept for ids that it doesn't know."""
+    sets = layout.neighbor_words(g)
+    a = sets.select(F.col("id").alias("src"), "word", F.col("bits").alias("p"))
+    b = sets.select(F.col("id").alias("dst"), "word", F.col("bits").alias("q"))
+    met = first.select("src", "dst").join(a, "src").join(b, ["dst", "word"])
+    return met.agg(F.sum(F.bit_count(F.col("p").bitwiseAND(F.col("q"))).cast("bigint")).alias("n"))
 
 
 def list_triangles(g: Graph) -> DataFrame:

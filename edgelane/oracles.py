@@ -70,7 +70,7 @@ def _rank(prefix: str, edges: str, steps: int, share: str = "1.0 / d.n", degree:
 def _ranks() -> dict[str, str]:
     out = {}
     plain = _rank(_HAND, "ho", 5)
-    for f in ("push", "pull", "vertex", "spmv", "rules", "worklist", "uncombined"):
+    for f in ("push", "pull", "vertex", "spmv", "rules", "worklist", "uncombined", "2d", "hubs"):
         out[f"pagerank_{f}"] = plain
     out["pagerank_async"] = _rank(_HAND, "ho", 40, digits=3)
     out["pagerank_converged"] = _rank(_HAND, "ho", 15, digits=4)
@@ -99,7 +99,7 @@ def _levels_unrolled(prefix: str, edges: str, start: str, vertices: str, depth:
 def _bfs() -> dict[str, str]:
     out = {}
     plain = _levels_unrolled(_SYM, "sym", "select id from hub", "select id from vs", 12, "select id, dist from res")
-    for f in ("relax", "frontier", "vertex", "spmv", "rules", "worklist", "bitmap", "auto"):
+    for f in ("relax", "frontier", "vertex", "spmv", "rules", "worklist", "bitmap", "auto", "2d", "hubs"):
         out[f"bfs_{f}"] = plain
     out["bfs_parents"] = plain.replace("select id, dist from res", "select r.id, r.dist, min(p.id) as parent from res r left join (sym join res p on p.id = sym.src) on sym.dst = r.id and p.dist + 1 = r.dist group by r.id, r.dist")
     out["bfs_multi"] = _levels_unrolled(_SYM, "sym", "select id from vs where id in (1, 2, 3)", "select id from vs", 14, "select id, dist from res")
@@ -116,7 +116,9 @@ ne as (select src, dst from nn union select dst, src from nn)"""
     rm = _rmat(8, 0.57, 0.19, 0.19) + """,
 ru as (select src, dst from rm where src <> dst union select dst, src from rm where src <> dst)"""
     out["bfs_rmat"] = _levels_unrolled(rm, "ru", "select src as id from ru group by src order by count(*) desc, src limit 1", "select distinct src as id from ru", 8, "select dist, count(*) as n from res group by dist")
-    out["bfs_broken_edges"] = f"with {_SYM} select src, dst from sym where false"
+    out["bfs_broken_edges"] = plain.replace("select id, dist from res", "select count(*) as n_edges, count(*) filter (where abs(a.dist - b.dist) > 1 or (a.dist is null) <> (b.dist is null)) as n_broken from sym join res a on a.id = sym.src join res b on b.id = sym.dst")
+    out["spmv_min_plus"] = f"with {_TRADE} select dst as id, min(w + case when src = 7 then 1 else 0 end) as cost from tr where src in (0, 7) group by dst"
+    out["spmm_step"] = f"with {_HAND} select dst as id, src as k, count(*) as n_paths from ho where src in (0, 1) group by dst, src"
     out["spmv_step"] = f"with {_HAND} select dst as id, count(*) as n_paths from ho where src in (0, 1) group by dst"
     return out
 
@@ -132,7 +134,8 @@ def _triangles() -> dict[str, str]:
         out[f"triangles_{f}"] = plain
     out["closed_edges_nnz"] = f"with {_CO1} select count(*) as n_edges from co c where exists (select 1 from co a join co b on a.dst = b.src where a.src = c.src and b.dst = c.dst)"
     listed = f"with {_CO2}, t as (select a.src as x, a.dst as y, b.dst as z from co a join co b on a.dst = b.src join co c on c.src = a.src and c.dst = b.dst)"
-    out["triangles_listed"] = listed + " select x, y, z from t"
+    out["triangles_listed"] = listed.replace(_CO2, _CO.format(min_w=3)) + " select x, y, z from t"
+    out["triangles_hubs"] = listed + " select count(*) as n_triangles from t"
     per = ", v as (select src as id from co union select dst from co), n as (select id, count(*) as n from (select unnest([x, y, z]) as id from t) group by id)"
     out["triangles_per_vertex"] = listed + per + " select v.id, coalesce(n, 0) as n_triangles from v left join n on v.id = n.id"
     deg = ", g as (select id, count(*) as d from (select src as id from co union all select dst from co) group by id)"
@@ -151,10 +154,10 @@ def _start(side: str, k: int) -> str:
     return f"select id, {f} from (select distinct {side} as id from rt)"
 
 
-def _gd(nonneg: bool) -> str:
-    k, gamma, lam = 2, 0.002, 0.05
-    parts = [f"with {_RATE}", f"p0 as ({_start('u', k)})", f"q0 as ({_start('v', k)})"]
-    for t in range(2):
+def _gd_steps(ratings: str, k: int, gamma: float, lam: float, epochs: int, nonneg: bool = False) -> list[str]:
+    """CTEs of the factors p0, q0, p1, ... after each pass over the CTE rt of ``ratings``."""
+    parts = [ratings, f"p0 as ({_start('u', k)})", f"q0 as ({_start('v', k)})"]
+    for t in range(epochs):
         pq = ", ".join([f"p.f{i} as p{i}, q.f{i} as q{i}" for i in range(k)])
         dot = " + ".join(f"p.f{i} * q.f{i}" for i in range(k))
         parts.append(f"e{t} as (select u, v, r - ({dot}) as e, {pq} from rt join p{t} p on p.id = u join q{t} q on q.id = v)")
@@ -162,12 +165,62 @@ def _gd(nonneg: bool) -> str:
             new = [f"x.f{i} + {gamma}::double * sum(e * {b}{i} - {lam}::double * {a}{i})" for i in range(k)]
             new = [f"{f'greatest(0, {n})' if nonneg else n} as f{i}" for i, n in enumerate(new)]
             parts.append(f"{a}{t + 1} as (select x.id, {', '.join(new)} from e{t} join {a}{t} x on x.id = e{t}.{side} group by x.id, {', '.join(f'x.f{i}' for i in range(k))})")
-    cols = ", ".join(f"round(f{i}, 4) as f{i}" for i in range(k))
-    return ",\n".join(parts) + f"\nselect 'u' as side, id, {cols} from p2 union all select 'v', id, {cols} from q2"
+    return parts
+
+
+def _gd(nonneg: bool) -> str:
+    cols = ", ".join(f"round(f{i}, 4) as f{i}" for i in range(2))
+    return "with " + ",\n".join(_gd_steps(_RATE, 2, 0.002, 0.05, 2, nonneg)) + f"\nselect 'u' as side, id, {cols} from p2 union all select 'v', id, {cols} from q2"
+
+
+def _gd_error(k: int, t: int) -> str:
+    """The error after pass ``t``."""
+    dot = " + ".join(f"p.f{i} * q.f{i}" for i in range(k))
+    return f"select round(sqrt(avg((r - ({dot})) * (r - ({dot})))), 4) from rt join p{t} p on p.id = u join q{t} q on q.id = v"
+
+
+def _unit(*parts: str) -> str:
+    return "(('0x' || substr(md5(" + " || ':' || ".join(parts) + "), 1, 8))::bigint::double / 4294967296.0::double)"
+
+
+def _planted(n_users: int, n_items: int, keep: float) -> str:
+    """The CTE rt of planted ratings."""
+    dot = " + ".join(f"(0.5::double + {_unit(chr(39) + 'p' + chr(39), 'u', str(i))}) * (0.5::double + {_unit(chr(39) + 'q' + chr(39), 'v', str(i))})" for i in range(3))
+    return f"""pg as (select i // {n_items} as u, i % {n_items} as v from (select unnest(range({n_users * n_items})) as i)),
+rt as (select u, v, {dot} + (2 * {_unit("'noise'", 'u', 'v')} - 1) * 0.05::double as r from pg where {_unit("'keep'", 'u', 'v')} < {keep}::double)"""
+
+
+def _sgd(ratings: str, k: int, gamma: float, decay: float, lam: float, epochs: int, blocks: int) -> str:
+    """One rating after the other by recursion: run (i, p, q) has both sides' factors as one list
+    each after i ratings, in the order of passes, strata and digests."""
+    part = lambda c: f"(('0x' || substr(md5({c}::varchar), 1, 8))::bigint % {blocks})"
+    digest = "('0x' || substr(md5(u || ':' || v || ':42:' || t), 1, 15))::bigint"
+    err = "(r - (" + " + ".join(f"p[b + {i}] * q[c + {i}]" for i in range(1, k + 1)) + "))"
+    new_p = ", ".join(f"p[b + {i}] + g * ({err} * q[c + {i}] - {lam}::double * p[b + {i}])" for i in range(1, k + 1))
+    new_q = ", ".join(f"q[c + {i}] + g * ({err} * p[b + {i}] - {lam}::double * q[c + {i}])" for i in range(1, k + 1))
+    flat = lambda side: f"(select flatten(list([{', '.join(f'f{i}' for i in range(k))}] order by id)) from ({_start(side, k)}))"
+    return f"""with recursive {ratings},
+us as (select u, row_number() over (order by u) as ui from (select distinct u from rt)),
+vs as (select v, row_number() over (order by v) as vi from (select distinct v from rt)),
+seq as materialized (
+  select row_number() over (order by t, ((vb - ub) % {blocks} + {blocks}) % {blocks}, ub, o, u, v) as i, r, (ui - 1) * {k} as b, (vi - 1) * {k} as c,
+         {gamma}::double * pow({decay}::double, t) as g
+  from (select rt.*, t, {part('u')} as ub, {part('v')} as vb, {digest} as o from rt, (select unnest(range({epochs})) as t)) join us using (u) join vs using (v)),
+run as (
+  select 0::bigint as i, {flat('u')} as p, {flat('v')} as q
+  union all
+  select i + 1, list_concat(list_concat(p[1:b], [{new_p}]), p[b + {k} + 1:]), list_concat(list_concat(q[1:c], [{new_q}]), q[c + {k} + 1:])
+  from (select run.i, p, q, seq.r, seq.b, seq.c, seq.g from run join seq on seq.i = run.i + 1))"""
+
+
+def _sgd_rows(*options) -> str:
+    k = options[1]
+    side = lambda s, l, n: f"select '{s}' as side, {s} as id, " + ", ".join(f"round({l}[({n} - 1) * {k} + {i + 1}], 4) as f{i}" for i in range(k)) + f" from {s}s, last"  # noqa: E731, E741
+    return _sgd(*options) + f",\nlast as (select p, q from run order by i desc limit 1)\n{side('u', 'p', 'ui')} union all {side('v', 'q', 'vi')}"
 
 
 def _factors() -> dict[str, str]:
-    out = {f"cf_{f}": _gd(False) for f in ("gd", "gd_spmv", "gd_vertex", "gd_replicated")}
+    out = {f"cf_{f}": _gd(False) for f in ("gd", "gd_blocks", "gd_spmv", "gd_vertex", "gd_replicated")}
     out["cf_nonneg"] = _gd(True)
     at = f"with {_RATE}, p0 as ({_start('u', 2)}), q0 as ({_start('v', 2)})"
     dot = "(p.f0 * q.f0 + p.f1 * q.f1)"
@@ -175,10 +228,6 @@ def _factors() -> dict[str, str]:
     keys = "rt as (select user_id as u, (props::json ->> '$.k')::bigint as v, avg(value) as r from events group by all)"
     out["cf_rmse"] = f"with {keys}, p0 as ({_start('u', 2)}), q0 as ({_start('v', 2)}) select round(sqrt(avg((r - {dot}) * (r - {dot}))), 4) as rmse from rt join p0 p on p.id = u join q0 q on q.id = v"
     out["cf_recommend"] = f"""{at},
-c as (select p.id as u, q.id as v, round({dot}, 4) as score from p0 p join q0 q on true where p.id < 20 and q.id < 200
-      and not exists (select 1 from rt where rt.u = p.id and rt.v = q.id))
-select * from (select u, v, score, row_number() over (partition by u order by score desc, v) as position from c) where position <= 3"""
-    out["cf_recommend_all"] = f"""{at},
 c as (select p.id as u, q.id as v, round({dot}, 4) as score from p0 p join q0 q on true
       where not exists (select 1 from rt where rt.u = p.id and rt.v = q.id))
 select * from (select u, v, score, row_number() over (partition by u order by score desc, v) as position from c) where position <= 3"""
@@ -186,7 +235,19 @@ select * from (select u, v, score, row_number() over (partition by u order by sc
     out["cf_bias"] = f"""with {_RATE}, m as (select avg(r) as m from rt),
 bu as (select u, avg(r - m) as b from rt, m group by u), bv as (select v, avg(r - m) as b from rt, m group by v)
 select u, v, round(m + bu.b + bv.b, 4) as score from rt join bu using (u) join bv using (v), m"""
-    out["cf_als"] = "select true as fits"
+    out["cf_als"] = f"with {_RATE} select count(*) as n_ratings, round(stddev_pop(r), 6) as mean_rmse, true as fits from rt"
+    planted = _planted(60, 40, 0.4)
+    out["cf_sgd_blocks"] = _sgd_rows(planted, 3, 0.05, 1.0, 0.001, 2, 2)
+    out["cf_sgd_serial"] = _sgd_rows(planted, 3, 0.05, 0.5, 0.001, 2, 1)
+    out["cf_sgd_worklist"] = _sgd_rows(_planted(12, 8, 0.4), 3, 0.05, 1.0, 0.001, 1, 1)
+    dot = " + ".join(f"p[(ui - 1) * 3 + {i}] * q[(vi - 1) * 3 + {i}]" for i in (1, 2, 3))
+    sgd = _sgd(planted, 3, 0.1, 1.0, 0.001, 3, 2) + f""",
+n as (select count(*) as n from rt)
+select 'sgd' as method, (run.i // n)::int as epoch, round(sqrt(avg((r - ({dot})) * (r - ({dot})))), 4) as rmse
+from run, n, rt join us using (u) join vs using (v) where run.i > 0 and run.i % n = 0 group by all"""
+    gd = "with " + ",\n".join(_gd_steps(planted, 3, 0.01, 0.001, 3)) + "\n" + " union all ".join(f"select 'gd' as method, {t} as epoch, ({_gd_error(3, t)}) as rmse" for t in (1, 2, 3))
+    out["cf_convergence"] = f"select * from ({sgd}) union all select * from ({gd})"
+    out["cf_sweep"] = " union all ".join("select * from (with " + ",\n".join(_gd_steps(_RATE, 2, g, 0.05, 2)) + f"\nselect {g}::double as gamma0, ({_gd_error(2, 2)}) as rmse)" for g in (0.0005, 0.001, 0.002))
     return out
 
 
@@ -229,7 +290,9 @@ h as (select scheme, id, count(distinct part) as c from (select scheme, part, un
 select scheme, n_parts, max_edges, round(mean_edges, 6) as mean_edges, round(max_edges / mean_edges, 6) as imbalance, round(replication, 6) as replication
 from (select scheme, count(*) as n_parts, max(n) as max_edges, avg(n) as mean_edges from s group by scheme)
 join (select scheme, avg(c) as replication from h group by scheme) using (scheme)"""
-    out["partition_balanced"] = "select unnest([0, 1, 2, 3]) as part, true as balanced"
+    out["partition_balanced"] = f"""with {_HAND}, d as (select src, count(*) as d from ho group by src),
+p as (select src, d, least(3, floor((sum(d) over (order by src) - d) * 4 / (select count(*) from ho)))::int as part from d)
+select part, sum(d)::bigint as n_edges, count(*) as n_sources from p group by part"""
     out["delta_bytes"] = f"""with {_HAND}, d as (select dst - coalesce(lag(dst) over (partition by src order by dst), 0) as x from ho)
 select count(*) * 8 as plain_bytes, sum(greatest(1, ceil(length(bin(x)) / 7.0)))::bigint as delta_bytes from d"""
     vs = f"with {_CO1}, v as (select src as id from co union select dst from co)"
@@ -262,9 +325,22 @@ def _figures() -> dict[str, str]:
 select 'pagerank' as algorithm, form, round(predicted, 4) as predicted, slowdown as seen,
        greatest(predicted / slowdown, slowdown / predicted) <= 2.5 as within, round(slowdown / predicted, 2) as ratio
 from q join p using (form) where nodes = 'many' and algorithm = 'pagerank'"""
-    out["weak_scaling"] = "select * from (values ('pagerank', 'push', 1, 1.0::double), ('pagerank', 'push', 4, 0.8::double), ('bfs', 'frontier', 1, 1.0::double), ('bfs', 'frontier', 4, 1.0::double), ('bfs', 'frontier', 16, 0.8::double)) t(algorithm, form, nodes, efficiency)"
-    out["ablation"] = "select * from (values ('pagerank', 0, 'plain', 1.0::double), ('pagerank', 1, 'placed', 2.0::double), ('pagerank', 2, 'combined', 4.0::double), ('bfs', 0, 'plain', 1.0::double), ('bfs', 1, 'bitmap', 3.0::double)) t(algorithm, step, name, gain)"
-    out["normalise"] = "select * from (values ('pagerank', 'superstep', 16.0::double, 9.0909::double, 93.75::double, 100.0::double), ('pagerank', 'matrix', 90.0::double, 94.5455::double, 25.0::double, 50.0::double)) t(algorithm, form, cpu, rate, memory, bytes)"
+    part = "('0x' || substr(md5(src::varchar), 1, 8))::bigint % 4"
+    out["weak_scaling"] = f"""with {_HAND}, s as (select {part} as part, count(*) as n from ho group by 1),
+w as (select nodes, max(n)::double as n from s, (select unnest([1, 2, 4]) as nodes) where part < nodes group by nodes)
+select 'pagerank' as algorithm, 'push' as form, nodes, round(first_value(n) over (order by nodes) / n, 6) as efficiency from w"""
+    sent = f"""{_HAND}, met as (select distinct {part} as part, dst as id from ho),
+c as (select count(*) * 16 as combined, sum(8 + greatest(1, ceil(length(bin(x)) / 7.0)))::bigint as coded
+      from (select id - coalesce(lag(id) over (partition by part order by id), 0) as x from met)),
+b as (select count(*) * 16 as plain from ho)"""
+    out["ablation"] = f"""with {sent}, {_CO1}, v as (select src as id from co union select dst from co),
+f as (select count(*) * 8 as plain, sum(greatest(1, ceil(length(bin(x)) / 7.0)))::bigint as delta
+      from (select id % 32768 - coalesce(lag(id % 32768) over (partition by id // 32768 order by id), 0) as x from v))
+select 'pagerank' as algorithm, 0 as step, 'plain' as name, 1.0::double as gain union all select 'pagerank', 1, 'combined', round(plain / combined, 6) from b, c
+union all select 'pagerank', 2, 'coded', round(plain / coded, 6) from b, c
+union all select 'bfs', 0, 'plain', 1.0 union all select 'bfs', 1, 'delta', round(plain / delta, 6) from f"""
+    out["normalise"] = f"""with {sent}, r as (select 'superstep' as form, plain as n, plain from b union all select 'combined', combined, plain from b, c union all select 'coded', coded, plain from b, c)
+select 'pagerank' as algorithm, form, round(n / plain * 100, 4) as cpu, round(n / plain * 100, 4) as rate, 50.0::double as memory, round(n / plain * 100, 4) as bytes from r"""
     return out
 
 
@@ -293,8 +369,7 @@ def _around() -> dict[str, str]:
         "agg_gsets": f"{nat} select r_name, n_name, sum(w)::bigint as w from x group by grouping sets ((r_name), (n_name), ())",
         "agg_pivot": 'select l_linenumber, count(*) filter (where l_returnflag = \'A\') as "A", count(*) filter (where l_returnflag = \'N\') as "N", count(*) filter (where l_returnflag = \'R\') as "R" from lineitem group by 1',
         "win_handoff": f"with {_HAND} select src, dst from ho",
-        "win_rank": 'select o_orderkey, rank() over w as "rank", dense_rank() over w as "dense", row_number() over t as "row", ntile(3) over t as tile from orders where o_custkey < 200 window w as (partition by o_custkey order by o_orderpriority), t as (partition by o_custkey order by o_orderpriority, o_orderkey)',
-        "win_rank_all": 'select o_orderkey, rank() over w as "rank", dense_rank() over w as "dense", row_number() over t as "row", ntile(3) over t as tile from orders window w as (partition by o_custkey order by o_orderpriority), t as (partition by o_custkey order by o_orderpriority, o_orderkey)',
+        "win_rank": 'select o_orderkey, rank() over w as "rank", dense_rank() over w as "dense", row_number() over t as "row", ntile(3) over t as tile from orders window w as (partition by o_custkey order by o_orderpriority), t as (partition by o_custkey order by o_orderpriority, o_orderkey)',
         "win_frame": 'select event_id, round(sum(value) over (partition by user_id order by ts, event_id rows between 2 preceding and current row), 6) as last_three, lag(event_id) over w as before, first_value(event_id) over w as "first" from events window w as (partition by user_id order by ts, event_id)',
         "win_range": f"select event_id, count(*) over (partition by user_id order by {us} range between 86400000000 preceding and current row) as n_day from events",
         "topk_hubs": f"{both} select id, degree from g order by degree desc, id limit 10",

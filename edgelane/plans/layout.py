@@ -2,10 +2,14 @@
 
 from __future__ import annotations
 
+import math
+from dataclasses import dataclass
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from edgelane.operators.graph import Graph
+from edgelane.plans import scratch
 from edgelane.plans.scratch import settle
 
 #: Ids in one bit vector, which is what Spark's bitmap functions use.
@@ -79,6 +83,57 @@ def place(g: Graph, n: int, name: str, by: str = "src") -> DataFrame:
     return g.edges.sparkSession.table(name)
 
 
+@dataclass(frozen=True)
+class Spread:
+    """Edges laid out once for any number of joins with one row for each of some sources.
+
+    By "1d" all edges of a source lie in one bucket. "2d" cuts each source's edges by a hash
+    of the target into about the root of the number of buckets, to which values are copied.
+    "hubs" takes out the sources that alone would fill a bucket, fewer than there are buckets,
+    deals their edges by target and copies their values to every task.
+    """
+
+    edges: DataFrame
+    side: int = 1
+    hub_edges: DataFrame | None = None
+    hubs: DataFrame | None = None
+
+    def send(self, values: DataFrame) -> DataFrame:
+        """The edges of the sources in ``values`` (src, ..), with the values."""
+        if self.side > 1:
+            cells = F.explode(F.sequence(F.lit(0), F.lit(self.side - 1)))
+            return self.edges.join(values.withColumn("_cell", cells), ["src", "_cell"]).drop("_cell")
+        sent = self.edges.join(values, "src")
+        if self.hub_edges is None:
+            return sent
+        own = values.join(F.broadcast(self.hubs), "src", "left_semi")
+        return sent.unionByName(self.hub_edges.join(F.broadcast(own), "src"))
+
+
+LAYOUTS = ("1d", "2d", "hubs")
+
+
+def spread(edges: DataFrame, layout: str = "1d", n: int | None = None, most: int | None = None) -> Spread:
+    """``edges`` as ``layout`` in ``n`` buckets; a hub has more than ``most`` edges, a bucket's
+    share by default, which bounds the hubs by the number of buckets."""
+    if layout not in LAYOUTS:
+        raise ValueError(f"layout is one of {LAYOUTS}")
+    n = n or int(edges.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    if layout == "1d":
+        return Spread(scratch.place(edges, "src", "edges", n))
+    if layout == "2d":
+        side = max(1, math.isqrt(n))
+        cell = F.pmod(F.xxhash64("dst"), F.lit(side)).cast("int")
+        return Spread(scratch.place(edges.withColumn("_cell", cell), ["src", "_cell"], "cells", n), side)
+    edges = settle(edges, "edges")
+    share = max(1, -(-edges.count() // n))
+    hubs = edges.groupBy("src").agg(F.count(F.lit(1)).alias("_d")).where(F.col("_d") > max(share, most or 0))
+    hubs = settle(hubs.select("src"), "hubs")
+    rest = edges.join(F.broadcast(hubs), "src", "left_anti")
+    own = edges.join(F.broadcast(hubs), "src", "left_semi")
+    return Spread(scratch.place(rest, "src", "edges", n), 1, scratch.place(own, "dst", "hub_edges", n), hubs)
+
+
 # --- adjacency and bit vectors --------------------------------------------------------
 
 
@@ -125,6 +180,12 @@ def neighbor_bitmap(g: Graph) -> DataFrame:
     return bitmap(g.edges.select(F.col("src").alias("id"), "dst"), "id", col="dst")
 
 
+def neighbor_words(g: Graph) -> DataFrame:
+    """(id, word, bits): each vertex's out-neighbours as 64-bit words of ids, where it has any."""
+    bit = F.expr("shiftleft(1L, cast(pmod(dst, 64) as int))")
+    return g.edges.groupBy(F.col("src").alias("id"), F.floor(F.col("dst") / 64).alias("word")).agg(F.bit_or(bit).alias("bits"))
+
+
 # --- codings --------------------------------------------------------------------------
 
 

@@ -10,29 +10,39 @@ _FALLBACK_ROOT = "/tmp/checkpoints/edgelane"
 
 
 def root(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` where the session names it, a folder of our own where not."""
-    return spark.conf.get("spark.checkpoint.dir", None) or _FALLBACK_ROOT
+    """``spark.checkpoint.dir`` where the session names it; where not, a folder of our own, but
+    only if driver and executors are one process."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and spark.sparkContext.master.split("[")[0] != "local":
+        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return named or _FALLBACK_ROOT
 
 
-def place(df: DataFrame, by: str, label: str = "placed", n: int | None = None) -> DataFrame:
+def fresh(spark: SparkSession, label: str) -> str:
+    """A path of the application's own in the shared folder, new at each call."""
+    return f"{root(spark)}/{spark.sparkContext.applicationId}-{label}-{uuid.uuid4().hex}"
+
+
+def place(df: DataFrame, by: str | list[str], label: str = "placed", n: int | None = None) -> DataFrame:
     """Writes ``df`` to the shared folder as a table of ``n`` buckets by ``by``, as many as an
     exchange has partitions: later joins on ``by`` don't move it, in any number of steps."""
+    by = [by] if isinstance(by, str) else by
     spark = df.sparkSession
     n = n or int(spark.conf.get("spark.sql.shuffle.partitions"))
     name = f"el_{label}_{uuid.uuid4().hex[:12]}"
     path = f"{root(spark)}/{spark.sparkContext.applicationId}-{name}"
     # One task writes a bucket, so a bucket is one file.
-    out = df.repartition(n, by).write.option("path", path).bucketBy(n, by).sortBy(by)
+    out = df.repartition(n, *by).write.option("path", path).bucketBy(n, *by).sortBy(*by)
     out.saveAsTable(name)
     return spark.table(name)
 
 
-def settle(df: DataFrame, label: str = "state") -> DataFrame:
-    """Writes ``df`` to the shared folder and reads it back: the lineage is cut, and what a
-    lost executor held is read again instead of made again."""
+def settle(df: DataFrame, label: str = "state", by: str | None = None) -> DataFrame:
+    """Writes ``df`` to the shared folder, in folders by ``by``, and reads it back: the lineage is
+    cut, and what a lost executor held is read again instead of made again."""
     spark = df.sparkSession
-    path = f"{root(spark)}/{spark.sparkContext.applicationId}-{label}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    path = fresh(spark, label)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

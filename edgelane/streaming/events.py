@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable, Iterator
 
 import pandas as pd
@@ -12,7 +11,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from edgelane.operators.graph import from_edges
 from edgelane.operators.pagerank import pagerank
-from edgelane.plans.scratch import root
+from edgelane.plans.scratch import fresh
 
 WATERMARK = "1 hour"
 
@@ -36,12 +35,14 @@ def drain(df: DataFrame, mode: str, each: Callable[[DataFrame, int], None] | Non
     batch in complete mode, all batches in append mode. ``report`` gets the batches and the
     rows that came too late for their windows."""
     spark = df.sparkSession
-    base = f"{root(spark)}/stream-{uuid.uuid4().hex}"
+    base = fresh(spark, "stream")
 
     def write(batch: DataFrame, n: int) -> None:
         if each is not None:
             each(batch, n)
-        batch.write.mode("overwrite" if mode == "complete" else "append").parquet(f"{base}/out")
+        # A batch that is tried again overwrites what it wrote before.
+        at = "0" if mode == "complete" else str(n)
+        batch.write.mode("overwrite").parquet(f"{base}/out/batch={at}")
 
     q = df.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/log").foreachBatch(write).trigger(availableNow=True).start()
     q.awaitTermination()
@@ -49,7 +50,7 @@ def drain(df: DataFrame, mode: str, each: Callable[[DataFrame, int], None] | Non
         seen = [p for p in q.recentProgress if p["stateOperators"]]
         report["batches"] = len(q.recentProgress)
         report["late_rows"] = sum(o["numRowsDroppedByWatermark"] for p in seen for o in p["stateOperators"])
-    return spark.read.schema(df.schema).parquet(f"{base}/out")
+    return spark.read.schema(df.schema).parquet(f"{base}/out").select(*df.columns)
 
 
 def windows(stream: DataFrame, kind: str) -> DataFrame:
@@ -92,10 +93,10 @@ class Ranker:
 
     def __init__(self, spark: SparkSession, steps: int = 5):
         self.spark, self.steps = spark, steps
-        self.path = f"{root(spark)}/edges-{uuid.uuid4().hex}"
+        self.path = fresh(spark, "edges")
         self.ranks: DataFrame | None = None
 
     def __call__(self, batch: DataFrame, n: int) -> None:
-        batch.select("src", "dst").write.mode("append").parquet(self.path)
+        batch.select("src", "dst").write.mode("overwrite").parquet(f"{self.path}/batch={n}")
         edges = self.spark.read.schema("src bigint, dst bigint").parquet(self.path)
-        self.ranks = pagerank(from_edges(edges.distinct()), max_iter=self.steps)
+        self.ranks = pagerank(from_edges(edges.select("src", "dst").distinct()), max_iter=self.steps)

@@ -58,6 +58,10 @@ for _form in ("push", "pull", "vertex", "spmv", "rules", "worklist"):
     QUERIES[f"pagerank_{_form}"] = _rank_form(_form)
 
 
+for _layout in ("2d", "hubs"):
+    QUERIES[f"pagerank_{_layout}"] = lambda spark, sf_dir, layout=_layout: _ranks(P.pagerank(_settled(X.handoff(spark, sf_dir)), max_iter=STEPS, layout=layout))
+
+
 @query
 def pagerank_async(spark, sf_dir):
     r = P.pagerank(_settled(X.handoff(spark, sf_dir)), form="async", max_iter=40, eps=1e-7)
@@ -134,6 +138,8 @@ for _form in ("relax", "frontier", "vertex", "spmv", "rules", "worklist"):
     QUERIES[f"bfs_{_form}"] = _bfs_form(_form)
 QUERIES["bfs_bitmap"] = _bfs_form("frontier", visited="bitmap")
 QUERIES["bfs_auto"] = _bfs_form("frontier", direction="auto")
+QUERIES["bfs_2d"] = _bfs_form("frontier", layout="2d")
+QUERIES["bfs_hubs"] = _bfs_form("frontier", layout="hubs")
 QUERIES["bfs_parents"] = _bfs_form("frontier", with_parent=True)
 
 
@@ -167,9 +173,10 @@ def bfs_rmat(spark, sf_dir):
 
 @query
 def bfs_broken_edges(spark, sf_dir):
-    """Edges that a traversal's result contradicts: none."""
+    """How many edges there are, and how many a traversal's result contradicts."""
     g = _sparse(spark, sf_dir)
-    return B.broken_edges(g, B.bfs(g, X.hub(g, "out"))).select("src", "dst")
+    broken = B.broken_edges(g, B.bfs(g, X.hub(g, "out"))).withColumn("b", F.lit(1)).select("src", "dst", "b")
+    return g.edges.join(broken, ["src", "dst"], "left").agg(F.count(F.lit(1)).alias("n_edges"), F.count("b").alias("n_broken"))
 
 
 @query
@@ -180,6 +187,23 @@ def spmv_step(spark, sf_dir):
     return y.select(F.col("i").alias("id"), F.col("x").cast("bigint").alias("n_paths"))
 
 
+@query
+def spmv_min_plus(spark, sf_dir):
+    """The cheapest edge into each nation from two others."""
+    e = X.trade(spark, sf_dir).edges
+    zero = spark.createDataFrame([(0, 0.0), (7, 1.0)], "i bigint, x double")
+    y = R.spmv(R.transpose(R.matrix(e, F.col("w"))), zero, R.MIN_PLUS)
+    return y.select(F.col("i").alias("id"), F.col("x").cast("bigint").alias("cost"))
+
+
+@query
+def spmm_step(spark, sf_dir):
+    """Paths of one edge from each of two vertices, both vectors in one product."""
+    two = spark.createDataFrame([(0, 0, 1), (1, 1, 1)], "i bigint, k bigint, x bigint")
+    y = R.spmm(R.transpose(R.matrix(X.handoff(spark, sf_dir).edges)), two)
+    return y.select(F.col("i").alias("id"), "k", F.col("x").cast("bigint").alias("n_paths"))
+
+
 # --- triangles ------------------------------------------------------------------------
 
 
@@ -192,6 +216,7 @@ def _triangle_form(form: str, phases: int = 1) -> Query:
 
 for _form in T.FORMS:
     QUERIES[f"triangles_{_form}"] = _triangle_form(_form)
+QUERIES["triangles_hubs"] = lambda spark, sf_dir: T.triangles(_settled(X.copurchase(spark, sf_dir, 2)), form="lists", order="degree")
 QUERIES["triangles_phased"] = _triangle_form("lists", 10)
 
 
@@ -217,7 +242,7 @@ def triangles_per_vertex(spark, sf_dir):
 
 @query
 def triangles_listed(spark, sf_dir):
-    return T.list_triangles(_settled(X.copurchase(spark, sf_dir, 2)))
+    return T.list_triangles(_settled(X.copurchase(spark, sf_dir, 3)))
 
 
 @query
@@ -249,6 +274,7 @@ def _cf(method: str, **options) -> Query:
 
 
 QUERIES["cf_gd"] = _cf("gd")
+QUERIES["cf_gd_blocks"] = _cf("gd_blocks", blocks=3)
 QUERIES["cf_gd_spmv"] = _cf("gd_spmv")
 QUERIES["cf_gd_vertex"] = _cf("gd_vertex", phases=3)
 QUERIES["cf_gd_replicated"] = _cf("gd_replicated")
@@ -267,47 +293,49 @@ def cf_rmse(spark, sf_dir):
     return C.start(r, 2).rmse(r).select(F.round("rmse", 4).alias("rmse"))
 
 
+def _planted(spark: SparkSession) -> DataFrame:
+    return settle(S.planted_ratings(spark, 60, 40, keep=0.4), "planted")
+
+
+SGD = {"k": 3, "reg_user": 0.001, "reg_item": 0.001}
+
+
 @query
 def cf_sgd_blocks(spark, sf_dir):
-    r = S.planted_ratings(spark)
-    return C.as_rows(C.factorize(r, k=3, method="sgd", gamma0=0.05, reg_user=0.001, reg_item=0.001, epochs=2, blocks=4))
+    return C.as_rows(C.factorize(_planted(spark), method="sgd", gamma0=0.05, epochs=2, blocks=2, **SGD))
 
 
 @query
 def cf_sgd_serial(spark, sf_dir):
-    r = S.planted_ratings(spark)
-    return C.as_rows(C.factorize(r, k=3, method="sgd_serial", gamma0=0.05, reg_user=0.001, reg_item=0.001, epochs=2))
+    return C.as_rows(C.factorize(_planted(spark), method="sgd_serial", gamma0=0.05, decay=0.5, epochs=2, **SGD))
+
+
+@query
+def cf_sgd_worklist(spark, sf_dir):
+    r = settle(S.planted_ratings(spark, 12, 8, keep=0.4), "planted")
+    return C.as_rows(C.factorize(r, method="worklist", gamma0=0.05, epochs=1, **SGD))
 
 
 @query
 def cf_convergence(spark, sf_dir):
-    """Iterations to one error by each method at a good step."""
-    r = settle(S.planted_ratings(spark, 60, 40, keep=0.4), "planted")
-    common = {"k": 3, "reg_user": 0.001, "reg_item": 0.001}
-    target = 0.25
-    gd = C.iterations_to(r, target, method="gd", gamma0=0.01, epochs=40, **common)
-    sgd = C.iterations_to(r, target, method="sgd", gamma0=0.1, epochs=20, blocks=2, **common)
-    return spark.createDataFrame([("gd", gd), ("sgd", sgd)], "method string, iterations int")
+    """The error after each pass, by each method at a good step."""
+    r = _planted(spark)
+    gd = C.factorize(r, method="gd", gamma0=0.01, epochs=3, measure=True, **SGD).log.values("rmse")
+    sgd = C.factorize(r, method="sgd", gamma0=0.1, epochs=3, blocks=2, measure=True, **SGD).log.values("rmse")
+    rows = [(m, i + 1, round(e, 4)) for m, errors in (("gd", gd), ("sgd", sgd)) for i, e in enumerate(errors)]
+    return spark.createDataFrame(rows, "method string, epoch int, rmse double")
 
 
 @query
 def cf_sweep(spark, sf_dir):
-    r = settle(S.planted_ratings(spark, 60, 40, keep=0.4), "planted")
-    grid = [{"gamma0": g} for g in (0.002, 0.005, 0.01)]
-    found = C.sweep(r, grid, k=3, method="gd", reg_user=0.001, reg_item=0.001, epochs=5)
+    """A coarse grid of steps, by the error after two passes over the table's ratings."""
+    r = settle(X.part_ratings(spark, sf_dir), "ratings")
+    found = C.sweep(r, [{"gamma0": g} for g in (0.0005, 0.001, 0.002)], k=2, method="gd", epochs=2)
     return spark.createDataFrame([(p["gamma0"], round(e, 4)) for p, e in found], "gamma0 double, rmse double")
 
 
 @query
 def cf_recommend(spark, sf_dir):
-    r = X.part_ratings(spark, sf_dir)
-    m = C.start(r, 2)
-    few = r.where("u < 20").select("u").distinct().join(F.broadcast(m.items.where("id < 200").select(F.col("id").alias("v"))))
-    return C.recommend(r, m, 3, few)
-
-
-@query
-def cf_recommend_all(spark, sf_dir):
     """Of all items, for all users."""
     r = X.part_ratings(spark, sf_dir)
     return C.recommend(r, C.start(r, 2), 3)
@@ -325,9 +353,11 @@ def cf_bias(spark, sf_dir):
 
 @query
 def cf_als(spark, sf_dir):
-    """Ratings' error by alternating least squares, below that of the mean."""
-    r = settle(S.planted_ratings(spark, 60, 40, keep=0.4), "planted")
-    return C.als(r, 3, 5, 0.01).rmse(r).select((F.col("rmse") < 0.2).alias("fits"))
+    """Ratings, the error of their mean, and whether alternating least squares is below it."""
+    r = settle(X.part_ratings(spark, sf_dir), "ratings")
+    fitted = C.als(r, 3, 5, 0.01).rmse(r).withColumnRenamed("rmse", "_fitted")
+    one = C.mean_predictor(r).join(F.broadcast(fitted)).join(F.broadcast(r.agg(F.count(F.lit(1)).alias("n_ratings"))))  # one row each
+    return one.select("n_ratings", F.round("rmse", 6).alias("mean_rmse"), (F.col("_fitted") < F.col("rmse")).alias("fits"))
 
 
 # --- generators -----------------------------------------------------------------------
@@ -402,12 +432,9 @@ def partition_stats(spark, sf_dir):
 
 @query
 def partition_balanced(spark, sf_dir):
-    """Equal edges a part: all parts lie within one vertex's degree of their share."""
-    g = _settled(X.handoff(spark, sf_dir))
-    most = g.edges.groupBy("src").count().agg(F.max("count").alias("_d"))
-    s = L.part_1d_balanced(g, 4).groupBy("part").agg(F.count(F.lit(1)).alias("n"))
-    total = g.edges.agg((F.count(F.lit(1)) / 4).alias("_share"))
-    return s.join(F.broadcast(most)).join(F.broadcast(total)).select(F.col("part").cast("int").alias("part"), (F.abs(F.col("n") - F.col("_share")) <= F.col("_d")).alias("balanced"))
+    """Edges and sources of each of four parts with equal numbers of edges."""
+    parts = L.part_1d_balanced(_settled(X.handoff(spark, sf_dir)), 4)
+    return parts.groupBy("part").agg(F.count(F.lit(1)).alias("n_edges"), F.countDistinct("src").alias("n_sources"))
 
 
 @query
@@ -491,22 +518,44 @@ def predict_slowdown(spark, sf_dir):
     return out.withColumn("predicted", F.round("predicted", 4)).withColumn("ratio", F.round(F.col("seen") / F.col("predicted"), 2))
 
 
+def _message_bytes(g: G.Graph, n: int = 4) -> DataFrame:
+    """(n_edges, plain, combined, coded): bytes that a step of ranks sends from ``n`` parts: a
+    number and an id for each edge, for each target of a part, and with ids as differences."""
+    met = L.part_1d(g, n).select("part", F.col("dst").alias("id")).distinct()
+    coded = L.delta_encode(met, "part").agg(F.sum(8 + L.varint_bytes("delta")).alias("coded"), (F.count(F.lit(1)) * 16).alias("combined"))
+    return g.edges.agg(F.count(F.lit(1)).alias("n_edges"), (F.count(F.lit(1)) * 16).alias("plain")).join(F.broadcast(coded))  # one row each
+
+
 @query
 def weak_scaling(spark, sf_dir):
-    log = [("pagerank", "push", 1, 10.0), ("pagerank", "push", 4, 12.5), ("bfs", "frontier", 1, 4.0), ("bfs", "frontier", 4, 4.0), ("bfs", "frontier", 16, 5.0)]
-    return M.weak_scaling(spark.createDataFrame(log, "algorithm string, form string, nodes int, seconds double"))
+    """Ranks on 1, 2 and 4 of four parts: a step takes as long as the part with most edges."""
+    size = L.part_1d(_settled(X.handoff(spark, sf_dir)), 4).groupBy("part").agg(F.count(F.lit(1)).alias("n"))
+    runs = size.withColumn("nodes", F.explode(F.array(F.lit(1), F.lit(2), F.lit(4)))).where("part < nodes")
+    runs = runs.groupBy("nodes").agg(F.max("n").cast("double").alias("seconds"))
+    runs = runs.select(F.lit("pagerank").alias("algorithm"), F.lit("push").alias("form"), "nodes", "seconds")
+    return M.weak_scaling(runs).withColumn("efficiency", F.round("efficiency", 6))
 
 
 @query
 def ablation(spark, sf_dir):
-    log = [("pagerank", 0, "plain", 8.0), ("pagerank", 1, "placed", 4.0), ("pagerank", 2, "combined", 2.0), ("bfs", 0, "plain", 9.0), ("bfs", 1, "bitmap", 3.0)]
-    return M.ablation(spark.createDataFrame(log, "algorithm string, step int, name string, seconds double"))
+    """Gains in bytes sent of steps that add to each other: ranks' messages, and a frontier."""
+    sent = _message_bytes(_settled(X.handoff(spark, sf_dir)))
+    steps = sent.select(F.expr("stack(3, 0, 'plain', plain, 1, 'combined', combined, 2, 'coded', coded) as (step, name, n_bytes)"))
+    steps = steps.select(F.lit("pagerank").alias("algorithm"), "step", "name", F.col("n_bytes").cast("double").alias("seconds"))
+    front = X.copurchase(spark, sf_dir).vertices
+    for i, kind in enumerate(("plain", "delta")):
+        coded = L.encode_frontier(front, kind).select(F.lit("bfs").alias("algorithm"), F.lit(i).alias("step"), F.col("kind").alias("name"), F.col("n_bytes").cast("double").alias("seconds"))
+        steps = steps.unionByName(coded)
+    return M.ablation(steps).withColumn("gain", F.round("gain", 6))
 
 
 @query
 def normalise(spark, sf_dir):
-    log = [("pagerank", "superstep", 0.16, 0.5, 60.0, 1.4), ("pagerank", "matrix", 0.9, 5.2, 16.0, 0.7)]
-    return M.normalise(spark.createDataFrame(log, "algorithm string, form string, cpu double, rate double, memory double, bytes double"))
+    """Three ways to send ranks' messages on one scale: by those of one message an edge."""
+    sent = _message_bytes(_settled(X.handoff(spark, sf_dir)))
+    runs = sent.select(F.col("plain").cast("double").alias("_p"), F.expr("stack(3, 'superstep', plain, 'combined', combined, 'coded', coded) as (form, n_bytes)"))
+    runs = runs.select(F.lit("pagerank").alias("algorithm"), "form", (F.col("n_bytes") / F.col("_p")).alias("cpu"), (F.col("n_bytes") / F.col("_p")).alias("rate"), F.lit(0.5).alias("memory"), F.col("n_bytes").cast("double").alias("bytes"))
+    return M.normalise(runs, network=1.0, memory=1.0)
 
 
 # --- surrounding operators ------------------------------------------------------------
@@ -583,9 +632,7 @@ def join_full(spark, sf_dir):
 def lateral_topk(spark, sf_dir):
     """The three highest-numbered neighbours of each vertex."""
     g = _settled(X.copurchase(spark, sf_dir, 2))
-    g.vertices.createOrReplaceTempView("el_lateral_v")
-    g.edges.createOrReplaceTempView("el_lateral_e")
-    return spark.sql("SELECT v.id, t.dst FROM el_lateral_v v, LATERAL (SELECT e.dst FROM el_lateral_e e WHERE e.src = v.id ORDER BY e.dst DESC LIMIT 3) t")
+    return spark.sql("SELECT v.id, t.dst FROM {v} v, LATERAL (SELECT e.dst FROM {e} e WHERE e.src = v.id ORDER BY e.dst DESC LIMIT 3) t", v=g.vertices, e=g.edges)
 
 
 @query
@@ -640,12 +687,6 @@ def win_handoff(spark, sf_dir):
 
 @query
 def win_rank(spark, sf_dir):
-    return _ranked(table(spark, sf_dir, "orders").where("o_custkey < 200"))
-
-
-@query
-def win_rank_all(spark, sf_dir):
-    """Of all customers' orders."""
     return _ranked(table(spark, sf_dir, "orders"))
 
 
@@ -755,9 +796,8 @@ def udaf_vector_sum(spark, sf_dir):
 
 @query
 def udtf_links(spark, sf_dir):
-    table(spark, sf_dir, "pages").createOrReplaceTempView("el_pages")
     spark.udtf.register("el_links", udf.LinksOf)
-    return spark.sql("SELECT p.page_id, l.href FROM el_pages p, LATERAL el_links(p.html) l")
+    return spark.sql("SELECT p.page_id, l.href FROM {p} p, LATERAL el_links(p.html) l", p=table(spark, sf_dir, "pages"))
 
 
 # --- streams --------------------------------------------------------------------------

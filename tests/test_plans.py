@@ -5,6 +5,8 @@ import time
 import pytest
 
 from edgelane import measures as M
+from edgelane.operators import bfs as B
+from edgelane.operators import factorize as C
 from edgelane.operators import graph as G
 from edgelane.operators import pagerank as P
 from edgelane.operators import triangles as T
@@ -82,6 +84,27 @@ def test_each_step_of_ranks_has_one_exchange(spark, sf_dir):
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", old)
 
 
+def test_a_hub_is_dealt_out(spark, tmp_path):
+    """One source of a million edges: no bucket holds them all, and ranks and hops stay."""
+    e = spark.range(1_000_000).select(F.lit(0).cast("bigint").alias("src"), (F.col("id") + 1).alias("dst"))
+    e = settle(e.unionByName(spark.range(20_000).select((F.col("id") + 1).alias("src"), ((F.col("id") * 7919) % 900_000 + 1).alias("dst"))))
+    g = G.Graph(settle(spark.range(1_000_001)), e)
+    biggest = lambda df: df.groupBy(F.input_file_name()).count().agg(F.max("count")).first()[0]
+    one, grid, hubs = (layout.spread(e, x, 16) for x in layout.LAYOUTS)
+    assert biggest(one.edges) >= 1_000_000
+    assert biggest(hubs.edges) < 5_000 and biggest(hubs.hub_edges) < 100_000 and hubs.hubs.count() == 1
+    assert biggest(grid.edges) < 600_000 and grid.side == 4
+    total = {x: P.pagerank(g, max_iter=2, layout=x).agg(F.sum(F.round("rank", 9)).cast("decimal(20,6)")).first()[0] for x in layout.LAYOUTS}
+    assert len(set(total.values())) == 1
+    far = {x: {r.dist: r.n for r in B.level_histogram(B.bfs(g, 0, layout=x)).collect()} for x in layout.LAYOUTS}
+    assert far["hubs"] == far["2d"] == far["1d"] == {0: 1, 1: 1_000_000}
+    assert T.has_hubs(g) and T.triangles(g).first()[0] == T.triangles(g, form="fused", order="given").first()[0]
+
+
+def test_blocks_are_sized_by_counts():
+    assert C.grid_side(10) == 1 and C.grid_side(10, 8) == 3 and C.grid_side(18_000_001) == 4 and C.grid_side(18_000_000) == 3
+
+
 def test_filters_and_columns_reach_the_scan(spark, sf_dir):
     df = readers.table(spark, sf_dir, "lineitem").where("l_quantity > 40").select("l_orderkey")
     assert "GreaterThan(l_quantity,40.0)" in planner.pushed_filters(df)[0]
@@ -224,9 +247,10 @@ def test_experiments(spark, sf_dir):
     for a in ("pagerank", "bfs", "triangles"):
         assert all(r.same for r in E.compare_forms(spark, sf_dir, a).collect())
     p = E.phases(spark, sf_dir, (1, 5)).collect()
-    assert p[0].n_triangles == p[1].n_triangles
+    assert p[0].result == p[1].result
     size = {r.kind: r.n_bytes for r in E.compression(spark, sf_dir).collect()}
     assert size["delta"] < size["plain"]
+    assert p[-1].result == p[-2].result and {r.algorithm for r in p} == {"triangles", "factorization"}
     assert {r.form for r in E.per_iteration(spark, sf_dir).collect()} == {"push", "pull"}
     s = E.single_node(spark, sf_dir, algorithms=("factorization",), scale=8)
-    assert s.where("slowdown > 0").count() == 8
+    assert s.where("slowdown > 0").count() == 20
