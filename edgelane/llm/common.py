@@ -6,12 +6,12 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.errors import AnalysisException
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from edgelane.plans.scratch import settle
+from edgelane.plans.scratch import fresh, settle
 
-__all__ = ["ROW", "WORD", "key_text", "n_words", "pick_name", "row_keyed", "settle", "sliced", "table"]
+__all__ = ["ROW", "WORD", "fresh", "key_text", "n_words", "numbered", "pick_name", "repeated", "row_keyed", "settle", "sliced", "spared", "table"]
 
 #: A word: a run of anything but the six ASCII white-space characters.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -48,9 +48,42 @@ def pick_name(df: DataFrame, wanted: str) -> str:
     return name
 
 
+#: Repeats of a row that are listed at once.
+REPEATS = 10_000
+
+
+def repeated(df: DataFrame, n: str, at: str) -> DataFrame:
+    """``df`` with ``n`` rows for each, numbered by ``at`` from 0. Numbers are listed by
+    chunks, so that no row holds a list as long as its repeats."""
+    first, m = F.col(at) * REPEATS, F.col(n)
+    df = df.withColumn(at, F.explode(F.sequence(F.lit(0).cast("long"), F.floor((m - 1) / REPEATS).cast("long"))))
+    return df.withColumn(at, F.explode(F.sequence(first, F.least(first + REPEATS, m) - 1)))
+
+
+def numbered(df: DataFrame, order: list[Column], name: str) -> DataFrame:
+    """``df`` with ``name``, its rows' places from 1 in the ``order``. Ranges of rows are
+    numbered by themselves, after as many as the ranges before them have; only the ranges'
+    counts meet in one task."""
+    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = df.repartitionByRange(n, *order).withColumn("_part", F.spark_partition_id())
+    rows = settle(rows, "ranges")
+    before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+    parts = rows.groupBy("_part").agg(F.count(F.lit(1)).alias("_m"))
+    parts = parts.select("_part", F.coalesce(F.sum("_m").over(before), F.lit(0)).alias("_from"))
+    place = F.row_number().over(Window.partitionBy("_part").orderBy(*order))
+    rows = rows.withColumn(name, place).join(F.broadcast(parts), "_part")
+    return rows.withColumn(name, F.col(name) + F.col("_from")).drop("_part", "_from")
+
+
 ROW = ["_el_file", "_el_at"]
 
 
+def spared(df: DataFrame, names: list[str]) -> DataFrame:
+    """``df`` with columns of these names under others; ``toDF`` gives their own back."""
+    taken = {n.lower() for n in names}
+    return df.toDF(*[pick_name(df, f"{c}_own") if c.lower() in taken else c for c in df.columns])
+
+
 def row_keyed(df: DataFrame) -> DataFrame:
     """``df`` with the columns ``ROW``, which name its file and its place there. They tell
     repeated rows apart and are the same in every scan, after a lost task too. What isn't

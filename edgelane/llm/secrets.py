@@ -12,12 +12,13 @@ NULL paths are kept; extra columns are ignored. All of it is DataFrame work.
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import settle
+from edgelane.llm.common import fresh
 from edgelane.llm.spans import find_spans, literal
 
 
@@ -39,16 +40,19 @@ RULES: tuple[Rule, ...] = (
     Rule("assign", _ASSIGN, r"(?i)(?:password|passwd|secret|token|api_?key)[\"'\x20]*[:=]", f"length(regexp_extract(m, {literal(_ASSIGN)}, 2)) >= 6"),
     Rule("access", r"AKIA[A-Z0-9]++", "AKIA", "length(m) >= 20"),
     Rule("hex", r"[0-9a-f]{24,}+"),
-    Rule("pem", r"-----BEGIN [A-Z ]{0,20}PRIVATE KEY-----[A-Za-z0-9+/=\s]++(?:-----END [A-Z ]{0,20}PRIVATE KEY-----)?", "PRIVATE KEY", None, False),
+    Rule("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----[A-Za-z0-9+/=\s]++(?:-----END [A-Z ]*PRIVATE KEY-----)?", "PRIVATE KEY", None, False),
     Rule("jwt", r"eyJ[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]{8,}+\.[A-Za-z0-9_-]{8,}+", "eyJ", None, False),
     Rule("prefixed", r"(?:gh[pousr]_[A-Za-z0-9]{36,}+|xox[abprs]-[A-Za-z0-9-]{10,}+|sk_live_[A-Za-z0-9]{16,}+)", "gh[pousr]_|xox[abprs]-|sk_live_", None, False),
 )
 RULE_VERSION = "2"
 
 
+_BLOB = "blob"
+
+
 def content_address(versions: DataFrame, text: str = "text") -> DataFrame:
-    """Adds ``blob``, the address of the version's bytes."""
-    return versions.withColumn("blob", F.sha2(F.coalesce(F.col(text), F.lit("")), 256))
+    """Adds ``blob``, the address of the version's bytes; a column of that name goes."""
+    return versions.withColumn(_BLOB, F.sha2(F.coalesce(F.col(text), F.lit("")), 256))
 
 
 def unseen_blobs(
@@ -79,35 +83,30 @@ def join_back(addressed: DataFrame, findings: DataFrame, path: str) -> DataFrame
 
 
 class SecretLedger:
-    """Scanned pairs and findings as two Parquet tables below ``root``, which must be
-    a folder that all executors share."""
+    """A Parquet table ``findings`` below ``root``, a folder that all executors share: a row for
+    each scanned pair of blob and rule version. A pair's row holds what was found, so a run that
+    dies leaves no pair marked without its findings."""
 
-    def __init__(self, spark: SparkSession, root: str):
-        self.spark, self.root = spark, root
+    SCHEMA = "blob string, rule_version string, run string, found array<struct<s:int,k:int,e:int,kind:string>>"
 
-    def _read(self, name: str, schema: str) -> DataFrame:
-        # An empty write first makes the folder readable on any store.
-        empty = self.spark.range(0).select(F.from_json(F.lit(None), schema).alias("r")).select("r.*")
-        empty.write.mode("append").parquet(f"{self.root}/{name}")
-        return self.spark.read.schema(schema).parquet(f"{self.root}/{name}")
+    def __init__(self, spark: SparkSession, root: str):
+        self.spark, self.path = spark, f"{root}/findings"
+        # An empty write makes the folder readable on any store, and keeps what it holds.
+        spark.createDataFrame([], self.SCHEMA).write.mode("append").parquet(self.path)
 
-    _FINDINGS = "blob string, rule_version string, found array<struct<s:int,k:int,e:int,kind:string>>"
+    def rows(self) -> DataFrame:
+        return self.spark.read.schema(self.SCHEMA).parquet(self.path)
 
     def update(self, versions: DataFrame, text: str = "text", rules: tuple[Rule, ...] = RULES, rule_version: str = RULE_VERSION) -> int:
-        """Scans what is new and appends it; returns how many blobs that were.
-
-        Findings are written before the mark that their blob was scanned is read
-        again: both are one table, so a run that dies leaves no mark without findings.
-        """
-        seen = self._read("findings", self._FINDINGS)
-        new = scan(unseen_blobs(content_address(versions, text), seen, rule_version, text), rules)
-        new = settle(new.withColumn("rule_version", F.lit(rule_version)), "secrets")
-        new.select("blob", "rule_version", "found").write.mode("append").parquet(f"{self.root}/findings")
-        return new.count()
+        """Scans the pairs that the ledger lacks and appends them; returns how many those were."""
+        run = uuid.uuid4().hex
+        new = scan(unseen_blobs(content_address(versions, text), self.rows(), rule_version, text), rules)
+        new = new.select(_BLOB, F.lit(rule_version).alias("rule_version"), F.lit(run).alias("run"), "found")
+        new.write.mode("append").parquet(self.path)
+        return self.rows().where(F.col("run") == run).count()
 
     def findings(self, rule_version: str = RULE_VERSION) -> DataFrame:
-        found = self._read("findings", self._FINDINGS)
-        return found.where(F.col("rule_version") == rule_version).select("blob", "found")
+        return self.rows().where(F.col("rule_version") == rule_version).select(_BLOB, "found")
 
 
 def _spelled(spans: str) -> str:
@@ -127,10 +126,12 @@ def digest(rows: DataFrame, rules: tuple[Rule, ...] = RULES) -> DataFrame:
     )
 
 
-def scan_documents(docs: DataFrame) -> DataFrame:
-    """First run of a ledger over ``docs``, with document ids as paths."""
-    addressed = content_address(docs.select("doc_id", "text"))
-    # Written, as a ledger is: the join back has plain exchanges on both sides, and a blob that
+def scan_documents(docs: DataFrame, ledger: SecretLedger | None = None) -> DataFrame:
+    """The digest of the secrets query: a run over ``docs``, with document ids as paths, of
+    ``ledger``, by default a new one in the shared folder."""
+    paths = docs.select("doc_id", "text")
+    ledger = ledger or SecretLedger(docs.sparkSession, fresh(docs.sparkSession, "ledger"))
+    ledger.update(paths)
+    # The ledger is a table: the join back has plain exchanges on both sides, and a blob that
     # many paths share is a skewed key that gets split.
-    findings = settle(scan(unseen_blobs(addressed, None, RULE_VERSION)), "findings")
-    return digest(join_back(addressed, findings, "doc_id"))
+    return digest(join_back(content_address(paths), ledger.findings(), "doc_id"))
