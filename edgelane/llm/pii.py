@@ -1,8 +1,9 @@
 """Personal data: spans proposed generously, judged by boosted trees.
 
 Regular expressions propose spans of many kinds, which may overlap. Boosted trees score
-each by its format and by the words around it, and a threshold of its kind, calibrated on
-held-out examples, decides. Spans of the base kinds that pass their own format test are
+each by its format and by the words around it; a logistic fit on examples that the trees
+didn't see turns their sum into a probability, and a span passes from the threshold of its
+kind on, the least at which enough of the unseen examples are right. Spans of the base kinds that pass their own format test are
 always kept; the trees decide on the others.
 
 The trees are fitted to examples that this module makes from a seed, ``N_EXAMPLES`` of
@@ -21,6 +22,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgelane.llm.common import pick_name
 from edgelane.llm.spans import find_spans, literal
 
 #: Bound of the examples that the trees are fitted to and calibrated on.
@@ -54,7 +56,7 @@ GENERATORS: tuple[Generator, ...] = (
     Generator("ip", r"(?:\G|(?<![0-9]))[0-9]++\.[0-9]++\.[0-9]++\.[0-9]++", r"[0-9]\.[0-9]", "forall(split(x.m, '[.]'), p -> coalesce(try_cast(nullif(trim(LEADING '0' FROM p), '') as int), if(length(trim(LEADING '0' FROM p)) > 3, 999, 0)) <= 255)", True),
     Generator("card", r"[0-9](?:[\x20-]?[0-9]){15,}+", None, f"length({_DIGITS}) between 16 and 19 and {_LUHN.replace('D', _DIGITS)}", True),
     Generator("phone", r"\+[0-9][\x20().0-9-]+[0-9]", r"\+[0-9]", f"length({_DIGITS}) between 8 and 15", True),
-    Generator("email_spelled", r"[A-Za-z0-9._%+-]{1,64}+\x20?[\[({]at[\])}]\x20?[A-Za-z0-9-]{1,63}+(?:\x20?(?:[\[({]dot[\])}]|\.)\x20?[A-Za-z0-9-]{1,63}+)++", r"[\[({]at[\])}]", "true", False),
+    Generator("email_spelled", r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++\x20?[\[({]at[\])}]\x20?[A-Za-z0-9-]++(?:\x20?(?:[\[({]dot[\])}]|\.)\x20?[A-Za-z0-9-]++)++", r"[\[({]at[\])}]", "true", False),
     Generator("phone_local", r"(?<![0-9A-Za-z+.-])\(?[0-9]{2,5}\)?[\x20./-][0-9]{2,4}[\x20.-][0-9]{2,5}(?![.]?[0-9A-Za-z-])", None, "true", False),
     Generator("national_id", r"(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z-])", None, "true", False),
     Generator("iban", r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}(?:\x20?[A-Z0-9]{4}){3,7}+(?:\x20?[A-Z0-9]{1,3})?(?![0-9A-Za-z])", "[A-Z]{2}[0-9]{2}", "true", False),
@@ -192,15 +194,38 @@ def _tree_sql(tree: Tree | float, names: list[str]) -> str:
 @dataclass(frozen=True)
 class Model:
     trees: tuple
-    #: Least log odds for each generator's place.
+    #: Slope and offset that make a sum of trees the log odds of unseen examples.
+    scale: tuple[float, float]
+    #: Least probability for each generator's place.
     thresholds: dict[int, float]
 
-    def passes(self) -> str:
+    def probability(self, row) -> float:
+        return 1 / (1 + math.exp(-(self.scale[0] * sum(_value(t, row) for t in self.trees) + self.scale[1])))
+
+    def probability_sql(self) -> str:
         """SQL over a candidate x with its features in x.f."""
         names = [f"x.f[{i}]" for i in range(len(FEATURES))]
         total = " + ".join(_tree_sql(t, names) for t in self.trees)
+        return f"(1 / (1 + exp(-({self.scale[0]!r}D * ({total}) + {self.scale[1]!r}D))))"
+
+    def passes(self) -> str:
         least = " ".join(f"when {k} then {v!r}D" for k, v in sorted(self.thresholds.items()))
-        return f"({total}) >= case x.k {least} else 1e9D end"
+        return f"{self.probability_sql()} >= case x.k {least} else 2D end"
+
+
+def calibrate(sums: list[float], y: list[int]) -> tuple[float, float]:
+    """Slope and offset of the logistic curve through sums of trees, by Newton's steps."""
+    a, b = 1.0, 0.0
+    for _ in range(50):
+        p = [1 / (1 + math.exp(-max(-30.0, min(30.0, a * s + b)))) for s in sums]
+        w = [q * (1 - q) + 1e-9 for q in p]
+        ga, gb = sum((t - q) * s for s, t, q in zip(sums, y, p, strict=True)) - 1e-3 * a, sum(t - q for t, q in zip(y, p, strict=True))
+        haa, hab, hbb = sum(v * s * s for s, v in zip(sums, w, strict=True)) + 1e-3, sum(v * s for s, v in zip(sums, w, strict=True)), sum(w)
+        det = haa * hbb - hab * hab
+        if det <= 1e-12:
+            break
+        a, b = a + (hbb * ga - hab * gb) / det, b + (haa * gb - hab * ga) / det
+    return a, b
 
 
 def with_features(array: str) -> str:
@@ -210,52 +235,56 @@ def with_features(array: str) -> str:
 
 
 def fit(spark: SparkSession, n: int = N_EXAMPLES) -> Model:
-    """Fits on half of the examples, sets each kind's threshold on the other half."""
+    """Fits trees on half of the examples; the other half sets the curve and the thresholds."""
     values = ", ".join(f"({literal(t)}, {literal(m)}, {y})" for t, m, y in examples(n))
     made = spark.sql(f"select * from values {values} as t(text, span, y)")
     extra = f"filter({candidates()}, x -> x.m = span and x.k >= {sum(g.base for g in GENERATORS)})"
     rows = made.select(F.expr(f"inline({with_features(extra)})"), "y", "text").select("k", "f", "y", "text").collect()
     rows.sort(key=lambda r: (r.text, r.k))
     train, held = rows[0::2], rows[1::2]
-    trees = boost([list(r.f) for r in train], [r.y for r in train])
-    thresholds = {}
+    trees = tuple(boost([list(r.f) for r in train], [r.y for r in train]))
+    scale = calibrate([sum(_value(t, r.f) for t in trees) for r in held], [r.y for r in held])
+    model = Model(trees, scale, {})
     for k, g in enumerate(GENERATORS):
         if g.base:
             continue
-        scored = sorted(((sum(_value(t, r.f) for t in trees), r.y) for r in held if r.k == k), reverse=True)
-        hits, least = 0, 1e9
-        for n_so_far, (s, y) in enumerate(scored, 1):
+        scored = sorted(((model.probability(r.f), r.y) for r in held if r.k == k), reverse=True)
+        hits, least = 0, 2.0
+        for n_so_far, (p, y) in enumerate(scored, 1):
             hits += y
-            if hits / n_so_far >= PRECISION and s > 0:
-                least = s
-        thresholds[k] = least
-    return Model(tuple(trees), thresholds)
+            if hits / n_so_far >= PRECISION and p > 0.5:
+                least = p
+        model.thresholds[k] = least
+    return model
 
 
 def find_personal_data(docs: DataFrame, model: Model | None = None, text: str = "text") -> DataFrame:
-    """``docs`` with ``found``: array<struct<k, s, e, kind>>, by kind and start."""
+    """``docs`` with ``found``: array<struct<k, s, e, kind>>, by kind and start. The last column
+    is the new one; if ``docs`` has a ``found``, it is ``found_1``."""
     model = model or fit(docs.sparkSession)
     n_base = sum(g.base for g in GENERATORS)
-    df = docs.withColumn("_t", F.coalesce(F.col(text), F.lit("")))
-    df = df.withColumn("_c", F.expr(candidates("_t")))
+    own, all_found, result = (pick_name(docs, x) for x in ("_t", "_c", "found"))
+    df = docs.withColumn(own, F.coalesce(F.col(text), F.lit("")))
+    df = df.withColumn(all_found, F.expr(candidates(own)))
     slim = "named_struct('k', x.k, 's', x.s, 'e', x.e, 'kind', x.kind)"
-    base = f"transform(filter(_c, x -> x.k < {n_base}), x -> {slim})"
+    base = f"transform(filter({all_found}, x -> x.k < {n_base}), x -> {slim})"
     # What a base span covers needs no second name.
-    rest = f"filter(_c, x -> x.k >= {n_base} and not exists(_c, b -> b.k < {n_base} and b.s < x.e and x.s < b.e))"
+    rest = f"filter({all_found}, x -> x.k >= {n_base} and not exists({all_found}, b -> b.k < {n_base} and b.s < x.e and x.s < b.e))"
     more = f"transform(filter({with_features(rest)}, x -> {model.passes()}), x -> {slim})"
-    return df.withColumn("found", F.expr(f"concat({base}, {more})")).drop("_t", "_c")
+    return df.select(*docs.columns, F.expr(f"concat({base}, {more})").alias(result))
 
 
 def redact(docs: DataFrame, model: Model | None = None, text: str = "text") -> DataFrame:
     """``docs`` with its spans replaced by [kind]; overlapping spans become one, named by
     the first."""
     df = find_personal_data(docs, model, text)
-    merged = """aggregate(array_sort(transform(found, x -> named_struct('s', x.s, 'e', x.e, 'kind', x.kind))),
+    found = df.columns[-1]
+    merged = """aggregate(array_sort(transform(FOUND, x -> named_struct('s', x.s, 'e', x.e, 'kind', x.kind))),
         named_struct('p', 0, 'o', ''),
         (a, x) -> case when x.s < a.p then named_struct('p', greatest(a.p, x.e), 'o', a.o)
             else named_struct('p', x.e, 'o', concat(a.o, substring(T, a.p + 1, x.s - a.p), '[', x.kind, ']')) end,
-        a -> concat(a.o, substring(T, a.p + 1)))""".replace("T", f"coalesce({text}, '')")
-    return df.withColumn(text, F.when(F.size("found") > 0, F.expr(merged)).otherwise(F.col(text))).drop("found")
+        a -> concat(a.o, substring(T, a.p + 1)))""".replace("T", f"coalesce({text}, '')").replace("FOUND", found)
+    return df.withColumn(text, F.when(F.size(found) > 0, F.expr(merged)).otherwise(F.col(text))).drop(found)
 
 
 def _spelled(spans: str) -> str:
