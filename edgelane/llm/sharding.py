@@ -14,10 +14,10 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import key_text, pick_name
+from edgelane.llm.common import key_text, pick_name, repeated
 
 #: Slots are numbered inside 2**SLOT_BITS hash ranges of each shard at once.
 SLOT_BITS = 10
@@ -63,23 +63,18 @@ def number_slots(digests: DataFrame, shard_col: str = "shard", bits: int = SLOT_
         .withColumn("_b", F.shiftright("_h", 63 - bits).cast("int"))
     )
     sizes = ranked.groupBy(shard_col, "_b").agg(F.sum("_n").alias("_m"))
-    from pyspark.sql import Window
-
     before = Window.partitionBy(shard_col).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
     offsets = sizes.select(
         shard_col, "_b", F.coalesce(F.sum("_m").over(before), F.lit(0)).alias("_o")
     )
     inside = Window.partitionBy(shard_col, "_b").orderBy("_h", *cols)
     inside = inside.rowsBetween(Window.unboundedPreceding, -1)
-    return (
+    ranked = (
         ranked.withColumn("_p", F.coalesce(F.sum("_n").over(inside), F.lit(0)))
         .join(F.broadcast(offsets), [shard_col, "_b"])
-        .withColumn("_first", F.col("_o") + F.col("_p"))
-        .select(
-            *cols,
-            F.explode(F.sequence(F.col("_first"), F.col("_first") + F.col("_n") - 1)).alias("slot"),
-        )
+        .select(*cols, "_n", (F.col("_o") + F.col("_p")).alias("_first"))
     )
+    return repeated(ranked, "_n", "slot").select(*cols, (F.col("_first") + F.col("slot")).alias("slot"))
 
 
 def shard_documents(
