@@ -21,7 +21,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import ROW, key_text, n_words, row_keyed, settle
+from edgelane.llm.common import ROW, key_text, n_words, numbered, pick_name, repeated, row_keyed, settle, spared
 
 WEIGHTS = (3.0, 1.0, 2.0)
 TOTAL_SHARE = 1.5
@@ -37,23 +37,25 @@ def source_targets(
 
     Targets are min(max_repeat * size, level * weight) where the level makes them
     sum to the total: sources fill up in the order of the level at which they stop.
-    The windows see one row for each source, never documents.
+    No task sees all sources, which may be millions of hosts.
     """
-    by_name = Window.orderBy(F.col("source").asc_nulls_last())
-    w = F.element_at(F.array(*[F.lit(float(x)) for x in weights]), (F.pmod(F.row_number().over(by_name) - 1, F.lit(len(weights))) + 1).cast("int"))
-    all_rows = Window.partitionBy()
-    stops = Window.orderBy("_stop", F.col("source").asc_nulls_last())
-    upto = stops.rowsBetween(Window.unboundedPreceding, 0)
-    t = sizes.withColumn("_w", w).withColumn("_cap", F.col("source_size") * F.lit(float(max_repeat)))
-    t = t.withColumn("_stop", F.col("_cap") / F.col("_w"))
-    t = t.withColumn("_total", F.sum("source_size").over(all_rows) * F.lit(float(total_share)))
-    t = t.withColumn("_full", F.sum("_cap").over(upto)).withColumn("_rest", F.sum("_w").over(all_rows) - F.sum("_w").over(upto))
-    # A source is full if, with all up to it full, the level of the others is not below its stop.
-    t = t.withColumn("_is_full", (F.col("_total") - F.col("_full")) >= F.col("_stop") * F.col("_rest"))
-    given = F.sum(F.when(F.col("_is_full"), F.col("_cap")).otherwise(0.0)).over(all_rows)
-    free = F.sum(F.when(F.col("_is_full"), 0.0).otherwise(F.col("_w"))).over(all_rows)
-    level = (F.col("_total") - given) / F.when(free > 0, free)
-    target = F.when(F.col("_is_full"), F.col("_cap")).otherwise(F.least(F.col("_cap"), level * F.col("_w")))
+    t = numbered(sizes, [F.col("source").asc_nulls_last()], "_at")
+    w = F.element_at(F.array(*[F.lit(float(x)) for x in weights]), (F.pmod(F.col("_at") - 1, F.lit(len(weights))) + 1).cast("int"))
+    t = t.withColumn("_w", w).withColumn("_cap", F.col("source_size") * F.lit(float(max_repeat)))
+    t = settle(t.withColumn("_stop", F.col("_cap") / F.col("_w")), "sources")
+    total = float(t.agg(F.sum("source_size")).first()[0] or 0) * float(total_share)
+    # The level only rises, and with it the sources that are full; one row comes to the driver.
+    level = -1.0
+    while True:
+        is_full = F.col("_stop") <= F.lit(level)
+        given, free = t.agg(F.sum(F.when(is_full, F.col("_cap"))), F.sum(F.when(~is_full, F.col("_w")))).first()
+        if free is None:
+            break
+        after = (total - (given or 0.0)) / free
+        if after <= level:
+            break
+        level = after
+    target = F.when(is_full, F.col("_cap")).otherwise(F.least(F.col("_cap"), F.lit(level) * F.col("_w")))
     return t.select("source", "source_size", target.alias("target"))
 
 
@@ -68,22 +70,31 @@ def apportion(
     rows. The quotients that can still change hands are so few that each row lists its
     next or last (miss + n) * share + 2 only, about 3n in all, instead of every seat.
     """
-    every = Window.partitionBy(*within)
-    t = claims.withColumn("_seats", seats.cast("long")).withColumn("_sum", F.sum(claim).over(every))
-    t = t.withColumn("_n", F.count(F.lit(1)).over(every))
+    if within:
+        every = Window.partitionBy(*within)
+        t = claims.withColumn("_sum", F.sum(claim).over(every)).withColumn("_n", F.count(F.lit(1)).over(every))
+    else:
+        claims = settle(claims, "claims")
+        every = claims.agg(F.sum(claim).alias("_sum"), F.count(F.lit(1)).alias("_n")).first()
+        t = claims.withColumn("_sum", F.lit(every["_sum"])).withColumn("_n", F.lit(every["_n"]))
+    t = t.withColumn("_seats", seats.cast("long"))
     share = F.when(F.col("_sum") > 0, F.col(claim) / F.col("_sum")).otherwise(F.lit(0.0))
     t = t.withColumn("_share", share).withColumn("_near", F.floor(F.col("_share") * F.col("_seats") + 0.5))
-    t = t.withColumn("_miss", F.when(F.col("_sum") > 0, F.col("_seats") - F.sum("_near").over(every)).otherwise(0))
+    near = F.sum("_near").over(every) if within else F.lit(t.agg(F.sum("_near")).first()[0])
+    t = t.withColumn("_miss", F.when(F.col("_sum") > 0, F.col("_seats") - near).otherwise(0))
     span = F.floor((F.abs("_miss") + F.col("_n")) * F.col("_share")) + 2
     lo = F.when(F.col("_miss") < 0, F.greatest(F.lit(0), F.col("_near") - span)).otherwise(F.col("_near"))
     hi = F.when(F.col("_miss") < 0, F.col("_near") - 1).otherwise(F.col("_near") + span)
     ks = F.when((F.col("_miss") != 0) & (F.col(claim) > 0) & (hi >= lo), F.sequence(lo, hi))
     q = t.select(*ids, claim, "_miss", F.explode(ks).alias("_k"))
     q = q.withColumn("_q", F.col(claim) / (2 * F.col("_k") + 1))
-    group = Window.partitionBy(*within)
-    best = group.orderBy(F.desc("_q"), *[F.col(c).asc_nulls_last() for c in ids])
-    worst = group.orderBy(F.asc("_q"), *[F.col(c).desc_nulls_first() for c in ids])
-    q = q.withColumn("_up", F.row_number().over(best)).withColumn("_down", F.row_number().over(worst))
+    best = [F.desc("_q"), *[F.col(c).asc_nulls_last() for c in ids]]
+    if within:
+        q = q.withColumn("_up", F.row_number().over(every.orderBy(*best))).withColumn("_m", F.count(F.lit(1)).over(every))
+    else:
+        q = settle(numbered(q, best, "_up"), "quotients")
+        q = q.withColumn("_m", F.lit(q.count()))
+    q = q.withColumn("_down", F.col("_m") - F.col("_up") + 1)
     moved = F.when(F.col("_up") <= F.col("_miss"), 1).when(F.col("_down") <= -F.col("_miss"), -1).otherwise(0)
     q = q.groupBy(*ids).agg(F.sum(moved).alias("_moved"))
     joined = t.alias("t").join(q.alias("q"), _same("t", "q", *ids), "left")
@@ -128,8 +139,8 @@ def mix(
     cells = spans.groupBy("source", "_shard").agg(F.sum("_w").alias("_words"))
     sizes = spans.groupBy("source").agg(F.sum("_w").alias("source_size"))
     t = source_targets(sizes, weights, total_share, max_repeat)
-    total = F.sum("source_size").over(Window.partitionBy())
-    blocks = F.floor(total * F.lit(min(float(total_share), float(max_repeat)) / block_words) + 0.5)
+    total = spans.agg(F.sum("_w")).first()[0] or 0
+    blocks = F.floor(F.lit(total) * F.lit(min(float(total_share), float(max_repeat)) / block_words) + 0.5)
     t = apportion(t, ["source"], "target", blocks).withColumnRenamed("quota", "_blocks")
     c = cells.alias("c").join(t.alias("t"), _same("c", "t", "source"))
     c = c.select("c.source", "_shard", "_words", "source_size", "target", "_blocks")
@@ -154,7 +165,8 @@ def mix(
     inside = inside.rowsBetween(Window.unboundedPreceding, -1)
     d = d.withColumn("_in", F.coalesce(F.sum(F.col("size") * F.col("_copies")).over(inside), F.lit(0)))
     d = d.alias("d").join(cell.alias("k"), _same("d", "k", "source", "_shard", "_range"))
-    d = d.select(*carry, "doc_id", "d.source", "crc", "size", "source_size", "target", "_words", "_rounds", "_rest", "_at", (F.col("_from") + F.col("_in")).alias("_start"), F.explode(F.sequence(F.lit(0), F.col("_copies") - 1)).alias("_i"))
+    d = d.select(*carry, "doc_id", "d.source", "crc", "size", "source_size", "target", "_words", "_rounds", "_rest", "_at", (F.col("_from") + F.col("_in")).alias("_start"), "_copies")
+    d = repeated(d, "_copies", "_i")
     d = d.withColumn("_start", F.col("_start") + F.col("_i") * F.col("size"))
     end, stop = F.col("_start") + F.col("size"), F.col("_at") + F.col("_rest")
     inner = F.greatest(F.lit(0), F.least(end, stop, F.col("_words")) - F.greatest(F.col("_start"), F.col("_at")))
@@ -166,12 +178,12 @@ def mix(
 def apply_mix(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: each row of ``docs`` as often as the mix takes it. Only the rows at
     the ends of a run of blocks are taken in part; they count as whole from one half on."""
-    keyed = row_keyed(docs)
+    names, docs = docs.columns, spared(docs, ROW)
+    keyed, n = row_keyed(docs), pick_name(docs, "_copies")
     takes = mix(keyed, carry=ROW, **options)
     copies = F.floor(F.col("taken") / F.col("size") + 0.5).cast("int")
-    takes = takes.where(F.col("size") > 0).select(*ROW, copies.alias("_copies")).where("_copies > 0")
-    each = keyed.join(takes, ROW).withColumn("_copies", F.explode(F.sequence(F.lit(1), F.col("_copies"))))
-    return each.select(*docs.columns)
+    takes = takes.where(F.col("size") > 0).select(*ROW, copies.alias(n)).where(F.col(n) > 0)
+    return repeated(keyed.join(takes, ROW), n, pick_name(docs, "_i")).select(*docs.columns).toDF(*names)
 
 
 def mix_documents(docs: DataFrame) -> DataFrame:

@@ -33,7 +33,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.llm.common import ROW, row_keyed, settle, sliced
+from edgelane.llm.common import ROW, row_keyed, settle, sliced, spared
 from edgelane.llm.simhash import SEED, components, fingerprint_of, link
 
 #: Words of a shingle and the least Jaccard similarity.
@@ -289,6 +289,7 @@ def near_links(keyed: DataFrame, nodes: DataFrame, k: int = SHINGLE, tile: int =
 
 def drop_near_copies(docs: DataFrame, k: int = SHINGLE, tile: int = TILE) -> DataFrame:
     """``docs`` with one row of each group of near copies, the one with the least id."""
+    names, docs = docs.columns, spared(docs, ROW)
     keyed = row_keyed(docs)
     prints = settle(with_signatures(keyed.select(*ROW, "doc_id", "text"), k), "signatures")
     own = prints.groupBy("node").agg(F.first("fp").alias("fp"), F.first("keys").alias("keys"), F.min(F.struct(*ROW)).alias("_row"))
@@ -304,4 +305,4 @@ def drop_near_copies(docs: DataFrame, k: int = SHINGLE, tile: int = TILE) -> Dat
     # are plain exchanges, so a hot node is split.
     first = settle(nodes.join(first, "root").select("node", "_first"), "first")
     lost = prints.drop("fp", "keys").join(first, "node").where(rank != F.col("_first")).select(*ROW)
-    return keyed.join(_bounded(lost), ROW, "left_anti").select(*docs.columns)
+    return keyed.join(_bounded(lost), ROW, "left_anti").select(*docs.columns).toDF(*names)
