@@ -11,7 +11,7 @@ most of the item must be there, and of both its question and its answer, the las
 The index is built from a block of items of a checked number; more items make more passes.
 
 Defined results: NULL and empty texts and items match nothing; items shorter than a shingle
-are one shingle; equal items all match; repeated rows have equal results; an empty table
+are one shingle; items of equal texts all match, a repeated item once; repeated rows have equal results; an empty table
 gives no rows; NULL ids are kept; extra columns pass through ``drop_contaminated``.
 """
 
@@ -29,6 +29,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
 
 from edgelane.llm.common import sliced
 
@@ -241,11 +242,12 @@ class Index:
 
 
 def indexes(benchmark: DataFrame, per_pass: int = ITEMS_PER_PASS) -> Iterator[Index]:
-    """The items in blocks that a checked count bounds, each as an index."""
+    """The different items in blocks that a checked count bounds, each as an index."""
+    benchmark = benchmark.select("item_id", "text").distinct()
     n_blocks = max(1, -(-benchmark.count() // per_pass))
     block = F.pmod(F.xxhash64("item_id", "text"), F.lit(n_blocks))
     for i in range(n_blocks):
-        rows = benchmark.select("item_id", "text").where(block == i).collect()
+        rows = benchmark.where(block == i).collect()
         yield Index(sorted(((r.item_id, r.text) for r in rows), key=str))
 
 
@@ -253,7 +255,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, per_pass: int = ITEMS_PER_
     """(doc_id, item_id, score, question_overlap, answer_overlap): all verified leaks."""
     kind, item_kind = dict(docs.dtypes)["doc_id"], dict(benchmark.dtypes)["item_id"]
     schema = f"doc_id {kind}, item_id {item_kind}, score double, question_overlap double, answer_overlap double"
-    arrow = {"bigint": pa.int64(), "int": pa.int32(), "string": pa.string()}
+    item_type = to_arrow_type(benchmark.schema["item_id"].dataType)
 
     def one(index: Index) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -263,7 +265,7 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, per_pass: int = ITEMS_PER_
                 yield pa.RecordBatch.from_arrays(
                     [
                         b.column("doc_id").take(pa.array(cols[0], pa.int64())),
-                        pa.array(cols[1], arrow[item_kind]),
+                        pa.array(cols[1], item_type),
                         *[pa.array(c, pa.float64()) for c in cols[2:]],
                     ],
                     names=["doc_id", "item_id", "score", "question_overlap", "answer_overlap"],
