@@ -21,6 +21,7 @@ from __future__ import annotations
 
 import math
 import re
+from bisect import bisect_right
 from collections import Counter
 from collections.abc import Iterator, Sequence
 from dataclasses import dataclass, field
@@ -152,7 +153,9 @@ def features(text: str | None, trie: Trie) -> list[float]:
     spans = [m.span(1) for m in _QUOTES.finditer(lower)]
     if spans:
         starts = [m.start() for m in _word.finditer(lower)]
-        quoted = {i for i, _ in hits if any(a <= starts[i] < b for a, b in spans)}
+        # Quotations follow one another: the last that begins before a hit may hold it.
+        heads = [a for a, _ in spans]
+        quoted = {i for i, _ in hits if (q := bisect_right(heads, starts[i])) and starts[i] < spans[q - 1][1]}
     quoted |= {i for i, _ in hits if _REPORTS.intersection(words[max(0, i - 4) : i])}
     kinds = Counter(how for _, (how, _) in hits)
     said = [(i, h) for i, h in hits if i not in quoted]
@@ -196,11 +199,13 @@ def held_out(doc_id: str = "doc_id") -> Column:
 
 def sample_labelled(docs: DataFrame, labels: DataFrame, limit: int = SAMPLE) -> DataFrame:
     """(text, toxic) of at most ``limit`` labelled documents, the first by a hash of the id.
-    The bounded ids go to the documents, whose texts stay where they are."""
+    The bounded ids go to the documents, whose texts stay where they are; of a repeated id
+    the last text counts."""
     l = labels.where(~held_out() & F.col("toxic").isNotNull()).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))  # noqa: E741
     l = l.orderBy(F.xxhash64("doc_id"), "doc_id").limit(limit)  # noqa: E741
-    rows = docs.select("doc_id", "text").join(F.broadcast(l), "doc_id").select("text", "toxic")
-    return settle(rows, "labelled")
+    rows = docs.select("doc_id", "text").join(F.broadcast(l), "doc_id")
+    rows = rows.groupBy("doc_id").agg(F.max("text").alias("text"), F.max("toxic").alias("toxic"))
+    return settle(rows.select("text", "toxic"), "labelled")
 
 
 def count_terms(sample: DataFrame) -> DataFrame:
