@@ -1,10 +1,11 @@
 """Quality rules with cross-document line frequency.
 
 Each document's lines are normalised (lower case, single spaces) and hashed. For every
-host, here the column ``source``, the distinct texts that have a line are counted; copies
-of one text count once, so a document isn't worn down by its own copies. Lines above the
-limits are removed, and a document that loses too much is rejected, as is one that fails
-the base rules.
+host, here the column ``source``, the distinct documents that have a line are counted.
+Lines above the limits are removed, and a document that loses too much is rejected, as is
+one that fails the base rules. Copies of one text count as one document unless ``each_row``
+counts every row: then a text with as many copies as the limit loses all its lines, and is
+rejected with all its copies.
 
 Defined results: a NULL text has no words and fails; NULL hosts are one host; a line
 that a document repeats counts once; repeated rows have equal results; an empty table
@@ -111,25 +112,26 @@ def digest(docs: DataFrame, host: str = "source") -> DataFrame:
 
 def frequent_lines(
     rows: DataFrame,
+    each_row: bool = False,
     min_texts: int = LINE_MIN_TEXTS,
     max_share: float = LINE_MAX_SHARE,
     max_texts: int = LINE_MAX_TEXTS,
 ) -> DataFrame:
     """(host, _drop): the hashes of each host's lines above the limits. A host has at most
     a ``max_texts``-th as many as its texts have lines, or those above ``max_share``."""
-    texts = rows.groupBy("host", "content").agg(F.first("lines").alias("lines"))
-    texts = texts.withColumn("_h", F.col("lines.h"))
-    n = texts.groupBy("host").agg(F.count(F.lit(1)).alias("_texts"))
-    seen = texts.select("host", F.explode("_h").alias("_h")).groupBy("host", "_h").agg(F.count(F.lit(1)).alias("_n"))
+    texts = rows.groupBy("host", "content").agg(F.first("lines").alias("lines"), F.count(F.lit(1)).alias("_w"))
+    texts = texts.withColumn("_h", F.col("lines.h")).withColumn("_w", F.col("_w") if each_row else F.lit(1))
+    n = texts.groupBy("host").agg(F.sum("_w").alias("_texts"))
+    seen = texts.select("host", "_w", F.explode("_h").alias("_h")).groupBy("host", "_h").agg(F.sum("_w").alias("_n"))
     often = seen.where(F.col("_n") >= min_texts).join(n, "host")
     often = often.where((F.col("_n") > F.col("_texts") * F.lit(float(max_share))) | (F.col("_n") >= max_texts))
     return settle(often.groupBy("host").agg(F.collect_set("_h").alias("_drop")), "lines")
 
 
-def judge(docs: DataFrame, host: str = "source") -> DataFrame:
+def judge(docs: DataFrame, host: str = "source", each_row: bool = False) -> DataFrame:
     """The digest of the quality query: measures, base verdict and verdict of each row."""
     rows = digest(docs, host)
-    drop = frequent_lines(rows)
+    drop = frequent_lines(rows, each_row)
     lost = F.expr("aggregate(filter(lines, x -> array_contains(coalesce(_drop, cast(array() as array<bigint>)), x.h)), 0L, (a, x) -> a + x.w)")
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     left = F.col("n_words") - F.col("n_removed_words")
@@ -143,13 +145,13 @@ def judge(docs: DataFrame, host: str = "source") -> DataFrame:
     )
 
 
-def clean(docs: DataFrame, host: str = "source") -> DataFrame:
+def clean(docs: DataFrame, host: str = "source", each_row: bool = False) -> DataFrame:
     """``docs`` without rejected documents, and without the removed lines in the others; an
     ``n_chars`` column follows its text. Texts meet their host's frequent lines and nothing else."""
-    drop = frequent_lines(digest(docs, host))
-    mark, names = pick_name(docs, "_drop"), docs.columns
-    hosts = drop.select(F.col("host").alias("_el_host"), F.col("_drop").alias(mark))
-    joined = docs.join(hosts, key_text(host) == F.col("_el_host"), "left").select(*names, mark)
+    drop = frequent_lines(digest(docs, host), each_row)
+    mark, own, names = pick_name(docs, "_drop"), pick_name(docs, "_host"), docs.columns
+    hosts = drop.select(F.col("host").alias(own), F.col("_drop").alias(mark))
+    joined = docs.join(hosts, key_text(host) == F.col(own), "left").select(*names, mark)
     at, count = names.index("text"), names.index("n_chars") if "n_chars" in names else None
 
     def apply(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -169,5 +169,86 @@ from e join s5 on e.source is not distinct from s5.source
 """
 
 
+#: Kind, pattern and, where it takes more, the condition on a match m. Fixed values.
+_SECRETS = (
+    ("assign", r"""(?i)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", "length(regexp_extract(m, P, 2)) >= 6"),
+    ("access", "AKIA[A-Z0-9]+", "length(m) >= 20"),
+    ("hex", "[0-9a-f]+", "length(m) >= 24"),
+    ("pem", r"-----BEGIN [A-Z ]*PRIVATE KEY-----[A-Za-z0-9+/=\s]+(-----END [A-Z ]*PRIVATE KEY-----)?", "true"),
+    ("jwt", r"eyJ[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}\.[A-Za-z0-9_-]{8,}", "true"),
+    ("prefixed", r"(gh[pousr]_[A-Za-z0-9]{36,}|xox[abprs]-[A-Za-z0-9-]{10,}|sk_live_[A-Za-z0-9]{16,})", "true"),
+)
+
+
+def _secrets_sql() -> str:
+    """Matches of each kind; where one starts is the length of all that is before it."""
+    found = []
+    for k, (kind, pattern, keep) in enumerate(_SECRETS):
+        p = "'" + pattern.replace("'", "''") + "'"
+        found.append(f"""
+  select r, {k} as k, '{kind}' as kind, s, s + len(m) as e from (
+    select r, ms[i] as m, list_sum(list_transform(ps[1:i], lambda x: len(x)))
+           + coalesce(list_sum(list_transform(ms[1:i - 1], lambda x: len(x))), 0) as s
+    from (select r, ms, ps, unnest(range(1, len(ms) + 1)) as i
+          from (select r, regexp_extract_all(t, {p}) as ms, string_split_regex(t, {p}) as ps from t)))
+  where {keep.replace("P", p)}""")
+    return f"""
+with t as (select doc_id, coalesce(text, '') as t, row_number() over () as r from documents),
+f as ({" union all ".join(found)}),
+g as (
+  select r, count(*) filter (k = 0) as n_assign, count(*) filter (k = 1) as n_access, count(*) filter (k = 2) as n_hex,
+         string_agg(kind || ':' || s::bigint || ':' || e::bigint, ',' order by s, k, e) filter (k < 3) as base,
+         string_agg(kind || ':' || s::bigint || ':' || e::bigint, ',' order by s, k, e) as spans
+  from f group by r)
+select doc_id, coalesce(n_assign, 0)::bigint as n_assign, coalesce(n_access, 0)::bigint as n_access,
+       coalesce(n_hex, 0)::bigint as n_hex, sha256(coalesce(base, '')) as base_sha256, coalesce(spans, '') as spans
+from t left join g using (r)
+"""
+
+
+_OP10 = rf"""
+with t as (
+  select doc_id, source, coalesce(text, '') as t, row_number() over () as r,
+         regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') as w from documents),
+wins as (
+  select r, i, count(*) over (partition by r, win) as n
+  from (select r, i, array_to_string(w[i:i + {quality.WINDOW - 1}], ' ') as win
+        from (select r, w, unnest(range(1, len(w) - {quality.WINDOW - 2})) as i from t))),
+rep as (
+  select r, count(distinct place) as n_repeat_words
+  from (select r, unnest(range(i, i + {quality.WINDOW})) as place from wins where n > 1) group by r),
+l as (
+  select r, source, md5(t) as content, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') as lw
+  from (select r, source, t, unnest(string_split(t, chr(10))) as line from t)),
+l2 as (select *, lower(array_to_string(lw, ' ')) as norm from l where len(lw) > 0),
+dup as (select r, count(*) - count(distinct line) as n_dup_lines from l2 group by r),
+texts as (select source, count(distinct md5(t)) as n from t group by source),
+often as (
+  select s.source, norm from (select source, norm, count(distinct content) as c from l2 group by all) s
+  join texts on s.source is not distinct from texts.source
+  where c >= {quality.LINE_MIN_TEXTS} and (c > n * {quality.LINE_MAX_SHARE}::double or c >= {quality.LINE_MAX_TEXTS})),
+gone as (
+  select r, sum(len(lw)) as n_removed_words from l2 join often on l2.source is not distinct from often.source and l2.norm = often.norm
+  group by r),
+m as (
+  select doc_id, len(w)::bigint as n_words,
+         coalesce(list_sum(list_transform(w, lambda x: len(x))), 0)::bigint as word_chars,
+         len(regexp_extract_all(t, '[#*$%&|<>]'))::bigint as n_symbols,
+         coalesce(n_dup_lines, 0)::bigint as n_dup_lines, coalesce(n_repeat_words, 0)::bigint as n_repeat_words,
+         coalesce(n_removed_words, 0)::bigint as n_removed_words
+  from t left join rep using (r) left join dup using (r) left join gone using (r))
+select *, (n_words < {quality.MIN_WORDS} or 100 * n_repeat_words > {quality.MAX_REPEAT_PERCENT} * n_words) as base_failed,
+       not (n_words < {quality.MIN_WORDS} or 100 * n_repeat_words > {quality.MAX_REPEAT_PERCENT} * n_words)
+       and n_words - n_removed_words >= n_words * {quality.MIN_KEPT_SHARE}::double as kept
+from m
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op1_line_dedup": _OP1, "op2_url_filter": _OP2, "op9_source_mix": _OP9}
+    return {
+        "op1_line_dedup": _OP1,
+        "op2_url_filter": _OP2,
+        "op5_secret_scan": _secrets_sql(),
+        "op9_source_mix": _OP9,
+        "op10_quality_rules": _OP10,
+    }

@@ -2,6 +2,7 @@
 
 import random
 import re
+import zlib
 from collections import Counter, defaultdict
 
 import numpy as np
@@ -193,16 +194,16 @@ def test_sketches_never_part_similar_sets():
 
 
 def test_bands_meet_at_the_similarity():
-    """Keys agree as often as least hashes do: 0.8**6 of the bands of a pair at 0.8."""
+    """Keys agree as often as least hashes do: 0.8 to the rows' power of the bands of a pair at 0.8."""
     rng = np.random.default_rng(2)
     met = []
-    for n in (8, 40, 400):
-        for _ in range(200):
+    for n in (40, 400):
+        for _ in range(300):
             both = rng.integers(0, 2**64, 10 * n // 8, dtype=np.uint64)
             a, b = both[: 9 * n // 8], both[n // 8 : 10 * n // 8]
             met.append((near_copies.band_keys(a) == near_copies.band_keys(b)).sum())
     share = np.mean(met) / near_copies.BANDS
-    assert min(met) > 0 and abs(share - 0.8**6) < 0.03
+    assert min(met) > 0 and abs(share - 0.8**near_copies.BAND_ROWS) < 0.03
 
 
 def test_near_copies(spark):
@@ -220,7 +221,7 @@ def test_near_copies(spark):
             rows.append((1000 * g + c, " ".join(w)))
     rows += [(5, None), (6, ""), (None, "only words without id"), (7, "a b"), (7, "a b")]
     rng.shuffle(rows)
-    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("node", F.lit("clash"))
+    df = spark.createDataFrame(rows, "doc_id bigint, text string").withColumn("node", F.lit("clash")).withColumn("_el_at", F.lit(1))
     out = near_copies.drop_near_copies(df)
     got = Counter(r.doc_id for r in out.collect())
     assert out.columns == df.columns
@@ -413,6 +414,89 @@ def test_near_copies_of_all_lengths(spark):
     assert {r.doc_id for r in near_copies.drop_near_copies(df).collect()} == set(range(0, 600, 2))
 
 
+def test_documents_or_texts_are_counted(spark):
+    """Copies count as one document, or each for itself; then they wear their own text down."""
+    body = " ".join("b{0}x%d" % j for j in range(25))
+    rows = [(i, body.format(i), "big") for i in range(300)] + [(1000 + i, body.format("copied"), "big") for i in range(45)]
+    df = spark.createDataFrame(rows, "doc_id int, text string, source string")
+    assert quality.judge(df).where("kept").count() == 345 == quality.clean(df).count()
+    assert {r.doc_id for r in quality.judge(df, each_row=True).where("not kept").collect()} == set(range(1000, 1045))
+    assert quality.clean(df, each_row=True).count() == 300
+
+
+def plain_leaks(index, text):
+    """The verification without pruning: every passage's score by adding weights, then overlaps."""
+    w = D.tokens((text or "").lower())
+    starts = defaultdict(list)
+    for s in range(0, max(1, len(w) - D.STRIDE), D.STRIDE):
+        score = defaultdict(float)
+        for term in {index.term[x] for x in w[s : s + D.PASSAGE] if x in index.term}:
+            for p, x in zip(index.docs[term], index.weights[term], strict=True):
+                score[p] += x
+        for item in {index.pieces[p] for p, x in score.items() if x >= D.MIN_SCORE - 1e-9}:
+            starts[item].append(s)
+    found = set()
+    for item, at in starts.items():
+        item_id, every, q, n_q, a, n_a, length = index.items[item]
+        while at:
+            place, at = [at[0]], at[1:]
+            while at and at[0] < place[-1] + D.PASSAGE:
+                place.append(at.pop(0))
+            around = w[max(0, place[0] - length) : place[-1] + D.PASSAGE + length]
+            grams = lambda k, around=around: {tuple(around[i : i + k]) for i in range(max(1, len(around) - k + 1))}
+            parts = (len(every & grams(min(5, length))) / len(every), len(q & grams(n_q)) / len(q), len(a & grams(n_a)) / len(a) if a else 1.0)
+            if parts[0] >= D.MIN_OVERLAP and parts[1] >= D.MIN_QUESTION and parts[2] >= D.MIN_ANSWER:
+                found.add(item_id)
+    return found
+
+
+def test_leaks_equal_brute_force(spark, sf_dir, docs, texts, index):
+    items = [r.text for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").orderBy("item_id").limit(40).collect()]
+    rng = random.Random(9)
+    made = []
+    for i, t in enumerate(items):
+        w = t.split()
+        for _ in range(len(w) // 12 + i % 3):
+            w[rng.randrange(len(w))] = f"changed{rng.random()}"
+        made.append((10_000 + i, " ".join([f"f{j}" for j in range(i * 7)] + w + [f"g{j}" for j in range(90)])))
+    df = docs.select("doc_id", "text").unionByName(spark.createDataFrame(made, "doc_id bigint, text string"))
+    bench = spark.read.parquet(f"{sf_dir}/benchmark.parquet")
+    got = Counter((r.doc_id, r.item_id) for r in D.find_leaks(df, bench).collect())
+    want = Counter((i, k) for i, t in [*texts, *made] for k in plain_leaks(index, t))
+    assert got == want and len(want) > 20
+
+
+@pytest.mark.parametrize("kind", ["int", "string", "double", "decimal(9,0)", "smallint"])
+def test_item_ids_of_any_type(spark, kind):
+    item = "which words does the item of this test hold for certain? all of these words here and no other ones"
+    bench = spark.createDataFrame([(7, item), (7, item)], "item_id int, text string").withColumn("item_id", F.col("item_id").cast(kind))
+    df = spark.createDataFrame([(1, item)], "doc_id bigint, text string")
+    assert D.find_leaks(df, bench).count() == 1
+
+
+def test_scores_equal_plain_python(spark, sf_dir, docs, texts):
+    """Every row's score is that of the fitted model, recomputed without the query."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model = toxicity.fit(docs, labels)
+    trie = toxicity.Trie(model.weights, model.stems, model.clean)
+    want = Counter()
+    for i, t in texts:
+        z = model.beta[0] + sum(b * (x - m) / s for b, x, m, s in zip(model.beta[1:], toxicity.features(t, trie), model.mean, model.scale, strict=True))
+        want[i, round(1 / (1 + np.exp(-np.clip(z, -30, 30))), 9)] += 1
+    got = Counter((r.doc_id, round(r.score, 9)) for r in toxicity.score_documents(docs, labels, model).collect())
+    assert got == want
+
+
+def test_labels_that_differ_or_clash(spark):
+    """Of differing labels toxic wins; repeated rows of a labelled id are one example."""
+    ids = [i for i in range(60) if zlib.crc32(str(i).encode()) % 3 != 1]
+    df = spark.createDataFrame([(i, f"text {i}", "c") for i in ids for _ in range(3)], "doc_id int, text string, toxic string")
+    labels = spark.createDataFrame([(i, 0) for i in ids] + [(i, 1) for i in ids[:5]], "doc_id int, toxic int")
+    sample = toxicity.sample_labelled(df, labels).collect()
+    assert len(sample) == len(ids) and sum(r.toxic for r in sample) == 5
+    assert toxicity.score_documents(df, labels).count() == len(df.collect())
+
+
 def test_frequent_lines_go_in_large_hosts(spark):
     """A line of many texts goes where it is a small share of the host's; a rarer one stays."""
     body = " ".join("b{0}x%d" % j for j in range(25))

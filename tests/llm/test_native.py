@@ -1,8 +1,10 @@
 """The DataFrame-only operators against plain Python."""
 
 import hashlib
+import random
 import re
 import sys
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -97,7 +99,103 @@ def test_private(docs, texts):
         want[(i, n["email"], n["ip"], n["card"], n["phone"], sha(b))] += 1
     rows = [r for r in pii.scan_documents(docs).collect() if r.doc_id != 1008]
     assert Counter((r.doc_id, r.n_email, r.n_ip, r.n_card, r.n_phone, r.base_sha256) for r in rows) == want
-    assert all(set(r.spans.split(",")) for r in rows)
+    for r in rows:
+        own = [s.split(":") for s in r.spans.split(",") if s]
+        base = [s for s in own if s[0] in ("email", "ip", "card", "phone")]
+        assert len(base) == r.n_email + r.n_ip + r.n_card + r.n_phone
+        assert own[: len(base)] == base and all(int(s) < int(e) for _, s, e in own)
+
+
+def test_added_spans_in_documents(spark, sf_dir, model):
+    """Spans planted into real texts, half of them personal data by their context."""
+    rng = random.Random(5)
+    texts = [r.text.split(" ") for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect() if r.text and len(r.text) > 400]
+    rows, y = [], []
+    for i, (line, span, real) in enumerate(pii.examples(600, seed=123)):
+        w = texts[i % len(texts)]
+        at = rng.randrange(1, len(w))
+        lead = line[line.index(" ", line.index(" ") + 1) + 1 : line.index(span)].strip()
+        rows.append((i, " ".join([*w[:at], lead + " "])  + span + " " + " ".join(w[at:]), span))
+        y.append(real)
+    df = spark.createDataFrame(rows, "doc_id int, text string, span string")
+    got = {r.doc_id: r for r in pii.find_personal_data(df, model).collect()}
+    hit = [any(f.k >= 4 and got[i].text[f.s : f.e] in (s, s + ".") for f in got[i].found) for i, _, s in rows]
+    tp = sum(h and t for h, t in zip(hit, y, strict=True))
+    precision, recall = tp / max(1, sum(hit)), tp / sum(y)
+    print("added spans in documents: precision", round(precision, 3), "recall", round(recall, 3))
+    assert precision >= 0.9 and recall >= 0.7
+
+
+def test_probabilities_are_calibrated(spark, model):
+    """Of unseen examples about as many are true as their probabilities say."""
+    values = [(t, s, y) for t, s, y in pii.examples(900, seed=77)]
+    df = spark.createDataFrame(values, "text string, span string, y int")
+    extra = F.expr(pii.with_features(f"filter({pii.candidates()}, x -> x.m = span and x.k >= 4)"))
+    rows = [(model.probability(f.f), r.y) for r in df.select(extra.alias("c"), "y").collect() for f in r.c]
+    for lo, hi in ((0.0, 0.3), (0.3, 0.7), (0.7, 1.01)):
+        own = [(p, y) for p, y in rows if lo <= p < hi]
+        if len(own) >= 60:
+            assert abs(sum(p for p, _ in own) - sum(y for _, y in own)) / len(own) < 0.12
+
+
+def test_names_that_clash(spark, model):
+    """Columns of the caller pass through, whatever their names."""
+    df = spark.createDataFrame([(1, "a@b.cc", "t", "c", "f", "b")], "doc_id int, text string, _t string, _c string, found string, blob string")
+    out = pii.find_personal_data(df, model)
+    assert out.columns == [*df.columns, "found_1"]
+    r = out.first()
+    assert (r["_t"], r["_c"], r["found"]) == ("t", "c", "f") and [f.kind for f in r.found_1] == ["email"]
+    assert pii.redact(df, model).columns == df.columns and pii.redact(df, model).first().text == "[email]"
+    assert secrets.scan_documents(df).count() == 1 and pii.scan_documents(df).count() == 1
+    odd = spark.createDataFrame([(1, "w " * 30, "s", 3, "x", 7)], "doc_id int, text string, source string, _copies int, _shard string, _at int")
+    assert mixing.apply_mix(odd).columns == odd.columns
+    assert mixing.mix_documents(odd).first().taken >= 0
+    assert sharding.assign_shards(odd.withColumn("shard", F.lit("own")), "doc_id", [1.0]).columns[-1] == "shard_1"
+
+
+def test_many_matches_in_one_text(spark):
+    """Time grows with the matches, not with their square."""
+    n = 50_000
+    df = spark.createDataFrame([(1, " ".join(["a" * 24] * n))], "doc_id int, text string")
+    began = time.time()
+    r = secrets.scan_documents(df).first()
+    assert r.n_hex == n and r.spans.endswith(f"hex:{25 * (n - 1)}:{25 * n - 1}")
+    assert time.time() - began < 30
+
+
+def test_query_goes_through_the_ledger(spark, docs, tmp_path):
+    """A second run finds every pair in the ledger and returns the same rows."""
+    ledger = secrets.SecretLedger(spark, str(tmp_path / "ledger"))
+    first = sorted(map(tuple, secrets.scan_documents(docs, ledger).collect()), key=str)
+    runs = ledger.rows().select("run").distinct().count()
+    again = sorted(map(tuple, secrets.scan_documents(docs, ledger).collect()), key=str)
+    assert first == again and runs == 1 and ledger.rows().select("run").distinct().count() == 1
+    assert ledger.rows().count() == docs.select(F.coalesce("text", F.lit(""))).distinct().count()
+
+
+def test_repeats_of_one_row(spark):
+    """A row repeated beyond a chunk's length keeps all its repeats, with slots of their own."""
+    df = spark.range(25_001).select(F.lit(1).alias("doc_id"), F.lit("a b").alias("text"), F.lit("s").alias("source"))
+    slots = sharding.shard_documents(df).agg(F.count("slot"), F.countDistinct("slot"), F.max("slot")).first()
+    assert tuple(slots) == (25_001, 25_001, 25_000)
+    assert mixing.mix_documents(df).count() == 25_001
+
+
+def test_many_sources(spark):
+    """Targets of thousands of sources equal the level found by sorting."""
+    rows = [(f"s{i:04d}", (i * 7919) % 500 + (i % 3 == 0)) for i in range(3000)]
+    df = spark.createDataFrame(rows, "source string, source_size bigint")
+    got = {r.source: r.target for r in mixing.source_targets(df, mixing.WEIGHTS, 1.5, 2.0).collect()}
+    w = {s: mixing.WEIGHTS[i % 3] for i, (s, _) in enumerate(sorted(rows))}
+    rest, total = sorted(rows, key=lambda r: 2 * r[1] / w[r[0]]), 1.5 * sum(n for _, n in rows)
+    level = None
+    while rest:
+        level = total / sum(w[s] for s, _ in rest)
+        if 2 * rest[0][1] / w[rest[0][0]] > level:
+            break
+        total -= 2 * rest.pop(0)[1]
+    want = {s: min(2.0 * n, level * w[s]) for s, n in rows}
+    assert all(abs(got[s] - want[s]) < 1e-6 * max(1, want[s]) for s in want)
 
 
 def test_trees_separate_held_out_examples(spark, model):
