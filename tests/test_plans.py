@@ -98,7 +98,8 @@ def test_a_hub_is_dealt_out(spark, tmp_path):
     assert len(set(total.values())) == 1
     far = {x: {r.dist: r.n for r in B.level_histogram(B.bfs(g, 0, layout=x)).collect()} for x in layout.LAYOUTS}
     assert far["hubs"] == far["2d"] == far["1d"] == {0: 1, 1: 1_000_000}
-    assert T.has_hubs(g) and T.triangles(g).first()[0] == T.triangles(g, form="fused", order="given").first()[0]
+    o = G.orient(g)
+    assert T.has_hubs(o) and T.triangles(o).first()[0] == T.triangles(o, form="fused", order="given").first()[0]
 
 
 def test_blocks_are_sized_by_counts():
