@@ -35,7 +35,7 @@ RUNS = "algorithm string, form string, dataset string, seconds double"
 MODELS = {
     "pagerank": {"native": "push", "matrix": "spmv", "rules": "rules", "superstep": "vertex", "vertex-async": "async", "worklist": "worklist"},
     "bfs": {"native": "frontier", "matrix": "spmv", "rules": "rules", "superstep": "vertex", "vertex-async": "relax", "worklist": "worklist"},
-    "triangles": {"native": "lists", "matrix": "matrix", "rules": "join", "superstep": "lists*10", "vertex-async": "hash", "worklist": "ordered"},
+    "triangles": {"native": "lists", "matrix": "matrix", "rules": "rules", "superstep": "lists*10", "vertex-async": "hash", "worklist": "ordered"},
     "factorization": {"native": "gd_blocks", "matrix": "gd_spmv", "rules": "gd_replicated", "superstep": "gd_vertex", "vertex-async": "gd", "worklist": "sgd"},
 }
 

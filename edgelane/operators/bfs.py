@@ -30,7 +30,8 @@ def bfs(
     log: RunLog | None = None,
 ) -> DataFrame:
     """(id, dist) of all vertices; edges are followed from src to dst, so an undirected graph
-    has both directions. ``visited`` is "anti" or "bitmap" (ids from 0 on, dense); ``direction``
+    has both directions. ``visited`` is "anti", "bitmap" or "coded" (ids from 0 on, dense):
+    the visited set as bit vectors, and with "coded" the frontier on its way too; ``direction``
     "auto" expands a large frontier from the unvisited side; ``layout`` is how the frontier
     form's edges are spread, see ``layout.spread``."""
     sources = [source] if isinstance(source, int) else list(source)
@@ -60,8 +61,8 @@ def bfs(
 
 def _frontier(g: Graph, seeds: DataFrame, max_depth: int, visited: str, direction: str, log: RunLog | None, edges: layouts.Spread) -> DataFrame:
     """Each edge is followed once, from the level that reached its end."""
-    if visited == "bitmap":
-        return _bitmap(g, seeds, max_depth)
+    if visited in ("bitmap", "coded"):
+        return _bitmap(g, seeds, max_depth, visited == "coded")
     n_vertices = g.vertices.count() if direction == "auto" else 0
     reached = [seeds]
 
@@ -87,13 +88,15 @@ def _shortened(levels: DataFrame, t: int) -> DataFrame:
     return settle(levels, "levels") if t % 10 == 0 else levels
 
 
-def _bitmap(g: Graph, seeds: DataFrame, max_depth: int) -> DataFrame:
-    """The visited set as bit vectors, one row for each 32,768 ids, instead of rows of ids."""
+def _bitmap(g: Graph, seeds: DataFrame, max_depth: int, coded: bool) -> DataFrame:
+    """The visited set as bit vectors, one row for each 32,768 ids, instead of rows of ids. If
+    ``coded``, tasks make bit vectors of the ends they find, and only those are exchanged."""
     level = settle(seeds)
     levels = level.withColumn("value", F.lit(0))
     bits = settle(layouts.bitmap(level))
     for t in range(1, max_depth + 1):
-        found = g.edges.join(level.withColumnRenamed("id", "src"), "src").select(F.col("dst").alias("id")).distinct()
+        found = g.edges.join(level.withColumnRenamed("id", "src"), "src").select(F.col("dst").alias("id"))
+        found = layouts.bitmap_ids(settle(layouts.bitmap(found), "coded")) if coded else found.distinct()
         level = settle(layouts.not_in_bitmap(found, bits))
         if level.limit(1).count() == 0:
             break

@@ -47,6 +47,23 @@ class _Views:
             self.spark.catalog.dropTempView(n)
 
 
+def evaluate(rules: list[tuple[str, Rule]], **tables: DataFrame) -> dict[str, DataFrame]:
+    """A program without recursion: each rule makes the facts of its name, which later rules see
+    beside ``tables``. Rules of one name add up their facts, by their aggregate."""
+    out = dict(tables)
+    with _Views(next(iter(tables.values())).sparkSession) as views:
+        names = {k: views.add(v) for k, v in tables.items()}
+        for name, rule in rules:
+            facts = views.spark.sql(rule.text(**names))
+            if name in out:
+                both = views.add(out[name].unionByName(facts))
+                agg = "sum" if rule.agg == "count" else rule.agg
+                facts = views.spark.sql(f"SELECT {rule.key}, {agg}({rule.value}) AS {rule.value} FROM {both} GROUP BY {rule.key}")
+            out[name] = facts
+            names[name] = views.add(facts)
+    return out
+
+
 def fixpoint_sum(start: DataFrame, rule: Rule, steps: int, finish: str, **tables: DataFrame) -> DataFrame:
     """A rule whose facts are indexed by step: each step sums over the one before. ``finish``
     is a SELECT that makes the next facts from {new} and the tables."""

@@ -11,7 +11,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgelane.operators import semiring
+from edgelane.operators import rules, semiring
 from edgelane.operators.graph import Graph, degrees, orient, symmetrize
 from edgelane.plans import layout
 from edgelane.plans.iterate import phased
@@ -19,7 +19,7 @@ from edgelane.plans.scratch import settle
 
 #: Ids that a list may have without counting as a hub's.
 HUB_LIST = 1_000
-FORMS = ("fused", "join", "lists", "ordered", "matrix", "bitmap", "hash")
+FORMS = ("fused", "join", "lists", "ordered", "matrix", "bitmap", "hash", "rules")
 
 
 def triangles(g: Graph, *, form: str = "lists", per_vertex: bool = False, phases: int = 1, order: str = "auto") -> DataFrame:
@@ -39,7 +39,7 @@ def triangles(g: Graph, *, form: str = "lists", per_vertex: bool = False, phases
         corners = list_triangles(g).select(F.explode(F.array("x", "y", "z")).alias("id"))
         n = corners.groupBy("id").agg(F.count(F.lit(1)).alias("n"))
         return g.vertices.join(n, "id", "left").select("id", F.coalesce("n", F.lit(0)).cast("bigint").alias("n_triangles"))
-    count = {"lists": _lists, "ordered": _ordered, "matrix": _matrix, "bitmap": _bitmap, "join": _join, "fused": _fused, "hash": _hash}[form]
+    count = {"lists": _lists, "ordered": _ordered, "matrix": _matrix, "bitmap": _bitmap, "join": _join, "fused": _fused, "hash": _hash, "rules": _rules}[form]
     parts = phased(phases, lambda mine: count(g, g.edges.where(mine("src"))))
     return parts.agg(F.coalesce(F.sum("n"), F.lit(0)).cast("bigint").alias("n_triangles"))
 
@@ -82,6 +82,13 @@ def _hash(g: Graph, first: DataFrame) -> DataFrame:
     return _count(_wedges(g, first).join(_closing(g).hint("shuffle_hash"), ["x", "z"]))
 
 
+def _rules(g: Graph, first: DataFrame) -> DataFrame:
+    """One rule whose count grows by one for each closed wedge."""
+    body = "SELECT 0 AS id, 1 AS value FROM {first} a JOIN {edge} b ON a.dst = b.src JOIN {edge} c ON c.src = a.src AND c.dst = b.dst"
+    found = rules.evaluate([("triangle", rules.Rule(body, "count"))], first=first, edge=g.edges)["triangle"]
+    return found.agg(F.coalesce(F.sum("value"), F.lit(0)).alias("n"))
+
+
 def _lists(g: Graph, first: DataFrame) -> DataFrame:
     """Each vertex sends its list to its neighbours, which intersect it with their own. Nothing
     is exchanged by pairs of vertices."""

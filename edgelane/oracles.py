@@ -99,7 +99,7 @@ def _levels_unrolled(prefix: str, edges: str, start: str, vertices: str, depth:
 def _bfs() -> dict[str, str]:
     out = {}
     plain = _levels_unrolled(_SYM, "sym", "select id from hub", "select id from vs", 12, "select id, dist from res")
-    for f in ("relax", "frontier", "vertex", "spmv", "rules", "worklist", "bitmap", "auto", "2d", "hubs"):
+    for f in ("relax", "frontier", "vertex", "spmv", "rules", "worklist", "bitmap", "coded", "auto", "2d", "hubs"):
         out[f"bfs_{f}"] = plain
     out["bfs_parents"] = plain.replace("select id, dist from res", "select r.id, r.dist, min(p.id) as parent from res r left join (sym join res p on p.id = sym.src) on sym.dst = r.id and p.dist + 1 = r.dist group by r.id, r.dist")
     out["bfs_multi"] = _levels_unrolled(_SYM, "sym", "select id from vs where id in (1, 2, 3)", "select id from vs", 14, "select id, dist from res")
@@ -130,7 +130,7 @@ def _triangles() -> dict[str, str]:
     out = {}
     three = "select count(*) as n_triangles from {e} a join {e} b on a.dst = b.src join {e} c on c.src = a.src and c.dst = b.dst"
     plain = f"with {_CO1} " + three.format(e="co")
-    for f in ("fused", "join", "lists", "ordered", "matrix", "bitmap", "hash", "phased", "undirected", "degree_order"):
+    for f in ("fused", "join", "lists", "ordered", "matrix", "bitmap", "hash", "rules", "phased", "undirected", "degree_order"):
         out[f"triangles_{f}"] = plain
     out["closed_edges_nnz"] = f"with {_CO1} select count(*) as n_edges from co c where exists (select 1 from co a join co b on a.dst = b.src where a.src = c.src and b.dst = c.dst)"
     listed = f"with {_CO2}, t as (select a.src as x, a.dst as y, b.dst as z from co a join co b on a.dst = b.src join co c on c.src = a.src and c.dst = b.dst)"

@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import atexit
+import functools
+import os
+import shutil
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -13,11 +17,25 @@ def root(spark: SparkSession) -> str:
     """``spark.checkpoint.dir`` where the session names it; where not, a folder of our own, but
     only if driver and executors are one process."""
     named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named:
+        _leave_nothing(_FALLBACK_ROOT, spark.sparkContext.applicationId)
     if not named and spark.sparkContext.master.split("[")[0] != "local":
         raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
     return named or _FALLBACK_ROOT
 
 
+@functools.cache
+def _leave_nothing(folder: str, application: str) -> None:
+    """At the end of this process the fallback folder loses what the application put there."""
+
+    def clean() -> None:
+        for name in os.listdir(folder) if os.path.isdir(folder) else []:
+            if name.startswith(application):
+                shutil.rmtree(os.path.join(folder, name), ignore_errors=True)
+
+    atexit.register(clean)
+
+
 def fresh(spark: SparkSession, label: str) -> str:
     """A path of the application's own in the shared folder, new at each call."""
     return f"{root(spark)}/{spark.sparkContext.applicationId}-{label}-{uuid.uuid4().hex}"

@@ -52,6 +52,11 @@ def shuffle_partitions(bytes_in_largest_exchange: int, target: int = 200 << 20,
     return max(least, -(-bytes_in_largest_exchange // target))
 
 
+def edges_that_fit(node_memory: int, bytes_per_edge: int = 16, share: float = 0.5) -> int:
+    """Edges for which ``share`` of a node's memory is enough: the load of a weak-scaling run."""
+    return int(node_memory * share) // bytes_per_edge
+
+
 def executors_per_node(node_memory: int, peak_per_worker: int, cores: int) -> int:
     """As many workers as memory allows, no more than cores."""
     return max(1, min(cores, node_memory // max(1, peak_per_worker)))

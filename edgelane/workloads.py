@@ -137,6 +137,7 @@ def _bfs_form(form: str, **options) -> Query:
 for _form in ("relax", "frontier", "vertex", "spmv", "rules", "worklist"):
     QUERIES[f"bfs_{_form}"] = _bfs_form(_form)
 QUERIES["bfs_bitmap"] = _bfs_form("frontier", visited="bitmap")
+QUERIES["bfs_coded"] = _bfs_form("frontier", visited="coded")
 QUERIES["bfs_auto"] = _bfs_form("frontier", direction="auto")
 QUERIES["bfs_2d"] = _bfs_form("frontier", layout="2d")
 QUERIES["bfs_hubs"] = _bfs_form("frontier", layout="hubs")

@@ -126,6 +126,27 @@ def test_triangles(graph, form, edges, n):
     assert T.triangles(graph(edges), form=form).first()[0] == n
 
 
+def test_rules_add_up(spark, graph):
+    """Later rules see earlier facts, and rules of one name add to each other."""
+    e = graph(SAMPLE).edges
+    out = rules.Rule("SELECT src AS id, 1 AS value FROM {edge}", "count")
+    into = rules.Rule("SELECT dst AS id, 1 AS value FROM {edge}", "count")
+    most = rules.Rule("SELECT 0 AS id, value FROM {degree}", "max")
+    found = rules.evaluate([("degree", out), ("degree", into), ("most", most)], edge=e)
+    assert rows(found["degree"], "id", "value") == {0: 2, 1: 3, 2: 3, 3: 2} and found["most"].first().value == 3
+
+
+def test_coded_frontier_is_smaller(spark, graph):
+    """What a dense level sends as bits is under a tenth of what it sends as ids."""
+    from edgelane.plans import layout
+
+    ids = spark.range(30_000)
+    size = {k: layout.encode_frontier(ids, k).first().n_bytes for k in ("plain", "bitmap")}
+    assert size["bitmap"] * 10 < size["plain"]
+    g = G.symmetrize(graph([(i, i + 1) for i in range(5)] + [(10, 11)]))
+    assert rows(B.bfs(g, 0, visited="coded"), "id", "dist") == rows(B.bfs(g, 0), "id", "dist")
+
+
 def test_positions_are_not_triangles(graph):
     assert T.closed_edges(graph(K4)).first()[0] == 3
     assert T.closed_edges(graph(SAMPLE)).first()[0] == 2
