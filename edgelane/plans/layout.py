@@ -170,9 +170,12 @@ def not_in_bitmap(ids: DataFrame, bits: DataFrame) -> DataFrame:
 
 
 def bitmap_ids(bits: DataFrame) -> DataFrame:
-    """(id): what a bit vector holds."""
-    at = F.expr(f"explode(filter(sequence(0, {BUCKET - 1}), i -> (shiftright(cast(conv(hex(substring(bits, i div 8 + 1, 1)), 16, 10) as int), cast(i % 8 as int)) & 1) = 1))")
-    return bits.select("bucket", at.alias("_i")).select((F.col("bucket") * BUCKET + F.col("_i")).cast("bigint").alias("id"))
+    """(id): what a bit vector holds; bytes without a bit are passed over."""
+    at = F.expr(f"explode(filter(sequence(0, {BUCKET // 8 - 1}), i -> substring(bits, i + 1, 1) != X'00'))")
+    some = bits.select("bucket", "bits", at.alias("_byte"))
+    some = some.select("bucket", "_byte", F.expr("cast(conv(hex(substring(bits, _byte + 1, 1)), 16, 10) as int)").alias("_v"))
+    some = some.withColumn("_i", F.expr("explode(filter(sequence(0, 7), i -> (shiftright(_v, i) & 1) = 1))"))
+    return some.select((F.col("bucket") * BUCKET + F.col("_byte") * 8 + F.col("_i")).cast("bigint").alias("id"))
 
 
 def neighbor_bitmap(g: Graph) -> DataFrame:
