@@ -1,14 +1,15 @@
 """Quality rules with cross-document line frequency.
 
 Each document's lines are normalised (lower case, single spaces) and hashed. For every
-host, here the column ``source``, the distinct documents that have a line are counted.
-Lines above the limits are removed, and a document that loses too much is rejected, as is
-one that fails the base rules. Copies of one text count as one document unless ``each_row``
-counts every row: then a text with as many copies as the limit loses all its lines, and is
-rejected with all its copies.
+host, here the column ``source``, the documents that have a line are counted (or, with
+``each_text``, the different texts). Lines above the limits are removed, and a document
+that loses too much is rejected, as is one that fails the base rules. A line is left alone
+if such lines make up most of the documents that have it: then it isn't the host's
+boilerplate that is repeated but the documents, and copies and near copies would wear each
+other down.
 
 Defined results: a NULL text has no words and fails; NULL hosts are one host; a line
-that a document repeats counts once; repeated rows have equal results; an empty table
+that a document repeats counts once; a repeated row is one more document, with equal results; an empty table
 gives no rows; NULL ids and extra columns pass through ``clean``.
 """
 
@@ -27,12 +28,14 @@ from edgelane.llm.common import key_text, pick_name, settle, sliced
 MIN_WORDS = 20
 WINDOW = 8
 MAX_REPEAT_PERCENT = 30
-#: A line goes if at least so many texts of its host have it ...
+#: A line goes if at least so many documents of its host have it ...
 LINE_MIN_TEXTS = 10
 #: ... and more than this share of them, or
 LINE_MAX_SHARE = 0.1
 #: at least so many, however large the host is.
 LINE_MAX_TEXTS = 40
+#: Lines stay that are found in documents of which more than this share, on average, would go.
+COPIES_SHARE = 0.5
 #: A document is depleted if it keeps less than this share of its words.
 MIN_KEPT_SHARE = 0.3
 
@@ -112,26 +115,33 @@ def digest(docs: DataFrame, host: str = "source") -> DataFrame:
 
 def frequent_lines(
     rows: DataFrame,
-    each_row: bool = False,
+    each_text: bool = False,
     min_texts: int = LINE_MIN_TEXTS,
     max_share: float = LINE_MAX_SHARE,
     max_texts: int = LINE_MAX_TEXTS,
 ) -> DataFrame:
     """(host, _drop): the hashes of each host's lines above the limits. A host has at most
-    a ``max_texts``-th as many as its texts have lines, or those above ``max_share``."""
+    a ``max_texts``-th as many as its documents have lines, or those above ``max_share``."""
     texts = rows.groupBy("host", "content").agg(F.first("lines").alias("lines"), F.count(F.lit(1)).alias("_w"))
-    texts = texts.withColumn("_h", F.col("lines.h")).withColumn("_w", F.col("_w") if each_row else F.lit(1))
+    texts = texts.withColumn("_h", F.col("lines.h")).withColumn("_w", F.lit(1) if each_text else F.col("_w"))
     n = texts.groupBy("host").agg(F.sum("_w").alias("_texts"))
     seen = texts.select("host", "_w", F.explode("_h").alias("_h")).groupBy("host", "_h").agg(F.sum("_w").alias("_n"))
     often = seen.where(F.col("_n") >= min_texts).join(n, "host")
     often = often.where((F.col("_n") > F.col("_texts") * F.lit(float(max_share))) | (F.col("_n") >= max_texts))
-    return settle(often.groupBy("host").agg(F.collect_set("_h").alias("_drop")), "lines")
+    often = settle(often.groupBy("host").agg(F.collect_set("_h").alias("_often")), "often")
+    hit = texts.join(often, "host").withColumn("_hit", F.expr("filter(lines, x -> array_contains(_often, x.h))"))
+    words = lambda c: F.aggregate(c, F.lit(0).cast("bigint"), lambda a, x: a + x["w"])
+    share = words("_hit") / F.greatest(words("lines"), F.lit(1))
+    lines = hit.where(F.size("_hit") > 0).select("host", "_w", share.alias("_s"), F.explode("_hit.h").alias("_h"))
+    mean = F.sum(F.col("_s") * F.col("_w")) / F.sum("_w")
+    lines = lines.groupBy("host", "_h").agg(mean.alias("_s")).where(F.col("_s") <= COPIES_SHARE)
+    return settle(lines.groupBy("host").agg(F.collect_set("_h").alias("_drop")), "lines")
 
 
-def judge(docs: DataFrame, host: str = "source", each_row: bool = False) -> DataFrame:
+def judge(docs: DataFrame, host: str = "source", each_text: bool = False) -> DataFrame:
     """The digest of the quality query: measures, base verdict and verdict of each row."""
     rows = digest(docs, host)
-    drop = frequent_lines(rows, each_row)
+    drop = frequent_lines(rows, each_text)
     lost = F.expr("aggregate(filter(lines, x -> array_contains(coalesce(_drop, cast(array() as array<bigint>)), x.h)), 0L, (a, x) -> a + x.w)")
     failed = (F.col("n_words") < MIN_WORDS) | (100 * F.col("n_repeat_words") > MAX_REPEAT_PERCENT * F.col("n_words"))
     left = F.col("n_words") - F.col("n_removed_words")
@@ -145,10 +155,10 @@ def judge(docs: DataFrame, host: str = "source", each_row: bool = False) -> Data
     )
 
 
-def clean(docs: DataFrame, host: str = "source", each_row: bool = False) -> DataFrame:
+def clean(docs: DataFrame, host: str = "source", each_text: bool = False) -> DataFrame:
     """``docs`` without rejected documents, and without the removed lines in the others; an
     ``n_chars`` column follows its text. Texts meet their host's frequent lines and nothing else."""
-    drop = frequent_lines(digest(docs, host), each_row)
+    drop = frequent_lines(digest(docs, host), each_text)
     mark, own, names = pick_name(docs, "_drop"), pick_name(docs, "_host"), docs.columns
     hosts = drop.select(F.col("host").alias(own), F.col("_drop").alias(mark))
     joined = docs.join(hosts, key_text(host) == F.col(own), "left").select(*names, mark)

@@ -218,17 +218,25 @@ rep as (
   select r, count(distinct place) as n_repeat_words
   from (select r, unnest(range(i, i + {quality.WINDOW})) as place from wins where n > 1) group by r),
 l as (
-  select r, source, md5(t) as content, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') as lw
+  select r, source, line, regexp_extract_all(line, '[^\x20\x09-\x0D]+') as lw
   from (select r, source, t, unnest(string_split(t, chr(10))) as line from t)),
 l2 as (select *, lower(array_to_string(lw, ' ')) as norm from l where len(lw) > 0),
 dup as (select r, count(*) - count(distinct line) as n_dup_lines from l2 group by r),
-texts as (select source, count(distinct md5(t)) as n from t group by source),
+texts as (select source, count(*) as n from t group by source),
 often as (
-  select s.source, norm from (select source, norm, count(distinct content) as c from l2 group by all) s
+  select s.source, norm from (select source, norm, count(distinct r) as c from l2 group by all) s
   join texts on s.source is not distinct from texts.source
   where c >= {quality.LINE_MIN_TEXTS} and (c > n * {quality.LINE_MAX_SHARE}::double or c >= {quality.LINE_MAX_TEXTS})),
+shares as (
+  select r, sum(case when often.norm is null then 0 else len(lw) end) / greatest(sum(len(lw)), 1) as s
+  from l2 left join often on l2.source is not distinct from often.source and l2.norm = often.norm group by r),
+kept_lines as (
+  select often.source, often.norm from often
+  join (select distinct r, source, norm from l2) x on x.source is not distinct from often.source and x.norm = often.norm
+  join shares on shares.r = x.r
+  group by often.source, often.norm having avg(s) <= {quality.COPIES_SHARE}::double),
 gone as (
-  select r, sum(len(lw)) as n_removed_words from l2 join often on l2.source is not distinct from often.source and l2.norm = often.norm
+  select r, sum(len(lw)) as n_removed_words from l2 join kept_lines k on l2.source is not distinct from k.source and l2.norm = k.norm
   group by r),
 m as (
   select doc_id, len(w)::bigint as n_words,

@@ -415,13 +415,31 @@ def test_near_copies_of_all_lengths(spark):
 
 
 def test_documents_or_texts_are_counted(spark):
-    """Copies count as one document, or each for itself; then they wear their own text down."""
+    """A line counts in each document, or in each different text; copies don't wear their text down."""
     body = " ".join("b{0}x%d" % j for j in range(25))
-    rows = [(i, body.format(i), "big") for i in range(300)] + [(1000 + i, body.format("copied"), "big") for i in range(45)]
+    rows = [(i, body.format(i) + ("\nUsed under the license" if i < 30 else ""), "big") for i in range(600)]
+    rows += [(1000 + i, body.format("copied") + "\nUsed under the license", "big") for i in range(20)]
     df = spark.createDataFrame(rows, "doc_id int, text string, source string")
-    assert quality.judge(df).where("kept").count() == 345 == quality.clean(df).count()
-    assert {r.doc_id for r in quality.judge(df, each_row=True).where("not kept").collect()} == set(range(1000, 1045))
-    assert quality.clean(df, each_row=True).count() == 300
+    gone = lambda **o: {r.doc_id for r in quality.judge(df, **o).where("n_removed_words = 4").collect()}
+    assert gone() == set(range(30)) | set(range(1000, 1020))
+    assert gone(each_text=True) == set()
+    assert quality.judge(df).where("kept").count() == 620 == quality.clean(df).count()
+
+
+def test_near_copies_do_not_wear_each_other_down(spark):
+    """Lines of eighty texts that differ in one line of twelve stay; a license of others goes."""
+    rng = random.Random(3)
+    base = [" ".join(f"b{j}x{i}" for i in range(8)) for j in range(12)]
+    rows = []
+    for i in range(80):
+        lines = list(base)
+        lines[rng.randrange(12)] = f"changed {i} " + " ".join(f"c{i}x{k}" for k in range(6))
+        rows.append((i, "\n".join(lines), "s"))
+    rows += [(1000 + i, " ".join(f"d{i}x{k}" for k in range(40)) + "\nUsed under the license", "s") for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id int, text string, source string")
+    got = quality.judge(df).collect()
+    assert all(r.kept for r in got)
+    assert {r.doc_id for r in got if r.n_removed_words} == {1000 + i for i in range(60)}
 
 
 def plain_leaks(index, text):
