@@ -362,33 +362,102 @@ def recommend(ratings: DataFrame, m: FactorModel, n: int, candidates: DataFrame
     return s.withColumn("position", F.row_number().over(order).cast("bigint")).where(F.col("position") <= n)
 
 
-def _best_of_blocks(ratings: DataFrame, m: FactorModel, n: int, digits: int, rows: int = 4_096) -> DataFrame:
-    """(u, v): for each user and block of items, the ``n`` best of the block that the user hasn't
-    rated, ties at the last place and all."""
+def _boxes(m: FactorModel, rows: int) -> DataFrame:
+    """Users with ``_box``: cuts of each factor at its quantiles make boxes of about ``rows`` users
+    whose factors are alike."""
+    cols = _cols(m.k)
+    side = max(1, round((m.users.count() / rows) ** (1 / m.k)))
+    box = F.lit(0).cast("bigint")
+    if side > 1:
+        cuts = m.users.agg(*[F.percentile_approx(c, [i / side for i in range(1, side)]).alias(c) for c in cols]).first()
+        for c in cols:
+            box = box * side + sum(((F.col(c) > float(x)).cast("int") for x in cuts[c]), F.lit(0))
+    return m.users.withColumn("_box", box.cast("bigint"))
+
+
+def _best_of_blocks(ratings: DataFrame, m: FactorModel, n: int, digits: int, rows: int = 4_096, box_rows: int = 512) -> DataFrame:
+    """(u, v): for each user, the ``n`` best items that the user hasn't rated, ties at the last
+    place and all.
+
+    Users of like factors share a box. An item's score for any user of a box lies between two
+    bounds; enough items whose lower bounds reach a limit, even if one user has rated all that
+    a user of the box has, leave out every item whose upper bound is below it. What is left is
+    scored for each user, a block of items at a time.
+    """
     k, cols = m.k, _cols(m.k)
-    side_u, side_v = (max(1, -(-x.count() // rows)) for x in (m.users, m.items))
-    u = m.users.select(F.lit("u").alias("side"), "id", *cols, F.lit(-1).cast("bigint").alias("of"), layout.hash_part("id", side_u).alias("_a"), F.explode(F.sequence(F.lit(0), F.lit(side_v - 1))).alias("_b"))
-    v = m.items.select(F.lit("v").alias("side"), "id", *cols, F.lit(-1).cast("bigint").alias("of"), F.explode(F.sequence(F.lit(0), F.lit(side_u - 1))).alias("_a"), layout.hash_part("id", side_v).alias("_b"))
-    none = [F.lit(None).cast("double").alias(c) for c in cols]
-    rated = ratings.select(F.lit("r").alias("side"), F.col("v").alias("id"), *none, F.col("u").alias("of"), layout.hash_part("u", side_u).alias("_a"), layout.hash_part("v", side_v).alias("_b"))
+    width = 2 * 10.0**-digits  # scores that round alike are ordered by id later, so a rounding's width is kept
+    users = settle(_boxes(m, box_rows), "boxes")
+    most = users.join(ratings.groupBy(F.col("u").alias("id")).agg(F.count(F.lit(1)).alias("_n")), "id", "left")
+    ends = [f(c).alias(f"{p}{i}") for i, c in enumerate(cols) for f, p in ((F.min, "lo"), (F.max, "hi"))]
+    boxes = settle(most.groupBy("_box").agg((F.coalesce(F.max("_n"), F.lit(0)) + n).cast("int").alias("_need"), *ends), "bounds")
+    n_boxes, n_items = boxes.count(), m.items.count()
+    side_a, side_b = max(1, -(-n_boxes // (rows // 16))), max(1, -(-n_items // (rows * 16)))
+    low, high = [f"lo{i}" for i in range(k)], [f"hi{i}" for i in range(k)]
+    blank = lambda names, kind="double": [F.lit(None).cast(kind).alias(c) for c in names]
+    deal = lambda c, side: F.pmod(F.xxhash64(c), F.lit(side)).cast("int")
+    copies = lambda side: F.explode(F.sequence(F.lit(0), F.lit(side - 1)))
+    items = m.items.select("id", *cols, *blank(["_need"], "int"), *blank([*low, *high]), copies(side_a).alias("_a"), deal("id", side_b).alias("_b"))
+
+    def met(b: DataFrame, limited: bool) -> DataFrame:
+        b = b.withColumn("_limit", F.lit(None).cast("double")) if not limited else b
+        b = b.select(F.col("_box").alias("id"), *blank(cols), "_need", *low, *high, deal("_box", side_a).alias("_a"), copies(side_b).alias("_b"), "_limit")
+        return b.unionByName(items.withColumn("_limit", F.lit(None).cast("double"))).groupBy("_a", "_b")
+
+    def bounds(block: pd.DataFrame) -> tuple[pd.DataFrame, pd.DataFrame]:
+        is_box = block["_need"].notna()
+        return block[is_box], block[~is_box]
+
+    def lower(block: pd.DataFrame) -> pd.DataFrame:
+        box, item = bounds(block)
+        out, q = [pd.DataFrame({"_box": [], "_s": []}).astype({"_box": "int64"})], item[cols].to_numpy()
+        for at, need, lo, hi in zip(box["id"], box["_need"].astype(int), box[low].to_numpy(), box[high].to_numpy(), strict=True):
+            s = np.minimum(q * lo, q * hi).sum(axis=1)
+            need = min(need, len(s))
+            if need:
+                out.append(pd.DataFrame({"_box": at, "_s": np.partition(s, len(s) - need)[len(s) - need :]}))
+        return pd.concat(out)
+
+    def upper(block: pd.DataFrame) -> pd.DataFrame:
+        box, item = bounds(block)
+        out, q, ids = [pd.DataFrame({"_box": [], "v": []}, dtype="int64")], item[cols].to_numpy(), item["id"].to_numpy()
+        for at, limit, lo, hi in zip(box["id"], box["_limit"], box[low].to_numpy(), box[high].to_numpy(), strict=True):
+            out.append(pd.DataFrame({"_box": at, "v": ids[np.maximum(q * lo, q * hi).sum(axis=1) >= limit - 2 * width]}))
+        return pd.concat(out)
+
+    order = F.row_number().over(Window.partitionBy("_box").orderBy(F.desc("_s")))
+    limits = met(boxes, False).applyInPandas(lower, "_box bigint, _s double").withColumn("_place", order)
+    limits = limits.join(boxes.select("_box", "_need"), "_box").where("_place = _need").select("_box", F.col("_s").alias("_limit"))
+    # A box that needs more items than there are has no limit.
+    limited = boxes.join(limits, "_box", "left").withColumn("_limit", F.coalesce("_limit", F.lit(float("-inf"))))
+    left = settle(met(limited, True).applyInPandas(upper, "_box bigint, v bigint"), "left")
+    parts = left.groupBy("_box").agg(F.ceil(F.count(F.lit(1)) / (rows * 4)).cast("int").alias("_parts"))
+    at_b = F.pmod(F.xxhash64("v"), F.col("_parts")).cast("int").alias("_b")
+    v = left.join(parts, "_box").join(m.items.withColumnRenamed("id", "v"), "v")
+    v = v.select(F.lit("v").alias("side"), F.col("v").alias("id"), *cols, F.lit(-1).cast("bigint").alias("of"), "_box", at_b)
+    u = users.join(parts, "_box").select(F.lit("u").alias("side"), "id", *cols, F.lit(-1).cast("bigint").alias("of"), "_box", F.explode(F.sequence(F.lit(0), F.col("_parts") - 1)).alias("_b"))
+    rated = ratings.select("u", "v").join(users.select(F.col("id").alias("u"), "_box"), "u").join(left, ["_box", "v"], "left_semi").join(parts, "_box")
+    rated = rated.select(F.lit("r").alias("side"), F.col("v").alias("id"), *blank(cols), F.col("u").alias("of"), "_box", at_b)
 
     def best(block: pd.DataFrame) -> pd.DataFrame:
         part = {s: x.sort_values("id") for s, x in block.groupby("side")}
+        out = [pd.DataFrame({"u": [], "v": []}, dtype="int64")]
         if "u" not in part or "v" not in part:
-            return pd.DataFrame({"u": [], "v": []}, dtype="int64")
+            return out[0]
         users, items = part["u"]["id"].to_numpy(), part["v"]["id"].to_numpy()
-        score = np.zeros((len(users), len(items)))
         p, q = part["u"][cols].to_numpy(), part["v"][cols].to_numpy()
-        for i in range(k):
-            score += np.outer(p[:, i], q[:, i])
-        if "r" in part:
-            score[np.searchsorted(users, part["r"]["of"].to_numpy()), np.searchsorted(items, part["r"]["id"].to_numpy())] = -np.inf
-        last = np.partition(score, max(0, len(items) - n), axis=1)[:, max(0, len(items) - n)]
-        # Scores that round alike are ordered by id later, so a rounding's width below is kept too.
-        at_u, at_v = np.nonzero((score >= last[:, None] - 2 * 10.0**-digits) & (score > -np.inf))
-        return pd.DataFrame({"u": users[at_u], "v": items[at_v]})
-
-    return u.unionByName(v).unionByName(rated).groupBy("_a", "_b").applyInPandas(best, "u bigint, v bigint")
+        of = np.searchsorted(users, part["r"]["of"].to_numpy()) if "r" in part else np.empty(0, "int64")
+        what = np.searchsorted(items, part["r"]["id"].to_numpy()) if "r" in part else np.empty(0, "int64")
+        for start in range(0, len(users), 256):
+            own = p[start : start + 256]
+            score = sum((np.outer(own[:, i], q[:, i]) for i in range(k)), np.zeros((len(own), len(items))))
+            here = (of >= start) & (of < start + 256)
+            score[of[here] - start, what[here]] = -np.inf
+            last = np.partition(score, max(0, len(items) - n), axis=1)[:, max(0, len(items) - n)]
+            at_u, at_v = np.nonzero((score >= last[:, None] - width) & (score > -np.inf))
+            out.append(pd.DataFrame({"u": users[start + at_u], "v": items[at_v]}))
+        return pd.concat(out)
+
+    return u.unionByName(v).unionByName(rated).groupBy("_box", "_b").applyInPandas(best, "u bigint, v bigint")
 
 
 def mean_predictor(ratings: DataFrame) -> DataFrame:
